@@ -136,7 +136,7 @@ class Matcher:
         v = max(1, len(self.vocab))
         self.v = v
         self.pairs = np.unique([a * v + b for q in seqs for a, b in zip(q, q[1:], strict=False)]).astype(np.int64)
-        self.ones = np.unique([q[0] for q in seqs if len(q) == 1]).astype(np.int64)
+        self.ones = np.arange(len(self.vocab)) if window == 1 else np.unique([q[0] for q in seqs if len(q) == 1]).astype(np.int64)
         self.least = min([window, *(len(q) for q in seqs if q)])
         self.low = np.zeros(65536, bool)
         self.low[(h & np.uint64(65535)).astype(np.int64)] = True

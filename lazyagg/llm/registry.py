@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, langid, packing, quality, secrets
+from . import decontaminate, jaccard, langid, packing, quality, secrets, suffixtree_lm
 from .common import read
 
 
@@ -29,9 +29,17 @@ def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(read(spark, sf_dir, "documents"))
 
 
+def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.cluster(read(spark, sf_dir, "documents"), words=3, num=90, den=100)
+
+
+def op9_suffix_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixtree_lm.score_texts(read(spark, sf_dir, "documents"), F.coalesce(langid.held_out(7, 2), F.lit(False)))
+
+
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.match_items(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")))
 
 
-QUERIES = {f.__name__: f for f in (op1_line_quality, op3_secret_scan, op5_language, op6_packing, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_line_quality, op3_secret_scan, op5_language, op6_packing, op7_jaccard_join, op9_suffix_tree_score, op10_decontamination)}
 ORACLES: dict[str, str] = {}

@@ -50,7 +50,7 @@ def test_quality_against_plain(spark, limit, monkeypatch):
 def test_rule_spans_and_digest(spark):
     key = "AKIA" + "Z9" * 8
     text = f'é password = "abcdefgh1" and PASSWORD:short API_key=\'{"0af3" * 9}\' {key} AKIA12 {"ab12" * 8}'
-    docs = odd_docs(spark, extra=[(900, text, "en", "s0"), (901, "see Gh7tRq2LmN8vXc3ZpK5wYb9d here", "en", "s0")])
+    docs = odd_docs(spark, extra=[(900, text, "en", "s0"), (901, "see Gh7tRq2LmN8vXc3ZpK5wYb9d6Hs0Qa4Ue1Jk8Tz2 here", "en", "s0")])
     net = secrets.fit(docs)
     assert net.recall >= secrets.RECALL and 0 < net.threshold < 1
     got = {r["doc_id"]: r for r in secrets.digest(secrets.scan(docs, net)).collect()}
