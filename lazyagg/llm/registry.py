@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, jaccard, langid, packing, quality, secrets, suffixtree_lm
+from . import decontaminate, jaccard, langid, near_lines, packing, quality, quotes, secrets, suffixtree_lm
 from .common import read
 
 
@@ -18,6 +18,10 @@ def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.digest(secrets.scan(docs, secrets.fit(docs)))
 
 
+def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_lines.report(read(spark, sf_dir, "documents"))
+
+
 def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents")
     rest = langid.held_out(5, 0)
@@ -33,6 +37,10 @@ def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.cluster(read(spark, sf_dir, "documents"), words=3, num=90, den=100)
 
 
+def op8_quotation_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quotes.digest(quotes.conversations(read(spark, sf_dir, "conversations")))
+
+
 def op9_suffix_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixtree_lm.score_texts(read(spark, sf_dir, "documents"), F.coalesce(langid.held_out(7, 2), F.lit(False)))
 
@@ -41,5 +49,5 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.match_items(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")))
 
 
-QUERIES = {f.__name__: f for f in (op1_line_quality, op3_secret_scan, op5_language, op6_packing, op7_jaccard_join, op9_suffix_tree_score, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_line_quality, op3_secret_scan, op4_line_dedup, op5_language, op6_packing, op7_jaccard_join, op8_quotation_links, op9_suffix_tree_score, op10_decontamination)}
 ORACLES: dict[str, str] = {}
