@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontaminate, jaccard, langid, near_lines, packing, quality, quotes, secrets, suffixtree_lm
+from . import decontaminate, exact_dedup, jaccard, langid, near_lines, packing, quality, quotes, secrets, suffixtree_lm
 from .common import read
 
 
@@ -13,6 +13,10 @@ def op1_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.assess(read(spark, sf_dir, "documents"))
 
 
+def op2_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return exact_dedup.digest(exact_dedup.remove(read(spark, sf_dir, "documents")))
+
+
 def op3_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read(spark, sf_dir, "documents")
     return secrets.digest(secrets.scan(docs, secrets.fit(docs)))
@@ -49,5 +53,5 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.match_items(read(spark, sf_dir, "documents"), read(spark, sf_dir, "benchmark")))
 
 
-QUERIES = {f.__name__: f for f in (op1_line_quality, op3_secret_scan, op4_line_dedup, op5_language, op6_packing, op7_jaccard_join, op8_quotation_links, op9_suffix_tree_score, op10_decontamination)}
+QUERIES = {f.__name__: f for f in (op1_line_quality, op2_suffix_dedup, op3_secret_scan, op4_line_dedup, op5_language, op6_packing, op7_jaccard_join, op8_quotation_links, op9_suffix_tree_score, op10_decontamination)}
 ORACLES: dict[str, str] = {}

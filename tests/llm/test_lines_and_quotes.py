@@ -34,6 +34,30 @@ def plain(docs, least):
     return sorted(out, key=repr)
 
 
+def plain_lines_left(rows, least):
+    """{doc_id: text} after removal, without documents that lose lines and keep no word; lines of one length class meet by hash of their deletions."""
+    seen, out = {}, {}
+    for r in sorted(rows, key=lambda r: r["doc_id"]):
+        ls, rest = r["text"].split("\n"), []
+        for x in ls:
+            y = lower(x).strip(" \t\n\r\x0b\x0c")
+            keys = {y, *(y[:k] + "\0" + y[k + 1 :] for k in range(len(y)))} | {y[:k] + y[k + 1 :] for k in range(len(y))} if len(y) >= least else set()
+            # equal or inserted: one text is the other's deletion; substituted: equal with a gap at one place
+            subs = {z for z in keys if "\0" in z}
+            cuts = {z for z in keys if "\0" not in z and z != y}
+            near = y in seen.get("text", set()) or subs & seen.get("gap", set()) or cuts & seen.get("text", set()) or y in seen.get("cut", set())
+            if not near or len(y) < least:
+                rest.append(x)
+            if len(y) >= least:
+                seen.setdefault("text", set()).add(y)
+                seen.setdefault("gap", set()).update(subs)
+                seen.setdefault("cut", set()).update(cuts)
+        t = "\n".join(rest)
+        if len(rest) == len(ls) or WORD.search(t):
+            out[r["doc_id"]] = t
+    return out
+
+
 def edited(r, n=60):
     base = ["".join(r.choice("abcdé fghi") for _ in range(r.randint(20, 60))) for _ in range(8)]
     rows = []
