@@ -75,6 +75,15 @@ def cut(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.parquet(path)
 
 
+#: Rows of ids with a few numbers, at most about 100 bytes each, that every executor may hold.
+SMALL_ROWS = 1_000_000
+
+
+def hinted(table: DataFrame, rows: int = SMALL_ROWS) -> DataFrame:
+    """A written table, marked for broadcast only where its counted rows are few; else Spark shuffles both sides."""
+    return F.broadcast(table) if table.count() <= rows else table
+
+
 # ---------------------------------------------------------------- hashing
 
 

@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, grams, ids_and_text, parts, per_row, tune
+from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, grams, hinted, ids_and_text, parts, per_row, tune
 
 REGION_SHINGLES = 4_000_000
 LEAF = 48
@@ -332,7 +332,7 @@ def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region
     blocks = F.ceil(F.col("load") / F.lit(max(1, region // 2))).cast("int")
     wanted = wanted.join(load.withColumn("blocks", F.when(F.col("load") > region, blocks).otherwise(F.lit(1))), "root")
     wanted = wanted.withColumn("block", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
-    wanted = wanted.select("fp", "root", F.col("doc_id").alias("rep"), "blocks", "block")
+    wanted = hinted(cut(wanted.select("fp", "root", F.col("doc_id").alias("rep"), "blocks", "block")))
 
     def load_sets(batches):
         for c in chunks(batches):
@@ -370,5 +370,5 @@ def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region
 
 def keep_first(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """The documents that are the first of their component; all columns stay.  Rows with a null id stay where no partner has one."""
-    who = cluster(docs, words, num, den).where("doc_id is null and component_id is null or doc_id = component_id").select("doc_id").distinct()
-    return docs.join(who.withColumnRenamed("doc_id", "_first"), F.col("doc_id").cast("bigint").eqNullSafe(F.col("_first")), "left_semi").select(*docs.columns)
+    later = cluster(docs, words, num, den).where("not (doc_id <=> component_id)").select(F.col("doc_id").alias("_later")).distinct()
+    return docs.join(hinted(cut(later)), F.col("doc_id").cast("bigint").eqNullSafe(F.col("_later")), "left_anti").select(*docs.columns)

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_WORD, LOWER, MIX_A, MIX_B, NO_ID, ROLL, U64, Chunk, Spans, bucket_of, chunks, cut, edges, fmix, ids_and_text, ints, parts, powers, tune, unpack
+from .common import IS_WORD, LOWER, MIX_A, MIX_B, NO_ID, ROLL, U64, Chunk, Spans, bucket_of, chunks, cut, edges, fmix, hinted, ids_and_text, ints, parts, powers, tune, unpack
 
 EDITS, MIN_CHARS, STEP = 1, 24, 8
 LAST_ID = (1 << 63) - 1
@@ -252,7 +252,7 @@ def repeats(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
 
 
 def _applied(docs: DataFrame, min_chars: int) -> DataFrame:
-    gone = repeats(docs, min_chars).withColumnRenamed("doc_id", "_id").withColumnRenamed("gone", "_gone")
+    gone = hinted(cut(repeats(docs, min_chars).withColumnRenamed("doc_id", "_id").withColumnRenamed("gone", "_gone")))
     return docs.join(gone, F.col("doc_id").cast("bigint").eqNullSafe(F.col("_id")), "left")
 
 
