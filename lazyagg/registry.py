@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from .workloads import words
+from .workloads import events, images, ladder, models, ops, words
 
-QUERIES = dict(words.QUERIES)
-ORACLES = dict(words.ORACLES)
+MODULES = (words, images, events, ladder, models, ops)
+QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()}
+ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()}

@@ -1,19 +1,158 @@
-"""Word statistics of the documents."""
+"""Word and n-gram statistics through every engine and baseline."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..operators.fragment import FragmentCodec
+from ..operators.lazy import eager_aggregate, hash_aggregate, lazy_aggregate, mr_container_aggregate, mr_ordered_aggregate
+from ..operators.spec import count_state
+from ..operators.store import LazyAggregation
+from ..sources.tables import table
 
-def tokens(docs: DataFrame) -> DataFrame:
+SPLIT = r"[^\p{L}\p{N}]+"
+def spec():
+    return count_state("word")
+
+
+def tokens(docs: DataFrame, *keep: str) -> DataFrame:
     """One row for each word: lower-cased runs of letters and digits."""
-    return docs.select(F.explode(F.split(F.lower("text"), r"[^\p{L}\p{N}]+")).alias("word")).where("word <> ''")
+    return docs.select(*keep, F.explode(F.split(F.lower("text"), SPLIT)).alias("word")).where("word <> ''")
+
+
+def _words(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return tokens(table(spark, sf_dir, "documents"))
+
+
+def scratch(spark: SparkSession) -> str:
+    """A fresh folder that all executors see."""
+    import tempfile
+    import uuid
+
+    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.gettempdir() + "/lazyagg-scratch"
+    return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
+
+
+def _store(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Four batches, a repeated batch id, a compaction, and the rest merged when read."""
+    docs = table(spark, sf_dir, "documents")
+    store = LazyAggregation(spark, scratch(spark), spec(), max_fragments=3)
+    for k in range(4):
+        part = tokens(docs.where(F.pmod("doc_id", F.lit(4)) == k))
+        store.insert(part, k)
+        if k == 2:
+            store.insert(part, k)
+            store.compact()
+    return store.finalize()
+
+
+TREE = {"engine": "tree", "buffer_bytes": 4 << 20, "fanout": 16}
+ENGINES = {
+    "wordcount_lazy": lambda w: lazy_aggregate(w, spec()),
+    "wordcount_tree": lambda w: lazy_aggregate(w, spec(), **TREE),
+    "wordcount_plain": lambda w: lazy_aggregate(w, spec(), compressed=False, **TREE),
+    "wordcount_rowblock": lambda w: lazy_aggregate(w, spec(), codec=FragmentCodec.row_block("zstd"), **TREE),
+    "wordcount_log": lambda w: lazy_aggregate(w, spec(), engine="log"),
+    "wordcount_eager": lambda w: eager_aggregate(w, spec()),
+    "wordcount_sparse_inline": lambda w: hash_aggregate(w, spec(), table="sparse", layout="inline"),
+    "wordcount_sparse_ptr": lambda w: hash_aggregate(w, spec(), table="sparse", layout="pointer"),
+    "wordcount_shared_inline": lambda w: hash_aggregate(w, spec(), table="shared", layout="inline"),
+    "wordcount_shared_ptr": lambda w: hash_aggregate(w, spec(), table="shared", layout="pointer"),
+    "wordcount_mr_ordered": lambda w: mr_ordered_aggregate(w, spec()),
+    "wordcount_mr_container": lambda w: mr_container_aggregate(w, spec()),
+    "wordcount_mr_tree": lambda w: lazy_aggregate(w.repartition(24), spec(), trees=5, workers=4, **TREE),
+    "collision_exact": lambda w: lazy_aggregate(w, spec(), hash_bits=8, **TREE),
+}
+QUERIES = {k: (lambda spark, sf, f=f: f(_words(spark, sf))) for k, f in ENGINES.items()} | {"wordcount_store": _store, "incremental_store": _store}
+
+TOKENS = r"(SELECT word FROM (SELECT unnest(string_split_regex(lower(text), '[^\p{L}\p{N}]+')) AS word FROM documents) WHERE word <> '')"
+COUNT = f"SELECT word, count(*) AS n FROM {TOKENS} GROUP BY word"
+ORACLES = dict.fromkeys(QUERIES, COUNT)
+
+
+def _counted(spark, sf_dir):
+    return lazy_aggregate(_words(spark, sf_dir), spec())
+
+
+def wordcount_top5(spark, sf_dir):
+    return _counted(spark, sf_dir).orderBy(F.desc("n"), "word").limit(5)
+
+
+def wordcount_by_length(spark, sf_dir):
+    return _counted(spark, sf_dir).groupBy(F.length("word").cast("bigint").alias("len")).agg(F.count(F.lit(1)).alias("words"), F.sum("n").alias("tokens"))
+
+
+def rank_frequency(spark, sf_dir):
+    """The first hundred come from a top-k, so the window sorts a hundred rows."""
+    from pyspark.sql import Window
+
+    top = _counted(spark, sf_dir).orderBy(F.desc("n"), "word").limit(100)
+    return top.withColumn("rnk", F.row_number().over(Window.orderBy(F.desc("n"), "word")).cast("bigint")).select("rnk", "word", "n")
+
+
+def lookup_keys(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    store = LazyAggregation(spark, scratch(spark), spec())
+    for k in range(2):
+        store.insert(tokens(docs.where(F.pmod("doc_id", F.lit(2)) == k)), k)
+    return store.lookup(spark.createDataFrame([("the",), ("de",), ("und",), ("no such word",)], "word string"))
+
+
+def grams(docs: DataFrame, n: int, *keep: str) -> DataFrame:
+    """n-grams of each text: neighbouring slices of its word list; no window, no shuffle."""
+    words = F.filter(F.split(F.lower("text"), SPLIT), lambda w: w != "")
+    last = F.size("w") - n + 1
+    parts = F.when(last >= 1, F.transform(F.sequence(F.lit(1), F.greatest(last, F.lit(1))), lambda i: F.array_join(F.slice("w", i, F.lit(n)), " ")))
+    return docs.select(*keep, words.alias("w")).select(*keep, F.explode(parts).alias("gram"))
+
+
+def _ngram(n):
+    return lambda spark, sf: lazy_aggregate(grams(table(spark, sf, "documents"), n), count_state("gram"), **TREE)
+
+
+def ngram_by_lang(spark, sf_dir):
+    return lazy_aggregate(grams(table(spark, sf_dir, "documents"), 2, "lang"), count_state("lang", "gram"))
+
+
+def ngram_conversations(spark, sf_dir):
+    return lazy_aggregate(grams(table(spark, sf_dir, "conversations"), 2), count_state("gram"))
+
+
+def kmers(docs: DataFrame, k: int, dna: bool) -> DataFrame:
+    """k letters in a row of each text's ``a`` to ``z``; dna: projected on four letters first."""
+    letters = F.regexp_replace(F.lower("text"), "[^a-z]", "")
+    if dna:
+        letters = F.translate(letters, "abcdefghijklmnopqrstuvwxyz", ("acgt" * 7)[:26])
+    at = F.sequence(F.lit(1), F.length("s") - k + 1)
+    return docs.select(letters.alias("s")).where(F.length("s") >= k).select("s", F.explode(at).alias("i")).select(F.substring("s", F.col("i"), F.lit(k)).alias("kmer"))
+
+
+def kmer25(spark, sf_dir):
+    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 25, False), count_state("kmer"))
+
+
+def kmer8_dna(spark, sf_dir):
+    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 8, True), count_state("kmer"), **TREE)
+
+
+QUERIES |= {f.__name__: f for f in (wordcount_top5, wordcount_by_length, rank_frequency, lookup_keys, ngram_by_lang, ngram_conversations, kmer25, kmer8_dna)} | {f"ngram{n}": _ngram(n) for n in (2, 3, 5)}
 
 
-def wordcount_lazy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return tokens(spark.read.parquet(f"{sf_dir}/documents.parquet")).groupBy("word").agg(F.count(F.lit(1)).alias("n"))
+def _gram_sql(n: int, src: str = "documents", keep: str = "") -> str:
+    lead = f"{keep}, " if keep else ""
+    return (
+        rf"SELECT {lead}gram, count(*) AS n FROM (SELECT {lead}unnest(list_transform(range(1, len(w) - {n} + 2), lambda i: array_to_string(w[i:i + {n} - 1], ' '))) AS gram "
+        rf"FROM (SELECT {lead}list_filter(string_split_regex(lower(text), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '') AS w FROM {src})) GROUP BY {lead}gram"
+    )
 
 
-QUERIES = {"wordcount_lazy": wordcount_lazy}
-ORACLES = {"wordcount_lazy": r"SELECT word, count(*) AS n FROM (SELECT unnest(string_split_regex(lower(text), '[^\p{L}\p{N}]+')) AS word FROM documents) WHERE word <> '' GROUP BY word"}
+ORACLES |= {
+    "wordcount_top5": f"{COUNT} ORDER BY n DESC, word LIMIT 5",
+    "wordcount_by_length": f"SELECT length(word) AS len, count(*) AS words, sum(n)::BIGINT AS tokens FROM ({COUNT}) GROUP BY len",
+    "rank_frequency": f"SELECT * FROM (SELECT row_number() OVER (ORDER BY n DESC, word) AS rnk, word, n FROM ({COUNT})) WHERE rnk <= 100",
+    "lookup_keys": f"{COUNT} HAVING word IN ('the', 'de', 'und', 'no such word')",
+    "ngram2": _gram_sql(2), "ngram3": _gram_sql(3), "ngram5": _gram_sql(5), "ngram_by_lang": _gram_sql(2, keep="lang"), "ngram_conversations": _gram_sql(2, "conversations"),
+    "kmer25": "SELECT kmer, count(*) AS n FROM (SELECT unnest(list_transform(range(1, length(s) - 25 + 2), lambda i: substr(s, i, 25))) AS kmer FROM (SELECT regexp_replace(lower(text), '[^a-z]', '', 'g') AS s FROM documents)) GROUP BY kmer",
+    "kmer8_dna": "SELECT kmer, count(*) AS n FROM (SELECT unnest(list_transform(range(1, length(s) - 8 + 2), lambda i: substr(s, i, 8))) AS kmer FROM (SELECT translate(regexp_replace(lower(text), '[^a-z]', '', 'g'), 'abcdefghijklmnopqrstuvwxyz', 'acgtacgtacgtacgtacgtacgtac') AS s FROM documents)) GROUP BY kmer",
+}
