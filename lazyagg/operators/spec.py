@@ -116,7 +116,7 @@ class StateSpec:
         for f in self.fields:
             if f.merge == "list":
                 at = F.sequence(F.lit(0), F.floor(F.octet_length(f.name) / 8).cast("int") - 1)
-                part = F.transform(at, lambda i, n=f.name: F.conv(F.hex(F.substring(F.col(n), i * 8 + 1, F.lit(8))), 16, -10).cast("bigint"))
+                part = F.transform(at, _entry(f.name))
                 cols.append(F.when(F.octet_length(f.name) == 0, F.array().cast("array<bigint>")).otherwise(F.array_sort(part)).alias(f.name))
             else:
                 cols += [F.col(c) for c in f.columns]
@@ -124,6 +124,11 @@ class StateSpec:
         return out if self.finish is None else out.select(*self.key, *[v.alias(k) for k, v in self.finish.items()])
 
 
+def _entry(name: str):
+    """The i-th entry of a list field: eight bytes, high byte first."""
+    return lambda i: F.conv(F.hex(F.substring(F.col(name), i * 8 + 1, F.lit(8))), 16, -10).cast("bigint")
+
+
 def count_state(*key: str, name: str = "n") -> StateSpec:
     return StateSpec(key, [Field(name, "sum", F.lit(1))])
 

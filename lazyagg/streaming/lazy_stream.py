@@ -101,7 +101,11 @@ class TreeProcessor(StatefulProcessor):
                 b = pa.RecordBatch.from_pandas(part[["hash", "key", *(n for n, _ in self.shape.columns)]], preserve_index=False)
                 self._put(fold(sort_by_hash(from_batch(b, self.shape)), self.shape), int(tick))
                 self.handle.registerTimer(int(tick) * self.tick)
-        yield pd.DataFrame({"tick": [], "key": [], **{n: [] for n, _ in self.shape.columns}})
+        yield self._none()
+
+    def _none(self) -> pd.DataFrame:
+        kinds = {"tick": "int64", "key": "object", **dict.fromkeys((n for n, _ in self.shape.columns), "int64")}
+        return pd.DataFrame({k: pd.Series([], dtype=t) for k, t in kinds.items()})
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
         tick = expiredTimerInfo.getExpiryTimeInMs() // self.tick
@@ -109,7 +113,7 @@ class TreeProcessor(StatefulProcessor):
         due = [self._get(r) for r in rows if r[0] <= tick]
         later = [r for r in rows if r[0] > tick]
         if not due:
-            yield pd.DataFrame({"tick": [], "key": [], **{n: [] for n, _ in self.shape.columns}})
+            yield self._none()
             return
         s = fold(sort_by_hash(concat(due)), self.shape)
         self.fragments.clear()

@@ -54,11 +54,12 @@ def finalize_interval_sweep(spark, sf_dir):
 
 
 def _files(spark: SparkSession, sf_dir: str, n: int = 6) -> tuple[str, object]:
-    """The events as a stream of files, in the order of their ids."""
+    """The events as a stream of files, one written after the other in the order of their ids: a file source reads by age."""
     path = scratch(spark)
     ev = _events(spark, sf_dir)
-    # file names follow the partition, and partitions the range of ids
-    ev.repartitionByRange(n, "event_id").sortWithinPartitions("event_id").write.parquet(path)
+    top = (ev.agg(F.max("event_id")).first()[0] or 0) + 1
+    for k in range(n):
+        ev.where((F.col("event_id") >= top * k // n) & (F.col("event_id") < top * (k + 1) // n)).coalesce(1).write.mode("append").parquet(path)
     return path, ev.schema
 
 
@@ -126,8 +127,8 @@ def stream_static(spark, sf_dir):
 
 
 def state_users(spark, sf_dir):
-    """Three members in one state: count, latest time in ms, value in cents."""
-    spec = StateSpec(["user_id"], [Field("n", "sum", F.lit(1)), Field("last_ms", "max", F.unix_millis(F.col("ts").cast("timestamp"))), Field("cents", "sum", F.round(F.col("value") * 100))])
+    """Three members in one state: count, latest second, value in cents."""
+    spec = StateSpec(["user_id"], [Field("n", "sum", F.lit(1)), Field("last_s", "max", F.unix_seconds(F.col("ts").cast("timestamp"))), Field("cents", "sum", F.round(F.col("value") * 100))])
     return lazy_aggregate(_events(spark, sf_dir), spec, engine="tree", buffer_bytes=64 << 10)
 
 
@@ -154,6 +155,6 @@ ORACLES = {
     "stream_session": "SELECT user_id, sum(new)::BIGINT AS sessions, count(*) AS n FROM (SELECT user_id, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 12 HOUR THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) GROUP BY user_id",
     "stream_dedup": "SELECT event_id, user_id FROM events",
     "stream_static": "SELECT c_mktsegment AS segment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1",
-    "state_users": "SELECT user_id, count(*) AS n, max(epoch_ms(ts)) AS last_ms, sum(round(value * 100))::BIGINT AS cents FROM events GROUP BY user_id",
+    "state_users": "SELECT user_id, count(*) AS n, max(floor(epoch(ts)))::BIGINT AS last_s, sum(round(value * 100))::BIGINT AS cents FROM events GROUP BY user_id",
     "state_list": "SELECT user_id, count(*) AS n, array_to_string(list_sort(list(event_id)), ',') AS ids FROM events GROUP BY user_id",
 }
