@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import os
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -74,7 +75,7 @@ def rle_decode(raw: bytes) -> np.ndarray:
 class Fragment:
     """A packed, hash-sorted run.  Keeps its count, hash range, raw bytes and packed bytes by column."""
 
-    __slots__ = ("codec", "columns", "hi", "lo", "n", "packed", "raw", "shape")
+    __slots__ = ("codec", "columns", "hi", "lo", "n", "packed", "path", "raw", "shape")
 
     def __init__(self, s: States, shape: Shape, codec: FragmentCodec):
         size, payload = encode(s, shape)
@@ -97,7 +98,24 @@ class Fragment:
                 "size": rle_encode(size) if codec.size == "rle" else size.astype("<u4").tobytes(),
                 "payload": squeeze(payload, codec.payload),
             }
-        self.packed = {k: len(v) for k, v in self.columns.items()}
+        self.packed, self.path = {k: len(v) for k, v in self.columns.items()}, None
+
+    def spill(self, path: str) -> None:
+        """Move the packed columns to a file of this task."""
+        with open(path, "wb") as f:
+            f.write(b"".join(self.columns.values()))
+        self.path, self.columns = path, None
+
+    def load(self) -> dict[str, bytes]:
+        if self.path is None:
+            return self.columns
+        with open(self.path, "rb") as f:
+            return {k: f.read(n) for k, n in self.packed.items()}
+
+    def drop(self) -> None:
+        if self.path is not None:
+            os.unlink(self.path)
+            self.path = None
 
     @property
     def raw_bytes(self) -> int:
@@ -108,15 +126,15 @@ class Fragment:
         return sum(self.packed.values())
 
     def states(self) -> States:
-        c = self.codec
+        c, columns = self.codec, self.load()
         if c.rows:
-            buf = np.frombuffer(unsqueeze(self.columns["rows"], self.raw_bytes, c.payload), np.uint8)
+            buf = np.frombuffer(unsqueeze(columns["rows"], self.raw_bytes, c.payload), np.uint8)
             hash_, size, at, body = np.empty(self.n, np.uint32), np.empty(self.n, np.int64), 0, np.ones(len(buf), bool)
             for k in range(self.n):
                 hash_[k], size[k] = buf[at : at + 4].view("<u4")[0], buf[at + 4 : at + 8].view("<u4")[0]
                 body[at : at + 8] = False
                 at += 8 + int(size[k])
             return decode(hash_, size, buf[body].tobytes(), self.shape)
-        hash_ = delta_decode(self.columns["hash"], self.n) if c.hash == "delta" else np.frombuffer(self.columns["hash"], "<u4")
-        size = rle_decode(self.columns["size"]) if c.size == "rle" else np.frombuffer(self.columns["size"], "<u4").astype(np.int64)
-        return decode(hash_, size, unsqueeze(self.columns["payload"], self.raw["payload"], c.payload), self.shape)
+        hash_ = delta_decode(columns["hash"], self.n) if c.hash == "delta" else np.frombuffer(columns["hash"], "<u4")
+        size = rle_decode(columns["size"]) if c.size == "rle" else np.frombuffer(columns["size"], "<u4").astype(np.int64)
+        return decode(hash_, size, unsqueeze(columns["payload"], self.raw["payload"], c.payload), self.shape)

@@ -10,6 +10,7 @@ hash stays whole.  Finalizing drains level by level, after which every key has o
 
 from __future__ import annotations
 
+import tempfile
 import time
 from bisect import bisect_right
 from collections.abc import Iterator
@@ -44,11 +45,15 @@ class LazyTree:
     buffer_bytes: capacity of the root buffer and of every node; fanout: most children of an inner
     node (the least is half of it); root_buffers and workers: a full buffer is sorted and folded by the pool
     while others fill; compressed=False is the plain tree; full_by: raw or packed bytes tell when a node is full;
-    min_fill: a leaf that folds below this share of its capacity is kept whole; finalize_split: divide leaves even when under capacity."""
+    min_fill: a leaf that folds below this share of its capacity is kept whole; finalize_split: divide leaves even when under capacity;
+    memory_bytes: packed bytes above which fragments move to files of the task, those of the deepest level first (low_levels) or of
+    the child of the root that was pushed to longest ago (cold_subtrees)."""
 
-    def __init__(self, shape: Shape, *, buffer_bytes: int = 30 << 20, fanout: int = 64, codec: FragmentCodec | None = None, compressed: bool = True, root_buffers: int = 4, workers: int = 1, full_by: str = "raw", min_fill: float = 0.0, finalize_split: bool = False):
+    def __init__(self, shape: Shape, *, buffer_bytes: int = 30 << 20, fanout: int = 64, codec: FragmentCodec | None = None, compressed: bool = True, root_buffers: int = 4, workers: int = 1, full_by: str = "raw", min_fill: float = 0.0, finalize_split: bool = False, memory_bytes: int | None = None, spill_policy: str = "low_levels"):
         if fanout < 4:
             raise ValueError("fanout must be at least 4")
+        if spill_policy not in ("low_levels", "cold_subtrees"):
+            raise ValueError(f"unknown spill policy {spill_policy}")
         self.shape, self.cap, self.fanout, self.full_by = shape, buffer_bytes, fanout, full_by
         self.codec = (codec or FragmentCodec()) if compressed else FragmentCodec.off()
         self.min_fill, self.finalize_split = min_fill, finalize_split
@@ -59,6 +64,8 @@ class LazyTree:
         self.root_buffers, self.pool = root_buffers, ThreadPoolExecutor(workers) if workers > 1 else None
         self.stats = dict.fromkeys(("records", "packs", "unpacks", "bytes_in", "bytes_out", "sorts", "fold_in", "fold_out", "spills", "splits", "blocked_s", "collision_runs", "peak_bytes", "peak_states"), 0)
         self.by_column: dict[str, list[int]] = {}
+        self.memory, self.policy, self.dir, self.clock, self.touched = memory_bytes, spill_policy, None, 0, {}
+        self.stats |= {"spilled_fragments": 0, "spilled_bytes": 0, "peak_memory": 0}
 
     # ---- adding
 
@@ -122,6 +129,8 @@ class LazyTree:
         parts = [f.states() for f in node.fragments]
         self.stats["unpacks"] += len(parts)
         self.stats["bytes_in"] += sum(f.packed_bytes for f in node.fragments)
+        for f in node.fragments:
+            f.drop()
         node.fragments = []
         return self._fold(sort_by_hash(concat(parts)))
 
@@ -160,6 +169,9 @@ class LazyTree:
         for child, a, b in zip(list(node.children), cuts[:-1], cuts[1:], strict=True):
             if b > a:
                 child.fragments.append(self._pack(s.slice(a, b)))
+                if node is self.root:
+                    self.clock += 1
+                    self.touched[id(child)] = self.clock
 
     def _settle(self, node: Node) -> None:
         """Drain full children; their list may grow while it is walked."""
@@ -316,6 +328,33 @@ class LazyTree:
         now = sum(f.packed_bytes for f in held) + self.filled
         self.stats["peak_bytes"] = max(self.stats["peak_bytes"], now)
         self.stats["peak_states"] = max(self.stats["peak_states"], sum(f.n for f in held))
+        inside = sum(f.packed_bytes for f in held if f.path is None)
+        if self.memory is not None and inside > self.memory:
+            inside = self._spill(inside)
+        self.stats["peak_memory"] = max(self.stats["peak_memory"], inside + self.filled)
+
+    def _spill(self, inside: int) -> int:
+        if self.dir is None:
+            self.dir = tempfile.TemporaryDirectory(prefix="tree")
+        if self.policy == "low_levels":
+            order = [n for level in reversed(self.levels()) for n in level]
+        else:
+            cold = sorted(self.root.children, key=lambda c: self.touched.get(id(c), 0)) or [self.root]
+            order = []
+            for c in cold:
+                todo = [c]
+                while todo:
+                    n = todo.pop()
+                    order.append(n)
+                    todo += n.children
+        for f in (f for n in order for f in n.fragments if f.path is None):
+            if inside <= self.memory:
+                break
+            f.spill(f"{self.dir.name}/{self.stats['spilled_fragments']}")
+            self.stats["spilled_fragments"] += 1
+            self.stats["spilled_bytes"] += f.packed_bytes
+            inside -= f.packed_bytes
+        return inside
 
     def resident(self) -> list[int]:
         """States held at each level."""

@@ -22,6 +22,16 @@ def read_stream(spark: SparkSession, path: str, schema, files_per_trigger: int =
     return spark.readStream.schema(schema).option("maxFilesPerTrigger", files_per_trigger).parquet(path)
 
 
+def set_age(spark: SparkSession, path: str, k: int) -> None:
+    """Give files that have no place yet the k-th second of an early day: a file source takes the oldest first, and
+    stores keep times by the second."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = p.getFileSystem(spark._jsc.hadoopConfiguration())
+    for s in fs.listStatus(p):
+        if s.getModificationTime() > 2_000_000_000 and s.isFile():
+            fs.setTimes(s.getPath(), 1_000_000_000 + 1000 * k, -1)
+
+
 def zoned(df: DataFrame, col: str = "ts") -> DataFrame:
     return df.withColumn(col, F.col(col).cast("timestamp"))
 
@@ -39,6 +49,14 @@ def without_repeats(df: DataFrame, ids: list[str], late: str = "1 day") -> DataF
     return zoned(df).withWatermark("ts", late).dropDuplicatesWithinWatermark(ids)
 
 
+def interval_join(left: DataFrame, right: DataFrame, key: str, within: str, late: str = "1 day") -> DataFrame:
+    """Pairs of one key in which the right event comes at most ``within`` after the left; both sides keep rows only as long as needed.
+    right's columns carry r_ names."""
+    a = zoned(left).withWatermark("ts", late)
+    b = zoned(right).select(*[F.col(c).alias(f"r_{c}") for c in right.columns]).withWatermark("r_ts", late)
+    return a.join(b, (F.col(key) == F.col(f"r_{key}")) & (F.col("r_ts") >= F.col("ts")) & (F.col("r_ts") <= F.col("ts") + F.expr(f"INTERVAL {within}")))
+
+
 def run_all(stream: DataFrame, checkpoint: str, each: Callable[[DataFrame, int], None] | None = None, table: str | None = None, mode: str = "append") -> None:
     """Everything available, then stop."""
     w = stream.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).outputMode(mode)
@@ -89,7 +107,7 @@ class TreeProcessor(StatefulProcessor):
 
     def _get(self, row):
         f = Fragment.__new__(Fragment)
-        f.codec, f.shape, f.n = FragmentCodec(), self.shape, row[1]
+        f.codec, f.shape, f.n, f.path = FragmentCodec(), self.shape, row[1], None
         f.raw, f.columns = {"payload": row[2]}, {"hash": bytes(row[3]), "size": bytes(row[4]), "payload": bytes(row[5])}
         return f.states()
 

@@ -60,6 +60,7 @@ def _files(spark: SparkSession, sf_dir: str, n: int = 6) -> tuple[str, object]:
     top = (ev.agg(F.max("event_id")).first()[0] or 0) + 1
     for k in range(n):
         ev.where((F.col("event_id") >= top * k // n) & (F.col("event_id") < top * (k + 1) // n)).coalesce(1).write.mode("append").parquet(path)
+        ls.set_age(spark, path, k)
     return path, ev.schema
 
 
@@ -126,6 +127,13 @@ def stream_static(spark, sf_dir):
     return _run_memory(spark, sf_dir, lambda s: s.join(F.broadcast(cust), "user_id").groupBy("segment").agg(F.count(F.lit(1)).alias("n")), "complete")
 
 
+def stream_interval_join(spark, sf_dir):
+    """Purchases at most an hour after a view of the same user, from two streams."""
+    kinds = lambda s, k: s.where(F.col("event_type") == k).select("event_id", "user_id", "ts")
+    out = _run_memory(spark, sf_dir, lambda s: ls.interval_join(kinds(s, "view"), kinds(s, "purchase"), "user_id", "1 HOUR").select("event_id", "r_event_id"), "append")
+    return out.select("event_id", F.col("r_event_id").alias("bought"))
+
+
 def state_users(spark, sf_dir):
     """Three members in one state: count, latest second, value in cents."""
     spec = StateSpec(["user_id"], [Field("n", "sum", F.lit(1)), Field("last_s", "max", F.unix_seconds(F.col("ts").cast("timestamp"))), Field("cents", "sum", F.round(F.col("value") * 100))])
@@ -137,7 +145,7 @@ def state_list(spark, sf_dir):
     return got.select("user_id", F.size("ids").cast("bigint").alias("n"), F.array_join(F.transform("ids", lambda x: x.cast("string")), ",").alias("ids"))
 
 
-QUERIES = {f.__name__: f for f in (topk_ticks, finalize_interval_sweep, stream_lazy_counts, stream_lazy_topk, stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_static, state_users, state_list)}
+QUERIES = {f.__name__: f for f in (topk_ticks, finalize_interval_sweep, stream_lazy_counts, stream_lazy_topk, stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_static, stream_interval_join, state_users, state_list)}
 _T = f"(SELECT *, (floor((epoch(ts) - epoch(TIMESTAMP '{START}')) / 86400) + 1)::BIGINT AS tick FROM events)"
 _TOPK = f"""
 WITH e AS {_T}, t AS (SELECT DISTINCT tick FROM (SELECT unnest(range(1, (SELECT max(tick) FROM e) + 1)) AS tick)),
@@ -155,6 +163,7 @@ ORACLES = {
     "stream_session": "SELECT user_id, sum(new)::BIGINT AS sessions, count(*) AS n FROM (SELECT user_id, CASE WHEN lag(ts) OVER w IS NULL OR ts >= lag(ts) OVER w + INTERVAL 12 HOUR THEN 1 ELSE 0 END AS new FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)) GROUP BY user_id",
     "stream_dedup": "SELECT event_id, user_id FROM events",
     "stream_static": "SELECT c_mktsegment AS segment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1",
+    "stream_interval_join": "SELECT a.event_id, b.event_id AS bought FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR WHERE a.event_type = 'view' AND b.event_type = 'purchase'",
     "state_users": "SELECT user_id, count(*) AS n, max(floor(epoch(ts)))::BIGINT AS last_s, sum(round(value * 100))::BIGINT AS cents FROM events GROUP BY user_id",
     "state_list": "SELECT user_id, count(*) AS n, array_to_string(list_sort(list(event_id)), ',') AS ids FROM events GROUP BY user_id",
 }

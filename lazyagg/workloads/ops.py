@@ -240,6 +240,21 @@ def array_functions(spark, sf):
     return t(spark, sf, "embeddings").select("vec_id", F.round(F.aggregate(e, F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")), 4).alias("norm2"), F.size(F.filter(e, lambda x: x >= 0)).cast("bigint").alias("positive"))
 
 
+@op("SELECT (props->>'k')::BIGINT AS k, to_json({'k': (props->>'k')::BIGINT, 'u': user_id})::VARCHAR AS j FROM events WHERE user_id % 10 = 3")
+def json_functions(spark, sf):
+    k = F.from_json("props", "k bigint")["k"]
+    return t(spark, sf, "events").where(F.col("user_id") % 10 == 3).select(k.alias("k"), F.to_json(F.struct(k.alias("k"), F.col("user_id").alias("u"))).alias("j"))
+
+
+@op("SELECT source, string_agg(lang || ':' || n, ',' ORDER BY lang) AS m FROM (SELECT source, lang, count(*) AS n FROM documents GROUP BY ALL) GROUP BY source")
+def map_functions(spark, sf):
+    """A map from language to count for each source, filtered and read back as text."""
+    per = t(spark, sf, "documents").groupBy("source", "lang").agg(F.count(F.lit(1)).alias("n"))
+    m = per.groupBy("source").agg(F.map_from_entries(F.array_sort(F.collect_list(F.struct("lang", "n")))).alias("m"))
+    m = m.select("source", F.map_zip_with("m", "m", lambda k, a, b: F.greatest(a, b)).alias("m"))
+    return m.select("source", F.array_join(F.transform(F.map_entries("m"), lambda e: F.concat(e["key"], F.lit(":"), e["value"].cast("string"))), ",").alias("m"))
+
+
 @op("SELECT o_custkey, count(*) AS n FROM orders o WHERE EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey AND l_quantity > 45) GROUP BY 1")
 def sql_exists(spark, sf):
     views(spark, sf, "orders", "lineitem")

@@ -154,3 +154,17 @@ def test_encode_is_stable_under_concat_and_sort():
     s = sort_by_hash(concat([a, b]))
     size, raw = encode(s, COUNT)
     assert decode(s.hash, size, raw, COUNT).key.to_pylist() == [b"a", b"c", b"b"]
+
+
+@pytest.mark.parametrize("policy", ["low_levels", "cold_subtrees"])
+def test_spilled_fragments_change_nothing(policy):
+    r, want = random.Random(7), Counter()
+    tree = LazyTree(COUNT, buffer_bytes=2000, fanout=4, memory_bytes=5000, spill_policy=policy)
+    for _ in range(60):
+        rows = [(hash((3, i)) & 0xFFFFFFFF, f"key{i}", 1) for i in r.choices(range(1500), k=100)]
+        want.update(k for _, k, _ in rows)
+        tree.append(states(rows))
+    tree.finalize()
+    tree.check(finalized=True)
+    assert result(tree) == {k.encode(): v for k, v in want.items()}
+    assert tree.stats["spilled_fragments"] > 10 and tree.stats["peak_memory"] <= 5000 + 2000 + 1000
