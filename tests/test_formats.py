@@ -46,9 +46,9 @@ def test_late_rows_are_dropped(spark):
     from lazyagg.streaming.lazy_stream import run_all, set_age, windowed_counts
 
     path, day = scratch(spark), dt.datetime(2024, 1, 1)
-    for at, k in enumerate((0, 5, 1, 9)):  # the third file is four days late, after a watermark of two
+    for at, k in enumerate((0, 5, 6, 1, 9)):  # the fourth file is days late; the bound for late rows is one batch behind
         spark.createDataFrame([(k, day + dt.timedelta(days=k))], "u int, ts timestamp_ntz").coalesce(1).write.mode("append").parquet(path)
         set_age(spark, path, at)
     s = spark.readStream.schema("u int, ts timestamp_ntz").option("maxFilesPerTrigger", 1).parquet(path)
     run_all(windowed_counts(s, "u", "1 day", late="2 days"), scratch(spark), table="late_rows")
-    assert {r["u"] for r in spark.table("late_rows").collect()} == {0, 5}
+    assert {r["u"] for r in spark.table("late_rows").collect()} == {0, 5, 6}
