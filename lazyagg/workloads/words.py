@@ -124,8 +124,12 @@ def kmers(docs: DataFrame, k: int, dna: bool) -> DataFrame:
     letters = F.regexp_replace(F.lower("text"), "[^a-z]", "")
     if dna:
         letters = F.translate(letters, "abcdefghijklmnopqrstuvwxyz", ("acgt" * 7)[:26])
-    at = F.sequence(F.lit(1), F.length("s") - k + 1)
-    return docs.select(letters.alias("s")).where(F.length("s") >= k).select("s", F.explode(at).alias("i")).select(F.substring("s", F.col("i"), F.lit(k)).alias("kmer"))
+    # a substring walks from its text's start: pieces first, so that the walks stay short
+    step = 128
+    pieces = F.transform(F.sequence(F.lit(0), F.floor((F.length("s") - k) / step).cast("int")), lambda i: F.substring(F.col("s"), i * step + 1, F.lit(step + k - 1)))
+    piece = docs.select(letters.alias("s")).where(F.length("s") >= k).select(F.explode(pieces).alias("p"))
+    each = F.transform(F.sequence(F.lit(1), F.length("p") - k + 1), lambda i: F.substring(F.col("p"), i, F.lit(k)))
+    return piece.select(F.explode(each).alias("kmer"))
 
 
 def kmer25(spark, sf_dir):
