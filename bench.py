@@ -71,7 +71,7 @@ def measures(spark, repeats: tuple[int, int] = (3, 2)) -> dict:
             sec, sd = repeat(lambda m=make: m(False), *repeats)
             stats = [json.loads(r[0]) for r in make(True).collect()]
             unique, size = sum(x["unique"] for x in stats), sum(x["peak_bytes"] for x in stats)
-            row[variant] = {"sec": round(sec, 3), "sd": round(sd, 3), "bytes_per_key": round(size / max(1, unique), 2), "unique": unique, "cost": sec * (1.0 * UNIT["cpu"] + size / 2**30 * UNIT["mem"])}
+            row[variant] = {"sec": round(sec, 3), "sd": round(sd, 3), "bytes_per_key": round(size / max(1, unique), 2), "unique": unique, "cpu_s": round(sum(x.get("cpu_s", 0) + x.get("search", 0) + x.get("merge", 0) + x.get("resize", 0) for x in stats), 3), "cost": sec * (1.0 * UNIT["cpu"] + size / 2**30 * UNIT["mem"])}
             if variant in ("lazy", "plain"):
                 row[variant]["duplication"] = round(sum(x["peak_states"] for x in stats) / max(1, unique), 3)
         best = min(row["lazy"]["cost"], row["plain"]["cost"])
@@ -82,6 +82,21 @@ def measures(spark, repeats: tuple[int, int] = (3, 2)) -> dict:
     steps = [("base", {"trees": 1, "workers": 4, "root_buffers": 1, "codec": FragmentCodec.row_block()}), ("workers", {"trees": 1, "workers": 16, "root_buffers": 1, "codec": FragmentCodec.row_block()}), ("trees", {"trees": 5, "workers": 16, "root_buffers": 1, "codec": FragmentCodec.row_block()}), ("root buffers", {"trees": 5, "workers": 16, "root_buffers": 4, "codec": FragmentCodec.row_block()}), ("column codecs", {"trees": 5, "workers": 16, "root_buffers": 4})]
     out["ladder"] = {k: round(repeat(lambda o=o: lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=1 << 20, **o), *repeats)[0], 3) for k, o in steps}
     out["finalize_every"] = {str(e): round(repeat(lambda e=e: lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=1 << 20, finalize_every=e), *repeats)[0], 3) for e in (None, 100_000, 20_000)}
+    none = out["finalize_every"]["None"]
+    out["finalize_loss_pct"] = {k: round(100 * (1 - none / v), 1) for k, v in out["finalize_every"].items()}
+    one = lambda **o: repeat(lambda: lazy.lazy_aggregate(gen, s, engine="tree", **({"buffer_bytes": 1 << 20} | o)), *repeats)[0]
+    out["scaling"] = {f"trees {t}": round(one(trees=t), 3) for t in (1, 2, 4, 8)} | {f"workers {w}": round(one(trees=2, workers=w), 3) for w in (1, 2, 4)}
+    out["heat"] = {}
+    for size in (256 << 10, 1 << 20, 4 << 20):
+        for fan in (8, 64):
+            stats = [json.loads(r[0]) for r in lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=size, fanout=fan, with_stats=True, trees=2).collect()]
+            unique = sum(x["unique"] for x in stats)
+            out["heat"][f"{size >> 10} KB x {fan}"] = {"cpu_s": round(sum(x["cpu_s"] for x in stats), 3), "duplication": round(sum(x["peak_states"] for x in stats) / unique, 3), "bytes_per_key": round(sum(x["peak_bytes"] for x in stats) / unique, 1), "packs": sum(x["packs"] for x in stats)}
+    out["properties"] = {}
+    for name, (u, r, lo, hi) in {"unique 20k": (20_000, 10, 6, 60), "unique 100k": (100_000, 10, 6, 60), "unique 300k": (300_000, 10, 6, 60), "repeats 2": (100_000, 2, 6, 60), "repeats 40": (50_000, 40, 6, 60), "keys 16 B": (100_000, 10, 16, 16), "keys 200 B": (50_000, 10, 200, 200)}.items():
+        df = synthetic_native(spark, u, r, lo, hi)
+        stats = [json.loads(x[0]) for x in lazy.lazy_aggregate(df, s, engine="tree", buffer_bytes=1 << 20, with_stats=True, trees=2).collect()]
+        out["properties"][name] = round(sum(x["peak_bytes"] for x in stats) / sum(x["unique"] for x in stats), 1)
     return out
 
 
