@@ -16,7 +16,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
 U64 = np.uint64
 
 #: Fixed odd multipliers of the 64-bit finaliser and of the rolling hash.
@@ -36,8 +36,8 @@ LOWER[0x41:0x5B] += 32
 
 def tune(spark: SparkSession) -> None:
     """Small Arrow batches, so that a Python worker holds a few MB at a time."""
-    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "2000")
-    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(8 << 20))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "1000")
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(4 << 20))
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
@@ -122,6 +122,12 @@ class Spans:
         raw = (self.sum[end] - self.sum[start]) * self.inv[start]
         return fmix(raw + (end - start).astype(U64) * MIX_B)
 
+    def every(self, n: int) -> np.ndarray:
+        """Hashes of all ranges of n bytes, as ``hash`` would give them."""
+        m = len(self.sum) - n
+        raw = (self.sum[n:] - self.sum[:m]) * self.inv[:m]
+        return fmix(raw + U64(n) * MIX_B)
+
 
 def hash_bytes(x: bytes) -> int:
     a = np.frombuffer(x, np.uint8)

@@ -56,8 +56,7 @@ def anchors(c: Chunk, span: Spans) -> tuple[np.ndarray, np.ndarray]:
     n = len(c.data)
     if n < LENGTH:
         return np.zeros(0, np.int64), np.zeros(0, np.int64)
-    x = np.arange(n - GRAM + 1)
-    h = span.hash(x, x + GRAM)
+    h = span.every(GRAM)
     least = _sliding(h, WINDOW, np.iinfo(U64).max, np.minimum)
     pad = np.zeros(WINDOW - 1, U64)
     high = _sliding(np.concatenate([pad, least, pad]), WINDOW, U64(0), np.maximum)
@@ -90,7 +89,7 @@ def _settle(rec: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 def repeated_anchors(docs: DataFrame) -> DataFrame:
     """Packed rows: kind 0, settled spans; kind 1, one anchor for each surrounding of the keys that have several."""
-    n = parts(docs.select("text"), 16)
+    n = parts(docs.select("text"), 8)
 
     def emit(batches):
         held, size = [], 0
@@ -118,7 +117,7 @@ def repeated_anchors(docs: DataFrame) -> DataFrame:
             rec["row"], rec["at"], rec["many"] = row_keys(c, span)[row], at - c.off[row], False
             held.append(rec)
             size += len(rec)
-            if size >= 700_000:
+            if size >= 400_000:
                 yield from give()
                 held, size = [], 0
         if size:
@@ -240,7 +239,7 @@ def _keyed(docs: DataFrame) -> DataFrame:
 
 def edge_spans(docs: DataFrame, packed: DataFrame) -> DataFrame:
     """Packed spans of the strings that repeat at the edges."""
-    n = parts(docs.select("text"), 16)
+    n = parts(docs.select("text"), 3)
 
     def open_up(batches):
         for b in batches:

@@ -164,7 +164,7 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
             key, row = signatures(val, off, bound)
             held.append((key, fingerprints(val, off)[row]))
             size += len(key)
-            if size >= 1_000_000:
+            if size >= 500_000:
                 yield from give()
                 held, size = [], 0
         if size:
