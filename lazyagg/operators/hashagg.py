@@ -10,7 +10,6 @@ from __future__ import annotations
 import time
 
 import numpy as np
-import pyarrow as pa
 
 from ..plans.live import live_bytes
 from .kernel import Shape, States, concat, fold, sort_by_hash
@@ -115,7 +114,3 @@ class SharedTable(HashTable):
 
 def table_for(table: str, layout: str, shape: Shape) -> HashTable:
     return (SparseTable if table == "sparse" else SharedTable)(shape, layout)
-
-
-def exact_counts(keys: list[str]) -> pa.Array:
-    return pa.array(keys).value_counts()

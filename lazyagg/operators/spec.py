@@ -9,8 +9,8 @@ and the Arrow kernels of the tree.
 
 from __future__ import annotations
 
-from collections.abc import Callable, Sequence
-from dataclasses import dataclass, field
+from collections.abc import Sequence
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -46,7 +46,6 @@ class StateSpec:
     key: Sequence[str]
     fields: Sequence[Field]
     finish: dict[str, Column] | None = None
-    extra: dict[str, Callable] = field(default_factory=dict)
 
     @property
     def columns(self) -> list[str]:

@@ -85,7 +85,7 @@ class LazyAggregation:
         at = F.expr(f"size(filter(array({', '.join(f'{lo}L' for lo, _ in los)}), x -> x <= hash))")
         return states.withColumn("range_id", F.element_at(F.array(*[F.lit(i) for _, i in los]), at).cast("int"))
 
-    def _write(self, states: DataFrame, ranges: list[dict], m: dict) -> list[dict]:
+    def _write(self, states: DataFrame, ranges: list[dict]) -> list[dict]:
         """One sorted fragment a range; the manifest entries of what was written."""
         if not ranges:
             return []
@@ -108,7 +108,7 @@ class LazyAggregation:
             return False
         self.kinds = df.limit(0)
         folded = self.spec.states(df, self.hash_fn).groupBy("hash", "key").agg(*self.spec.merged())
-        m["fragments"] += self._write(folded, m["ranges"], m)
+        m["fragments"] += self._write(folded, m["ranges"])
         m["batches"].append(batch_id)
         self._commit(m)
         return True
@@ -136,7 +136,7 @@ class LazyAggregation:
             else:
                 target.append(r)
         merged = self._read(old).groupBy("hash", "key").agg(*self.spec.merged())
-        new = self._write(merged, target, m)
+        new = self._write(merged, target)
         m["fragments"] = [f for f in m["fragments"] if f["range"] not in gone] + new
         m["ranges"] = sorted([r for r in m["ranges"] if r["id"] not in gone] + target, key=lambda r: r["lo"])
         self._commit(m)

@@ -18,7 +18,6 @@ def fit_unit_prices(kinds: DataFrame) -> DataFrame:
     names = ["cpu", "mem_gb", "disk_gb"]
     sums = {f"{a}_{b}": F.sum(F.col(a) * F.col(b)) for k, a in enumerate(names) for b in [*names[k:], "price"]}
     s = kinds.agg(*[v.alias(k) for k, v in sums.items()])
-    c, m, d = names
     rows = [[F.col(f"{a}_{b}" if f"{a}_{b}" in sums else f"{b}_{a}") for b in names] for a in names]
     rhs = [F.col(f"{a}_price") for a in names]
     base = _det(*[x for r in rows for x in r])
@@ -26,7 +25,6 @@ def fit_unit_prices(kinds: DataFrame) -> DataFrame:
     for k, name in enumerate(("cpu", "mem", "disk")):
         swapped = [[rhs[i] if j == k else rows[i][j] for j in range(3)] for i in range(3)]
         out.append((_det(*[x for r in swapped for x in r]) / base).alias(name))
-    del c, m, d
     return s.select(*out)
 
 
