@@ -21,10 +21,11 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_WORD, LOWER, MIX_A, PACKED, Chunk, Packer, Spans, by_bucket, chunks, edges, fmix, grams, ids_and_text, parts, per_row, tune, unpack
+from .common import IS_WORD, LOWER, MIX_A, PACKED, Chunk, Packer, Spans, by_bucket, chunks, cut, edges, fmix, grams, hash_bytes, ids_and_text, parts, per_row, powers, tune, unpack
 
 #: The signs that the symbol rule counts.
 SYMBOLS = b"#*$%&|<>"
@@ -87,8 +88,6 @@ def normal_lines(c: Chunk):
     full = b > a
     a, b, lrow, no = a[full], b[full], lrow[full], no[full]
     # a polynomial over word hashes: prefix sums again, here over words
-    from .common import powers
-
     p, inv = powers(len(wh) + 1)
     total = np.zeros(len(wh) + 1, np.uint64)
     np.cumsum(wh * p[: len(wh)], out=total[1:])
@@ -97,11 +96,7 @@ def normal_lines(c: Chunk):
 
 def _hosts(c: Chunk) -> np.ndarray:
     names = c.rows.column("source").dictionary_encode()
-    from .common import hash_bytes
-
     code = np.array([hash_bytes(x.encode()) for x in names.dictionary.to_pylist()] + [7], np.uint64)
-    import pyarrow.compute as pc
-
     return code[pc.fill_null(names.indices, len(code) - 1).to_numpy(zero_copy_only=False)]
 
 
@@ -124,10 +119,10 @@ def common_lines(docs: DataFrame, min_docs: int, min_share: float) -> DataFrame:
     def total(batches):
         r = unpack(batches, REC)
         r = r[np.lexsort((r["host"], r["key"]))]
-        cut = edges(fmix(r["key"] ^ fmix(r["host"])))
-        docs_of = np.add.reduceat(r["docs"].astype(np.int64), cut[:-1]) if len(r) else np.zeros(0, np.int64)
+        at = edges(fmix(r["key"] ^ fmix(r["host"])))
+        docs_of = np.add.reduceat(r["docs"].astype(np.int64), at[:-1]) if len(r) else np.zeros(0, np.int64)
         often = docs_of >= min_docs
-        at = cut[:-1][often]
+        at = at[:-1][often]
         yield pa.RecordBatch.from_arrays([pa.array(r["host"][at].view(np.int64)), pa.array(r["key"][at].view(np.int64)), pa.array(docs_of[often])], names=["host", "key", "docs"])
 
     often = by_bucket(src.mapInArrow(emit, PACKED), n).mapInArrow(total, "host bigint, key bigint, docs bigint")
@@ -175,7 +170,7 @@ def assess(docs: DataFrame, min_docs: int = 10, min_share: float = 0.02, least_l
     """Base counts, base_failed, the words that line frequency leaves, and kept, for every row."""
     tune(docs.sparkSession)
     base = stats(docs).withColumn("base_failed", (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words")))
-    gone = left_words(docs, common_lines(docs, min_docs, min_share))
+    gone = left_words(docs, cut(common_lines(docs, min_docs, min_share)))
     left = F.col("n_words") - F.coalesce("removed", F.lit(0))
     return (
         base.join(gone.withColumnRenamed("doc_id", "gone_id"), F.col("doc_id").eqNullSafe(F.col("gone_id")), "left")
