@@ -8,6 +8,7 @@ which bounds the memory of every kernel below.
 
 from __future__ import annotations
 
+import ctypes
 import uuid
 
 import numpy as np
@@ -197,6 +198,15 @@ class Chunk:
         return start, end, row, no
 
 
+def trim() -> None:
+    """Give freed memory back at the end of a task: workers wait for the next one with what they hold."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not glibc
+        pass
+
+
 def chunks(batches, column: str = "text", limit: int = CHUNK_BYTES):
     for b in batches:
         if not b.num_rows:
@@ -208,6 +218,7 @@ def chunks(batches, column: str = "text", limit: int = CHUNK_BYTES):
             hi = max(lo + 1, int(np.searchsorted(total, base + limit, side="right")))
             yield Chunk(b.slice(lo, hi - lo), column)
             lo = hi
+    trim()
 
 
 def per_row(row: np.ndarray, n: int, weight: np.ndarray | None = None) -> np.ndarray:

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import MIX_A, MIX_B, U64, Chunk, Spans, bucket_of, chunks, cut, edges, fmix, ids_and_text, ints, parts, tune
+from .common import MIX_A, U64, Chunk, Spans, bucket_of, chunks, cut, edges, fmix, ids_and_text, parts, trim, tune
 from .suffix_groups import suffix_array
 
 LENGTH, SIDE, GRAM = 200, 64, 8
@@ -39,8 +39,10 @@ REC = np.dtype([("key", "<u8"), ("around", "<u8"), ("row", "<i8"), ("at", "<i4")
 SPAN = np.dtype([("row", "<i8"), ("lo", "<i4"), ("hi", "<i4")])
 
 
-def row_keys(c: Chunk, span: Spans) -> np.ndarray:
-    return fmix(span.hash(c.off[:-1], c.off[1:]) ^ fmix(ints(c.rows, "doc_id").view(U64) + MIX_B)).view(np.int64)
+def _keyed(docs: DataFrame) -> DataFrame:
+    """Rows told apart by a hash of id and text, taken inside the scan's code."""
+    src = ids_and_text(docs)
+    return src.select(F.xxhash64("doc_id", "text").alias("row"), "doc_id", "text")
 
 
 def _sliding(x: np.ndarray, w: int, fill, acc) -> np.ndarray:
@@ -114,7 +116,7 @@ def repeated_anchors(docs: DataFrame) -> DataFrame:
             rec = np.empty(len(at), REC)
             rec["key"] = span.hash(at - SIDE, at + SIDE)
             rec["around"] = fmix(span.hash(lo, hi) ^ ((at - lo).astype(U64) * MIX_A))
-            rec["row"], rec["at"], rec["many"] = row_keys(c, span)[row], at - c.off[row], False
+            rec["row"], rec["at"], rec["many"] = c.rows.column("row").to_numpy()[row], at - c.off[row], False
             held.append(rec)
             size += len(rec)
             if size >= 400_000:
@@ -139,8 +141,10 @@ def repeated_anchors(docs: DataFrame) -> DataFrame:
             several = one[np.repeat(np.diff(cuts) > 1, np.diff(cuts))]
             if len(several):
                 yield _batch(1, [0], [several.tobytes()])
+            del recs, one, spans, several
+        trim()
 
-    packed = ids_and_text(docs).mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket"))
+    packed = _keyed(docs).select("row", "text").mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket"))
     return cut(packed.mapInArrow(meet, "kind int, bucket int, payload binary"))
 
 
@@ -229,14 +233,6 @@ def repeated_starts(key: np.ndarray, left: list[bytes], right: list[bytes]) -> n
     return out
 
 
-def _keyed(docs: DataFrame) -> DataFrame:
-    def run(batches):
-        for c in chunks(batches):
-            yield pa.RecordBatch.from_arrays([pa.array(row_keys(c, Spans(c.data))), c.rows.column("doc_id"), c.rows.column("text")], names=["row", "doc_id", "text"])
-
-    return ids_and_text(docs).mapInArrow(run, "row bigint, doc_id bigint, text string")
-
-
 def edge_spans(docs: DataFrame, packed: DataFrame) -> DataFrame:
     """Packed spans of the strings that repeat at the edges."""
     n = parts(docs.select("text"), 3)
@@ -288,6 +284,8 @@ def edge_spans(docs: DataFrame, packed: DataFrame) -> DataFrame:
         at = t["at"].to_numpy()[row]
         spans = np.empty(len(row), SPAN)
         spans["row"], spans["lo"], spans["hi"] = t["row"].to_numpy()[row], at - SIDE - last, at - SIDE - first
+        del t, flag, wide
+        trim()
         for lo in range(0, len(spans), 65536):
             yield _batch(0, [0], [spans[lo : lo + 65536].tobytes()])
 
