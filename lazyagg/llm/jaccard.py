@@ -9,7 +9,9 @@ the pivots:
 1. Sets of size a that can have a partner at the bound differ in at most k shingles.  Dealing the
    shingles to k + 1 + spare parts by hash leaves at least spare + 1 parts equal, so partners
    share the sum over a part.  Each size class has its own k; larger partners join the class
-   below.  Empty parts count only for documents with more than ``spare`` of them.
+   below.  Parts that are empty, or hold nothing but common shingles, count only for documents with
+   more than ``spare`` of them: any other partner shares a better part.  That holds for any fixed set of
+   common shingles, so a sample of documents names them; it decides the speed, not the result.
    Tasks send one record a key and keep the rest as links, so a hot group stays small.
 2. Connected candidates form one region.  Its sets meet in one task, or, above
    ``REGION_SHINGLES``, in pairs of blocks of it.
@@ -85,7 +87,7 @@ class Bound:
             self.low.append(int(np.ceil(self.low[-1] * ratio)) + 1)
         self.low = np.array(self.low, np.int64)
         self.k = (self.low[1:] - 1) * (den - num) // num
-        self.spare = 2 + self.k // 12
+        self.spare = 2 + self.k // 8
         self.parts = self.k + 1 + self.spare
 
     def classes(self, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -98,9 +100,12 @@ class Bound:
         return both * self.den >= union * self.num
 
 
-def signatures(val: np.ndarray, off: np.ndarray, bound: Bound) -> tuple[np.ndarray, np.ndarray]:
+def signatures(val: np.ndarray, off: np.ndarray, bound: Bound, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(key, row): two rows within the bound share a key."""
     size = np.diff(off)
+    rare = np.ones(len(val), bool)
+    if common is not None and len(common):
+        rare = common[np.minimum(np.searchsorted(common, val), len(common) - 1)] != val
     own, down = bound.classes(size)
     keys, rows = [], []
     for cls, use in ((own, own >= 0), (down, (down >= 0) & (down != own))):
@@ -113,7 +118,7 @@ def signatures(val: np.ndarray, off: np.ndarray, bound: Bound) -> tuple[np.ndarr
         which = np.repeat(np.arange(len(r)), size[r])
         part = base[which] + ((val[flat] >> U64(20)) % n[which].astype(U64)).astype(np.int64)
         total = sums(val[flat], part, int(n.sum()))
-        filled = np.bincount(part, minlength=int(n.sum())) > 0
+        filled = np.bincount(part[rare[flat]], minlength=int(n.sum())) > 0
         row = np.repeat(np.arange(len(r)), n)
         place = np.arange(len(row)) - base[row]
         empty = n - np.bincount(row[filled], minlength=len(r))
@@ -125,6 +130,40 @@ def signatures(val: np.ndarray, off: np.ndarray, bound: Bound) -> tuple[np.ndarr
 
 
 REC = np.dtype([("key", "<u8"), ("fp", "<i8")])
+#: Documents of the sample for common shingles, and in how many of them a shingle is common.
+SAMPLE_DOCS, COMMON = 20_000, 6
+
+
+def common_shingles(docs: DataFrame, words: int) -> np.ndarray:
+    """Shingles in many documents of a sample by hash: a bounded set, for speed only."""
+    total = docs.select(F.lit(1)).count()
+    unit = F.pmod(F.xxhash64("text"), F.lit(1 << 20)) < int((1 << 20) * min(1.0, SAMPLE_DOCS / max(1, total)))
+    some = ids_and_text(docs).where(unit).select("text")
+
+    def run(batches):
+        for c in chunks(batches):
+            val, _ = shingle_sets(c, words)
+            u, n = np.unique(val, return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(u.view(np.int64)), pa.array(n)], names=["s", "n"])
+
+    often = some.mapInArrow(run, "s bigint, n bigint").groupBy("s").agg(F.sum("n").alias("n")).where(F.col("n") >= COMMON)
+    got = often.orderBy(F.desc("n"), "s").limit(200_000).toPandas()["s"].to_numpy(np.int64)
+    return np.sort(got.view(U64))
+
+
+def pack(rec: np.ndarray) -> bytes:
+    """Six bytes of the key (a collision adds a candidate, no more), and fingerprints in order, so that the codec sees repeats."""
+    rec = rec[np.argsort(rec["fp"], kind="stable")]
+    key = np.ascontiguousarray(rec["key"]).view(np.uint8).reshape(-1, 8)[:, :6]
+    return key.tobytes() + np.ascontiguousarray(rec["fp"]).tobytes()
+
+
+def unpack_pairs(x: bytes) -> np.ndarray:
+    n = len(x) // 14
+    rec, key = np.empty(n, REC), np.zeros((n, 8), np.uint8)
+    key[:, :6] = np.frombuffer(x, np.uint8, 6 * n).reshape(n, 6)
+    rec["key"], rec["fp"] = key.view(U64).ravel(), np.frombuffer(x, np.int64, n, 6 * n)
+    return rec
 
 
 def _star(key: np.ndarray, fp: np.ndarray):
@@ -140,7 +179,8 @@ def _star(key: np.ndarray, fp: np.ndarray):
 
 def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
     """(a, b) fingerprints whose components hold every pair within the bound."""
-    n = parts(docs.select("text"), 16)
+    n = parts(docs.select("text"), 8)
+    common = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, words))
 
     def emit(batches):
         held, size = [], 0
@@ -154,14 +194,14 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
             b, rec, at = b[order], rec[order], edges(b[order])
             for lo in range(0, len(at) - 1, 512):
                 p = at[lo : lo + 513]
-                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(p) - 1, np.int32)), pa.array(b[p[:-1]].astype(np.int32)), pa.array([rec[x:y].tobytes() for x, y in zip(p[:-1], p[1:], strict=True)], pa.binary())], names=["kind", "bucket", "payload"])
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(p) - 1, np.int32)), pa.array(b[p[:-1]].astype(np.int32)), pa.array([pack(rec[x:y]) for x, y in zip(p[:-1], p[1:], strict=True)], pa.binary())], names=["kind", "bucket", "payload"])
             for lo in range(0, link.shape[1], 65536):
                 part = np.ascontiguousarray(link[:, lo : lo + 65536])
                 yield pa.RecordBatch.from_arrays([pa.array([1], pa.int32()), pa.array([int(part[0, 0]) % n], pa.int32()), pa.array([part.tobytes()], pa.binary())], names=["kind", "bucket", "payload"])
 
         for c in chunks(batches):
             val, off = shingle_sets(c, words)
-            key, row = signatures(val, off, bound)
+            key, row = signatures(val, off, bound, common.value)
             held.append((key, fingerprints(val, off)[row]))
             size += len(key)
             if size >= 500_000:
@@ -174,7 +214,7 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
         recs, links = [], []
         for b in batches:
             for kind, x in zip(b.column("kind").to_pylist(), b.column("payload"), strict=True):
-                (links if kind else recs).append(np.frombuffer(x.as_buffer(), np.int64 if kind else REC))
+                (links if kind else recs).append(np.frombuffer(x.as_buffer(), np.int64) if kind else unpack_pairs(x.as_py()))
         links = [x.reshape(2, -1) for x in links]
         if recs:
             r = np.concatenate(recs)
