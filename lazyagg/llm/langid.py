@@ -57,11 +57,12 @@ class Ridge:
 
     def __init__(self, texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE):
         self.langs = sorted(set(langs))
-        phi = presence(Chunk(pa.record_batch({"text": pa.array(texts, pa.string())})))
         y = np.array([self.langs.index(x) for x in langs])
         pick = np.concatenate([np.flatnonzero(y == k)[:landmarks] for k in range(len(self.langs))])
-        self.land = np.ascontiguousarray(phi[pick].T)
-        k_nm, k_mm = phi @ self.land, phi[pick] @ self.land
+        features = lambda rows: presence(Chunk(pa.record_batch({"text": pa.array(rows, pa.string())})))
+        self.land = np.ascontiguousarray(features([texts[k] for k in pick]).T)
+        k_nm = np.concatenate([features(texts[lo : lo + 64]) @ self.land for lo in range(0, len(texts), 64)])
+        k_mm = k_nm[pick]
         val, vec = np.linalg.eigh(k_mm.astype(np.float64))
         keep = val > 1e-8 * val[-1]
         root = vec[:, keep] / np.sqrt(val[keep])
