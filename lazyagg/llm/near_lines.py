@@ -1,7 +1,7 @@
 """Line deduplication by a deletion-neighbourhood join.
 
 Lines are compared trimmed and in ASCII lower case, by code points.  A line of at least
-``min_chars`` goes when an earlier one (by document id, then place) is equal or at most
+``min_chars`` goes when an earlier one (by document id, row, then place) is equal or at most
 ``EDITS`` = 1 edit away; the judgement is on the input, so the earliest always stays.
 
 Two lines one edit apart share every character before or after the middle, so lines whose
@@ -14,8 +14,11 @@ distance of each link is verified on the texts.
 Copies within a task are settled there: a task sends each distinct line once per flush, so a
 line that a third of the documents hold stays small on the wire.
 
-Defined results: a null text stays null and has no lines; shorter lines always stay; rows of one id
-count as one document; null ids come last and are not compared with each other.
+A row is known by a hash of its id and text, so rows of one id, or of none, with different texts
+are documents of their own and only rows equal in both count as one.
+
+Defined results: a null text stays null and has no lines; shorter lines always stay; null ids come
+last; among rows of one id, or of none, the hash decides which is earlier.
 """
 
 from __future__ import annotations
@@ -29,15 +32,21 @@ from .common import IS_WORD, LOWER, MIX_A, MIX_B, NO_ID, ROLL, U64, Chunk, Spans
 
 EDITS, MIN_CHARS, STEP = 1, 24, 8
 LAST_ID = (1 << 63) - 1
-REC = np.dtype([("key", "<u8"), ("line", "<u8"), ("doc", "<i8"), ("no", "<i4"), ("main", "?")])
-PLACE = np.dtype([("doc", "<i8"), ("no", "<i4")])
+REC = np.dtype([("key", "<u8"), ("line", "<u8"), ("doc", "<i8"), ("row", "<i8"), ("no", "<i4"), ("main", "?")])
+PLACE = np.dtype([("row", "<i8"), ("no", "<i4")])
 #: Candidate lines up to this number are known to every task by hash; more meet by a join.
 KNOWN = 1_000_000
 
 
-def _ids(c: Chunk) -> np.ndarray:
+def _keyed(docs: DataFrame) -> DataFrame:
+    src = ids_and_text(docs)
+    return src.select("doc_id", "text", F.xxhash64("doc_id", "text").alias("row"))
+
+
+def _ids(c: Chunk) -> tuple[np.ndarray, np.ndarray]:
+    """Ids for the order, null ones last, and row hashes."""
     d = ints(c.rows, "doc_id")
-    return np.where(d == NO_ID, LAST_ID, d)
+    return np.where(d == NO_ID, LAST_ID, d), ints(c.rows, "row")
 
 
 def tidy_lines(c: Chunk, min_chars: int):
@@ -56,7 +65,7 @@ def tidy_lines(c: Chunk, min_chars: int):
 
 def _first(rec: np.ndarray, by: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
     """Records in the order of by, then place; and where each group of by begins."""
-    order = np.lexsort((rec["no"], rec["doc"], *by[::-1]))
+    order = np.lexsort((rec["no"], rec["row"], rec["doc"], *by[::-1]))
     rec, by = rec[order], [x[order] for x in by]
     new = np.ones(len(rec), bool)
     if len(rec):
@@ -67,9 +76,9 @@ def _first(rec: np.ndarray, by: list[np.ndarray]) -> tuple[np.ndarray, np.ndarra
 def _later(rec: np.ndarray, at: np.ndarray) -> np.ndarray:
     """Places of main records after the first of their group, where it is another place."""
     head = np.repeat(rec[at], np.diff(np.append(at, len(rec)))) if len(at) else rec
-    other = rec["main"] & ((rec["doc"] != head["doc"]) | (rec["no"] != head["no"]))
+    other = rec["main"] & ((rec["doc"] != head["doc"]) | (rec["row"] != head["row"]) | (rec["no"] != head["no"]))
     out = np.empty(int(other.sum()), PLACE)
-    out["doc"], out["no"] = rec["doc"][other], rec["no"][other]
+    out["row"], out["no"] = rec["row"][other], rec["no"][other]
     return out
 
 
@@ -95,11 +104,11 @@ def halves(docs: DataFrame, min_chars: int) -> DataFrame:
                 p = cuts[lo : lo + 513]
                 yield _batch(1, b[p[:-1]], [rec[x:y].tobytes() for x, y in zip(p[:-1], p[1:], strict=True)])
             for lo in range(0, len(gone), 65536):
-                yield _batch(0, [int(gone["doc"][lo] % n)], [gone[lo : lo + 65536].tobytes()])
+                yield _batch(0, [int(gone["row"][lo] % n)], [gone[lo : lo + 65536].tobytes()])
 
         for c in chunks(batches):
             data, s, e, row, no, cps, lead = tidy_lines(c, min_chars)
-            span, doc = Spans(data), _ids(c)
+            span, (doc, own) = Spans(data), _ids(c)
             full = span.hash(s, e)
             starts = np.flatnonzero((data & 0xC0) != 0x80)
             starts = np.append(starts, len(data))
@@ -111,7 +120,7 @@ def halves(docs: DataFrame, min_chars: int) -> DataFrame:
                 for side, key in ((0, span.hash(s[u], mid)), (1, span.hash(back, e[u]))):
                     rec = np.empty(len(u), REC)
                     rec["key"] = fmix(key ^ (h[u].astype(U64) * MIX_A + U64(side)))
-                    rec["line"], rec["doc"], rec["no"], rec["main"] = full[u], doc[row[u]], no[u], k == 0 and side == 0
+                    rec["line"], rec["doc"], rec["row"], rec["no"], rec["main"] = full[u], doc[row[u]], own[row[u]], no[u], k == 0 and side == 0
                     held.append(rec)
                     size += len(rec)
             if size >= 800_000:
@@ -139,7 +148,7 @@ def halves(docs: DataFrame, min_chars: int) -> DataFrame:
             if len(shared):
                 yield _batch(1, [0], [shared.tobytes()])
 
-    packed = ids_and_text(docs).mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket"))
+    packed = _keyed(docs).mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket"))
     return cut(packed.mapInArrow(meet, "kind int, bucket int, payload binary"))
 
 
@@ -147,10 +156,10 @@ def _rows(kind: int, packed: DataFrame) -> DataFrame:
     def run(batches):
         for b in batches:
             r = unpack([b], REC if kind else PLACE)
-            cols = [pa.array(r["doc"]), pa.array(r["no"])] + ([pa.array(r["line"].view(np.int64))] if kind else [])
-            yield pa.RecordBatch.from_arrays(cols, names=["doc", "no", "line"][: len(cols)])
+            cols = [pa.array(r["row"]), pa.array(r["no"])] + ([pa.array(r["doc"]), pa.array(r["line"].view(np.int64))] if kind else [])
+            yield pa.RecordBatch.from_arrays(cols, names=["row", "no", "doc", "line"][: len(cols)])
 
-    return packed.where(f"kind = {kind}").select("payload").mapInArrow(run, "doc bigint, no int" + ", line bigint" * kind)
+    return packed.where(f"kind = {kind}").select("payload").mapInArrow(run, "row bigint, no int" + ", doc bigint, line bigint" * kind)
 
 
 def variants(text: str) -> tuple[np.ndarray, np.ndarray]:
@@ -165,11 +174,11 @@ def variants(text: str) -> tuple[np.ndarray, np.ndarray]:
     return h, np.arange(-1, n, dtype=np.int32)
 
 
-VAR = np.dtype([("key", "<u8"), ("at", "<i4"), ("line", "<i8"), ("doc", "<i8"), ("no", "<i4")])
+VAR = np.dtype([("key", "<u8"), ("at", "<i4"), ("line", "<i8"), ("doc", "<i8"), ("row", "<i8"), ("no", "<i4")])
 
 
 def near_links(lines: DataFrame) -> DataFrame:
-    """(line, doc, no, text) of distinct lines -> (line, other): other is earlier and shares a deletion key."""
+    """(line, doc, row, no, text) of distinct lines -> (line, other): other is earlier and shares a deletion key."""
     n = parts(lines, 4)
 
     def emit(batches):
@@ -185,10 +194,10 @@ def near_links(lines: DataFrame) -> DataFrame:
                 yield _batch(0, b[p[:-1]], [rec[x:y].tobytes() for x, y in zip(p[:-1], p[1:], strict=True)])
 
         for b in batches:
-            for line, doc, no, text in zip(*(b.column(k).to_pylist() for k in ("line", "doc", "no", "text")), strict=True):
+            for line, doc, row, no, text in zip(*(b.column(k).to_pylist() for k in ("line", "doc", "row", "no", "text")), strict=True):
                 h, at = variants(text)
                 rec = np.empty(len(h), VAR)
-                rec["key"], rec["at"], rec["line"], rec["doc"], rec["no"] = h, at, line, doc, no
+                rec["key"], rec["at"], rec["line"], rec["doc"], rec["row"], rec["no"] = h, at, line, doc, row, no
                 held.append(rec)
                 size += len(rec)
                 if size >= 500_000:
@@ -211,7 +220,8 @@ def near_links(lines: DataFrame) -> DataFrame:
             me = own[pos]
             ok = (me["key"] == rec["key"]) & (rec["at"] >= 0) & (me["line"] != rec["line"])
             r, me = rec[ok], me[ok]
-            first = (r["doc"] < me["doc"]) | ((r["doc"] == me["doc"]) & (r["no"] < me["no"]))
+            first = np.where(r["row"] != me["row"], r["row"] < me["row"], r["no"] < me["no"])
+            first = np.where(r["doc"] != me["doc"], r["doc"] < me["doc"], first)
             links.append((np.where(first, me["line"], r["line"]), np.where(first, r["line"], me["line"])))
         a, b = (np.concatenate(x) for x in zip(*links, strict=True))
         yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["line", "other"])
@@ -220,11 +230,11 @@ def near_links(lines: DataFrame) -> DataFrame:
 
 
 def repeats(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
-    """(doc_id, gone): the sorted numbers of the lines to remove, for documents that have some."""
+    """(row, gone): the sorted numbers of the lines to remove, for rows that have some."""
     spark = docs.sparkSession
     tune(spark)
     packed = halves(docs, min_chars)
-    cand = cut(_rows(1, packed).groupBy("line").agg(F.min(F.struct("doc", "no")).alias("at")).select("line", "at.doc", "at.no"))
+    cand = cut(_rows(1, packed).groupBy("line").agg(F.min(F.struct("doc", "row", "no")).alias("at")).select("line", "at.doc", "at.row", "at.no"))
     known = None
     if cand.count() <= KNOWN:
         known = spark.sparkContext.broadcast(np.sort(cand.select("line").toPandas()["line"].to_numpy(np.int64)))
@@ -232,7 +242,7 @@ def repeats(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
     def texts(batches):
         for c in chunks(batches):
             data, s, e, row, no, _, _ = tidy_lines(c, min_chars)
-            h, doc = Spans(data).hash(s, e).view(np.int64), _ids(c)
+            h, (doc, own) = Spans(data).hash(s, e).view(np.int64), _ids(c)
             if known is not None and len(known.value):
                 at = np.minimum(np.searchsorted(known.value, h), len(known.value) - 1)
                 ok = known.value[at] == h
@@ -240,20 +250,19 @@ def repeats(docs: DataFrame, min_chars: int = MIN_CHARS) -> DataFrame:
                 ok = np.full(len(h), known is None)
             raw = data.tobytes()
             k = np.flatnonzero(ok)
-            yield pa.RecordBatch.from_arrays([pa.array(h[k]), pa.array(doc[row[k]]), pa.array(no[k].astype(np.int32)), pa.array([raw[a:b].decode("utf-8", "replace") for a, b in zip(s[k].tolist(), e[k].tolist(), strict=True)], pa.string())], names=["line", "doc", "no", "text"])
+            yield pa.RecordBatch.from_arrays([pa.array(h[k]), pa.array(doc[row[k]]), pa.array(own[row[k]]), pa.array(no[k].astype(np.int32)), pa.array([raw[a:b].decode("utf-8", "replace") for a, b in zip(s[k].tolist(), e[k].tolist(), strict=True)], pa.string())], names=["line", "doc", "row", "no", "text"])
 
-    lines = ids_and_text(docs).mapInArrow(texts, "line bigint, doc bigint, no int, text string")
-    lines = cut(lines.join(cand, ["line", "doc", "no"]).dropDuplicates(["line"]))
+    lines = _keyed(docs).mapInArrow(texts, "line bigint, doc bigint, row bigint, no int, text string")
+    lines = cut(lines.join(cand, ["line", "doc", "row", "no"]).dropDuplicates(["line"]))
     text = lines.select("line", "text")
     links = near_links(lines).join(text, "line").join(text.select(F.col("line").alias("other"), F.col("text").alias("other_text")), "other")
-    near = links.where(F.levenshtein("text", "other_text", EDITS) >= 0).select("line").distinct().join(cand, "line").select("doc", "no")
-    gone = _rows(0, packed).union(near).groupBy("doc").agg(F.array_sort(F.collect_set("no")).alias("gone"))
-    return gone.select(F.when(F.col("doc") != LAST_ID, F.col("doc")).alias("doc_id"), "gone")
+    near = links.where(F.levenshtein("text", "other_text", EDITS) >= 0).select("line").distinct().join(cand, "line").select("row", "no")
+    return _rows(0, packed).union(near).groupBy("row").agg(F.array_sort(F.collect_set("no")).alias("gone"))
 
 
 def _applied(docs: DataFrame, min_chars: int) -> DataFrame:
-    gone = hinted(cut(repeats(docs, min_chars).withColumnRenamed("doc_id", "_id").withColumnRenamed("gone", "_gone")))
-    return docs.join(gone, F.col("doc_id").cast("bigint").eqNullSafe(F.col("_id")), "left")
+    gone = hinted(cut(repeats(docs, min_chars).withColumnRenamed("row", "_row").withColumnRenamed("gone", "_gone")))
+    return docs.join(gone, F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string")) == F.col("_row"), "left")
 
 
 def _rest(text, gone):

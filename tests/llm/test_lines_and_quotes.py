@@ -86,6 +86,21 @@ def test_lines_against_plain(spark, monkeypatch):
     assert rows_of(near_lines.report(empty_docs(spark))) == []
 
 
+def test_rows_of_one_id_or_of_none_are_documents_of_their_own(spark):
+    own = lambda k: f"line number {k} that stands nowhere else, {'xyz'[k % 3] * (k + 5)}"
+    again = "this very line is repeated at one place of many"
+    texts = [f"{own(k)}\n{again}\n{own(k + 20)}" for k in range(4)]
+    texts += [f"{own(k)}\n{own(k + 20)}\n{again}" for k in range(4, 6)] + [f"{own(9)}\n{own(10)}\n{own(11)}"]
+    for key in (None, 5):
+        docs = spark.createDataFrame([(key, t, k) for k, t in enumerate(texts)] + [(key, texts[0], 7)], "doc_id bigint, text string, k int")
+        kept = {r["k"]: r["text"].split("\n") for r in near_lines.drop_lines(docs).collect()}
+        whole = {k for k, t in enumerate([*texts, texts[0]]) if again in t and again in kept[k]}
+        assert len({[*texts, texts[0]][k] for k in whole}) == 1  # one stays, with its equal row if it has one
+        for k, t in enumerate([*texts, texts[0]]):
+            assert [x for x in kept[k] if x != again] == [x for x in t.split("\n") if x != again]
+        assert {r["n_removed"] for r in near_lines.report(docs.where("k = 6 or k = 4")).collect()} == {0}
+
+
 def test_variants_share_keys_at_one_edit():
     r = random.Random(5)
     for _ in range(300):
