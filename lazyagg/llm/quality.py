@@ -5,11 +5,11 @@ Line frequency hashes normalised lines (blanks trimmed and squeezed, ASCII lower
 case, digits as one class), counts the distinct documents of each host that hold a
 line, removes lines above the limits, and rejects a document when too little is left.
 
-A line is above the limits when at least ``min_docs`` documents of the host hold it
-and these are at least ``min_share`` of the host's documents.  A host whose documents
-have m lines on average can have at most m / min_share such lines, so the set is small
-beside the corpus; it is broadcast only under ``BROADCAST_BYTES`` and joined by
-shuffle beyond.  Counts leave a batch already combined, so a line that every document
+A line is above the limits when at least ``min_docs`` documents of the host hold it,
+however large the host; ``min_share`` of the host's documents can be asked for besides.
+The set grows with the corpus: it is broadcast only under ``BROADCAST_BYTES``.  Beyond,
+the most frequent lines of that size are, and the others, each in few documents, are
+joined by shuffle.  Counts leave a batch already combined, so a line that every document
 holds reaches its bucket once a batch.
 
 Defined results: a null text has no words and fails the base rules; a null source is
@@ -132,6 +132,8 @@ def common_lines(docs: DataFrame, min_docs: int, min_share: float) -> DataFrame:
             t = pa.table({"host": pa.array(_hosts(Chunk(b, "source")).view(np.int64))}).group_by("host").aggregate([("host", "count")])
             yield from t.rename_columns(["host", "in_host"]).to_batches()
 
+    if min_share <= 0:
+        return often
     hosts = src.select("source").mapInArrow(tally, "host bigint, in_host bigint").groupBy("host").agg(F.sum("in_host").alias("in_host"))
     return often.join(hosts, "host").where(F.col("docs") >= min_share * F.col("in_host")).select("host", "key", "docs")
 
@@ -140,10 +142,11 @@ def left_words(docs: DataFrame, lines: DataFrame) -> DataFrame:
     """(doc_id, removed): words in lines above the limits, for documents that have such lines."""
     tune(docs.sparkSession)
     src = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.col("source").cast("string").alias("source"))
-    lines = lines.select("host", "key")
-    if lines.count() * 16 <= BROADCAST_BYTES:
-        got = lines.toPandas()
-        held = docs.sparkSession.sparkContext.broadcast(np.sort(fmix(got["key"].to_numpy(np.int64).view(np.uint64) ^ fmix(got["host"].to_numpy(np.int64).view(np.uint64)))))
+    most = BROADCAST_BYTES // 16
+    few = lines.count() <= most
+    got = (lines if few else lines.orderBy(F.desc("docs"), "host", "key").limit(most)).select("host", "key").toPandas()
+    held = docs.sparkSession.sparkContext.broadcast(np.sort(fmix(got["key"].to_numpy(np.int64).view(np.uint64) ^ fmix(got["host"].to_numpy(np.int64).view(np.uint64)))))
+    if few:
 
         def run(batches):
             for c in chunks(batches):
@@ -156,17 +159,28 @@ def left_words(docs: DataFrame, lines: DataFrame) -> DataFrame:
     def spread(batches):
         for c in chunks(batches):
             key, row, _, words = normal_lines(c)
+            host = _hosts(c)[row]
+            hit = np.isin(fmix(key ^ fmix(host)), held.value)
+            # what the frequent lines take comes as one record of the row, under a key of its own
+            sums = per_row(row[hit], c.n, words[hit])
+            mine = np.flatnonzero(sums)
+            own = fmix(c.rows.column("row").to_numpy().view(np.uint64)[mine])
+            at = np.concatenate([row[~hit], mine])
             yield pa.RecordBatch.from_arrays(
-                [c.rows.column("doc_id").take(pa.array(row)), c.rows.column("row").take(pa.array(row)), pa.array(_hosts(c)[row].view(np.int64)), pa.array(key.view(np.int64)), pa.array(words.astype(np.int64))],
-                names=["doc_id", "row", "host", "key", "words"],
-            )
-
-    each = src.withColumn("row", F.monotonically_increasing_id()).mapInArrow(spread, "doc_id bigint, row bigint, host bigint, key bigint, words bigint")
+                [
+                    c.rows.column("doc_id").take(pa.array(at)), c.rows.column("row").take(pa.array(at)), pa.array(np.concatenate([host[~hit], own]).view(np.int64)),
+                    pa.array(np.concatenate([key[~hit], own]).view(np.int64)), pa.array(np.concatenate([words[~hit], sums[mine]]).astype(np.int64)), pa.array(np.arange(len(at)) >= len(at) - len(mine)),
+                ],
+                names=["doc_id", "row", "host", "key", "words", "sure"],
+            )
+
+    each = src.withColumn("row", F.monotonically_increasing_id()).mapInArrow(spread, "doc_id bigint, row bigint, host bigint, key bigint, words bigint, sure boolean")
+    each = each.join(lines.select("host", "key", F.lit(True).alias("common")), ["host", "key"], "left").where("sure or common")
     # row tells repeated rows apart; the largest of them stands for the id
-    return each.join(lines, ["host", "key"]).groupBy("doc_id", "row").agg(F.sum("words").alias("removed")).groupBy("doc_id").agg(F.max("removed").alias("removed"))
+    return each.groupBy("doc_id", "row").agg(F.sum("words").alias("removed")).groupBy("doc_id").agg(F.max("removed").alias("removed"))
 
 
-def assess(docs: DataFrame, min_docs: int = 10, min_share: float = 0.02, least_left: float = 0.3) -> DataFrame:
+def assess(docs: DataFrame, min_docs: int = 10, min_share: float = 0.0, least_left: float = 0.3) -> DataFrame:
     """Base counts, base_failed, the words that line frequency leaves, and kept, for every row."""
     tune(docs.sparkSession)
     base = stats(docs).withColumn("base_failed", (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words")))

@@ -44,6 +44,19 @@ def test_quality_against_plain(spark, limit, monkeypatch):
     assert rows_of(quality.assess(empty_docs(spark))) == []
 
 
+@pytest.mark.parametrize("limit", [8 << 20, 16])
+def test_line_limit_does_not_rise_with_the_host(spark, limit, monkeypatch):
+    monkeypatch.setattr(quality, "BROADCAST_BYTES", limit)
+    plain = lambda k: " ".join(f"w{chr(97 + k % 26)}{chr(97 + k // 26 % 26)}{chr(97 + k // 676)}{j * 'x'}" for j in range(12))
+    often = "read our terms of use and the privacy notice before you sign up for letters and offers of this site today or at any later time please"
+    seldom = "all rights to the words and pictures of these pages stay with the house that made them and with nobody else under any law of any land"
+    rows = [(k, plain(k), "h") for k in range(1000)]
+    rows += [(2000 + k, f"{plain(k)[:8]}\n{often}", "h") for k in range(15)] + [(3000 + k, f"{plain(k)[:8]}\n{seldom}", "h") for k in range(10)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    got = {r["doc_id"]: r["kept"] for r in quality.assess(docs).collect()}
+    assert all(got[k] == (k < 1000) for k in got) and len(got) == len(rows)
+
+
 # ------------------------------------------------------------ op3
 
 
