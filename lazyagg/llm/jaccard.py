@@ -352,18 +352,18 @@ class Region:
                 self.near(x, rest)
 
 
-def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region: int | None = None) -> DataFrame:
-    """doc_id, n_shingles, component_id (the least id that links reach), for every row."""
-    tune(docs.sparkSession)
+def _linked(src: DataFrame, words: int, num: int, den: int, region: int | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """doc_id, n_shingles and fp of every row, with row where src has it; the distinct sets; (id, root) of the linked sets."""
+    tune(src.sparkSession)
     bound, region = Bound(num, den), region or REGION_SHINGLES
-    src = ids_and_text(docs)
+    docs, more = src, ["row"] if "row" in src.columns else []
 
     def points(batches):
         for c in chunks(batches):
             val, off = shingle_sets(c, words)
-            yield pa.RecordBatch.from_arrays([c.rows.column("doc_id"), pa.array(np.diff(off)), pa.array(fingerprints(val, off))], names=["doc_id", "n_shingles", "fp"])
+            yield pa.RecordBatch.from_arrays([c.rows.column("doc_id"), pa.array(np.diff(off)), pa.array(fingerprints(val, off)), *(c.rows.column(k) for k in more)], names=["doc_id", "n_shingles", "fp", *more])
 
-    base = cut(src.mapInArrow(points, "doc_id bigint, n_shingles bigint, fp bigint"))
+    base = cut(src.mapInArrow(points, "doc_id bigint, n_shingles bigint, fp bigint" + ", row bigint" * len(more)))
     point = base.where("n_shingles > 0").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.max("n_shingles").alias("n"))
     label = components(candidate_links(docs, words, bound))
     wanted = cut(label.join(point, label["id"] == point["fp"]).select("fp", "root", "doc_id", "n"))
@@ -400,7 +400,12 @@ def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region
 
     n = parts(src.select("text"), 16)
     links = cut(placed.repartition(n, "root", "x", "y").mapInArrow(solve, "a bigint, b bigint"))
-    final = components(links)
+    return base, point, components(links)
+
+
+def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region: int | None = None) -> DataFrame:
+    """doc_id, n_shingles, component_id (the least id that links reach), for every row."""
+    base, point, final = _linked(ids_and_text(docs), words, num, den, region)
     best = final.join(point, final["id"] == point["fp"]).groupBy("root").agg(F.min("doc_id").alias("least"))
     named = final.join(best, "root").select(F.col("id").alias("fp"), "least")
     home = point.join(named, "fp", "left").select("fp", F.coalesce("least", "doc_id").alias("component_id"))
@@ -408,6 +413,13 @@ def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region
     return full.union(base.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 
+def row_clusters(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
+    """(row, cluster) of rows with words: the hash of id and text, and a number that linked rows share, whatever their ids."""
+    base, _, final = _linked(ids_and_text(docs).withColumn("row", F.xxhash64("doc_id", "text")), words, num, den)
+    rows = base.where("n_shingles > 0").select("row", "fp").distinct()
+    return rows.join(final.withColumnRenamed("id", "fp"), "fp", "left").select("row", F.coalesce("root", "fp").alias("cluster"))
+
+
 def keep_first(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """The documents that are the first of their component; all columns stay.  Rows with a null id stay where no partner has one."""
     later = cluster(docs, words, num, den).where("not (doc_id <=> component_id)").select(F.col("doc_id").alias("_later")).distinct()

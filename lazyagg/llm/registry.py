@@ -34,7 +34,8 @@ def op5_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(read(spark, sf_dir, "documents"))
+    docs = read(spark, sf_dir, "documents")
+    return packing.pack(docs, clusters=jaccard.row_clusters(docs, words=5, num=8, den=10))
 
 
 def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:

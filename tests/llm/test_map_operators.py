@@ -5,7 +5,7 @@ from collections import Counter, defaultdict
 import numpy as np
 import pytest
 from helpers import WORD, empty_docs, lower, odd_docs, rows_of
-from lazyagg.llm import decontaminate, langid, packing, quality, secrets
+from lazyagg.llm import decontaminate, langid, packing, quality, registry, secrets
 
 
 # ------------------------------------------------------------ op1
@@ -150,6 +150,16 @@ def test_packing_is_best_fit_and_free_of_conflicts(spark):
     assert rows_of(packing.pack(empty_docs(spark))) == []
 
 
+def test_registered_packing_parts_near_copies(spark, tmp_path):
+    base = [f"word{k}" for k in range(60)]
+    near = [" ".join([*base[:k], f"other{k}", *base[k + 1 :]]) for k in range(0, 60, 6)]
+    rows = [(k if k < 6 else 77 if k < 8 else None, t, f"n{k}") for k, t in enumerate(near)]
+    rows += [(100 + k, " ".join(f"f{k}x{j}" for j in range(61 + k)), f"f{k}") for k in range(20)]
+    spark.createDataFrame(rows, "doc_id bigint, text string, source string").write.parquet(f"{tmp_path}/documents.parquet")
+    bins = Counter(r["bin_id"] for r in registry.op6_packing(spark, str(tmp_path)).collect() if r["n_words"] == 60)
+    assert len(bins) == len(near) and set(bins.values()) == {1}
+
+
 def test_best_fit_against_plain():
     import random
 
