@@ -82,6 +82,16 @@ def test_rule_spans_and_digest(spark):
     secrets.fit(empty_docs(spark))
 
 
+def test_windows_cover_every_candidate_whole():
+    alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    for n in range(20, 180):
+        body = "".join(alphabet[(k * 7 + k // 62) % 62] for k in range(n))
+        last = secrets.windows(f"see {body} here", 4, 4 + n)[-1][secrets.BEFORE : secrets.BEFORE + secrets.BODY]
+        end = [secrets.CLASS[x] for x in body[-secrets.BODY :]]
+        assert last[: len(end)].tolist() == end, n
+        assert len(secrets.windows(body, 0, n)) == -(-n // secrets.BODY)
+
+
 def test_network_learns_and_gradient(spark):
     rows = secrets.made_findings(600)
     x = np.array([secrets.windows(s, a, b)[0] for s, a, b, _ in rows])
