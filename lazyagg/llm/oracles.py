@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from .near_lines import MIN_CHARS
+from .quotes import MIN_WORDS
 
 WORD = r"[^\x20\x09-\x0D]+"
 LOW = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
@@ -71,3 +72,29 @@ h AS (SELECT doc_id, count(DISTINCT q) AS n FROM (SELECT doc_id, unnest(range(p,
 t AS (SELECT doc_id, count(*) AS n, string_agg(item_id, ',' ORDER BY item_id) AS ids FROM (SELECT DISTINCT doc_id, item_id::VARCHAR AS item_id FROM m WHERE item_id IS NOT NULL) GROUP BY 1)
 SELECT d.doc_id, len(w) AS n_words, coalesce(h.n, 0) AS n_hit, coalesce(t.n, 0) AS n_items, sha256(coalesce(ids, '')) AS items_sha256, coalesce(h.n, 0) > 0 AS contaminated FROM d LEFT JOIN h ON h.doc_id = d.doc_id LEFT JOIN t ON t.doc_id = d.doc_id
 """
+
+
+def quotations(least: int = MIN_WORDS) -> str:
+    return rf"""
+WITH RECURSIVE m AS (SELECT row_number() OVER () AS rid, conv_id, turn, role, text FROM conversations),
+l AS (SELECT rid, unnest(range(len(string_split(text, chr(10))))) AS no, unnest(string_split(text, chr(10))) AS line FROM m WHERE text IS NOT NULL),
+k AS (SELECT rid, no, length(mark) - length(replace(mark, '>', '')) AS level, substr(line, length(mark) + 1) AS rest FROM (SELECT *, regexp_extract(line, '^[\x20\x09]*(?:>[\x20\x09]?)+') AS mark FROM l)),
+r AS (SELECT *, sum(new) OVER (PARTITION BY rid ORDER BY no) AS run FROM (SELECT *, CASE WHEN lag(level) OVER (PARTITION BY rid ORDER BY no) = level THEN 0 ELSE 1 END AS new FROM k)),
+p AS (SELECT rid, level, string_agg(rest, chr(10) ORDER BY no) AS x FROM r GROUP BY rid, run, level),
+own AS (SELECT rid, string_agg(rest, chr(10) ORDER BY no) AS x FROM k WHERE level = 0 GROUP BY rid),
+w AS (SELECT rid, level, {_words(LOW.format("y"))} AS w FROM (SELECT rid, level, unnest(list_append(string_split_regex(x, '\n[\x20\x09]*\n'), x)) AS y FROM p)),
+u AS (SELECT DISTINCT rid, level, md5(array_to_string(w, ' ')) AS h FROM w WHERE len(w) >= {least}),
+uu AS (SELECT conv_id, turn, level, h FROM u JOIN m USING (rid) WHERE conv_id IS NOT NULL AND turn IS NOT NULL),
+q AS (SELECT conv_id, turn, h, min(level) AS level FROM uu WHERE level > 0 GROUP BY conv_id, turn, h),
+o AS (SELECT DISTINCT conv_id, turn, h FROM uu WHERE level = 0),
+f AS (SELECT h, min({{'c': conv_id, 't': turn}}) AS f FROM o GROUP BY h),
+c AS (SELECT q.conv_id, q.turn, q.level, q.conv_id AS up_conv, max(o.turn) AS up_turn FROM q JOIN o ON o.conv_id = q.conv_id AND o.h = q.h AND o.turn < q.turn GROUP BY q.conv_id, q.turn, q.level, q.h
+  UNION ALL SELECT q.conv_id, q.turn, q.level, f.f.c, f.f.t FROM q JOIN f ON f.h = q.h AND f.f.c < q.conv_id WHERE NOT EXISTS (SELECT 1 FROM o WHERE o.conv_id = q.conv_id AND o.h = q.h AND o.turn < q.turn)),
+b AS (SELECT conv_id, turn, up_conv, up_turn FROM c QUALIFY row_number() OVER (PARTITION BY conv_id, turn ORDER BY level, up_conv <> conv_id, -up_turn, up_conv) = 1),
+chain AS (SELECT conv_id, turn, up_conv AS r_conv, up_turn AS r_turn, 1::BIGINT AS depth FROM b
+  UNION ALL SELECT chain.conv_id, chain.turn, b.up_conv, b.up_turn, depth + 1 FROM chain JOIN b ON b.conv_id = r_conv AND b.turn = r_turn),
+top AS (SELECT conv_id, turn, max(depth) AS depth, arg_max({{'c': r_conv, 't': r_turn}}, depth) AS r FROM chain GROUP BY conv_id, turn)
+SELECT m.conv_id, m.turn, m.role, coalesce(n.n, 0) AS n_quoted, b.up_conv, b.up_turn, coalesce(top.r.c, m.conv_id) AS root_conv, coalesce(top.r.t, m.turn) AS root_turn, coalesce(top.depth, 0) AS depth, sha256(coalesce(own.x, '')) AS text_sha256
+FROM m LEFT JOIN (SELECT rid, count(*) AS n FROM u WHERE level > 0 GROUP BY rid) n USING (rid) LEFT JOIN own USING (rid)
+  LEFT JOIN b ON b.conv_id = m.conv_id AND b.turn = m.turn LEFT JOIN top ON top.conv_id = m.conv_id AND top.turn = m.turn
+"""

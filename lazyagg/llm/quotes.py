@@ -3,11 +3,14 @@
 Each text is parsed into passages of one quote level (the number of leading ``>`` signs,
 blanks between them allowed).  A passage's words, in ASCII lower case, are hashed.  Quoted
 passages are joined to the messages that wrote them unquoted: an earlier turn of the same
-conversation (the latest such), else the first message of all.  Originals are reduced to
-one per hash before the join, so a phrase in every message cannot multiply rows.
+conversation (the latest such), else the first message of all, where that one is of an earlier
+conversation.  Originals are reduced to one per hash before the join, so a phrase in every
+message cannot multiply rows.
 
-The parent of a message is the original of its least-quoted linked passage.  Parents lead
-to a root; conversations are given in reply order (root, depth, turn) without the quotes.
+The parent of a message is the original of its least-quoted linked passage.  A parent always comes
+before its answer in the order of (conversation, turn), so mutual quotes cannot form a ring, and
+parents of any chain lead to a root.  Conversations are given in reply order (root, depth,
+turn) without the quotes.
 
 Defined results: a null text has no passages and stays null; a null conversation or turn cannot be
 a parent; repeated rows are messages of equal place; passages under ``MIN_WORDS`` words link nothing.
@@ -83,28 +86,27 @@ def links(parsed: DataFrame) -> DataFrame:
     found = near.join(first, "hash", "left").select(
         "conv_id", "turn", "level",
         F.when(F.col("up").isNotNull(), F.struct(F.col("conv_id").alias("conv_id"), F.col("up").alias("turn")))
-        .when((F.col("first.conv_id") != F.col("conv_id")), F.col("first")).alias("to"),
+        .when((F.col("first.conv_id") < F.col("conv_id")), F.col("first")).alias("to"),
     ).where("to is not null")
     best = found.groupBy("conv_id", "turn").agg(F.min(F.struct("level", (F.col("to.conv_id") != F.col("conv_id")).alias("away"), (-F.col("to.turn")).alias("late"), "to")).alias("b"))
     return best.select("conv_id", "turn", F.col("b.to.conv_id").alias("up_conv"), F.col("b.to.turn").alias("up_turn"))
 
 
-def threads(messages: DataFrame, max_rounds: int = 40) -> DataFrame:
+def threads(messages: DataFrame) -> DataFrame:
     """Every message with its parent, root, depth, place in reply order, and text without quotes.
 
-    Depth comes from pointer jumping, a logarithmic number of joins, none when no message quotes.
-    A ring of mutual quotes across conversations ends at its least member's depth after max_rounds."""
+    Depth comes from pointer jumping: the logarithm of the longest chain in joins, none when no
+    message quotes.  Parents precede their answers, so it always ends, whatever the length of a chain."""
     parsed = cut(parse(messages))
     up = cut(links(parsed))
     root = up.select("conv_id", "turn", F.col("up_conv").alias("r_conv"), F.col("up_turn").alias("r_turn"), F.lit(1).cast("bigint").alias("depth"))
-    if not up.isEmpty():
-        for _ in range(max_rounds):
-            far = root.select(F.col("conv_id").alias("r_conv"), F.col("turn").alias("r_turn"), F.col("r_conv").alias("n_conv"), F.col("r_turn").alias("n_turn"), F.col("depth").alias("more"))
-            nxt = cut(root.join(far, ["r_conv", "r_turn"], "left").where("n_conv is null or depth < 1000000").select("conv_id", "turn", F.coalesce("n_conv", "r_conv").alias("r_conv"), F.coalesce("n_turn", "r_turn").alias("r_turn"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth"), F.col("n_conv").isNotNull().alias("moved")))
-            root = nxt.drop("moved")
-            if nxt.where("moved").isEmpty():
-                break
-    known = up.join(root, ["conv_id", "turn"])
+    moving = not up.isEmpty()
+    while moving:
+        far = root.select(F.col("conv_id").alias("r_conv"), F.col("turn").alias("r_turn"), F.col("r_conv").alias("n_conv"), F.col("r_turn").alias("n_turn"), F.col("depth").alias("more"))
+        nxt = cut(root.join(far, ["r_conv", "r_turn"], "left").select("conv_id", "turn", F.coalesce("n_conv", "r_conv").alias("r_conv"), F.coalesce("n_turn", "r_turn").alias("r_turn"), (F.col("depth") + F.coalesce("more", F.lit(0))).alias("depth"), F.col("n_conv").isNotNull().alias("moved")))
+        root = nxt.drop("moved")
+        moving = not nxt.where("moved").isEmpty()
+    known = up.join(root, ["conv_id", "turn"], "left")
     full = parsed.join(known, ["conv_id", "turn"], "left")
     return full.select(
         "conv_id", "turn", "role", "text", F.size(F.filter("units", lambda u: u["level"] > 0)).cast("bigint").alias("n_quoted"),

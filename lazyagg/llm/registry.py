@@ -55,4 +55,4 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_line_quality, op2_suffix_dedup, op3_secret_scan, op4_line_dedup, op5_language, op6_packing, op7_jaccard_join, op8_quotation_links, op9_suffix_tree_score, op10_decontamination)}
-ORACLES: dict[str, str] = {"op1_line_quality": oracles.quality(), "op4_line_dedup": oracles.lines(), "op7_jaccard_join": oracles.jaccard(), "op10_decontamination": oracles.hits()}
+ORACLES: dict[str, str] = {"op1_line_quality": oracles.quality(), "op4_line_dedup": oracles.lines(), "op7_jaccard_join": oracles.jaccard(), "op8_quotation_links": oracles.quotations(), "op10_decontamination": oracles.hits()}
