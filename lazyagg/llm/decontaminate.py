@@ -8,8 +8,11 @@ Words that cannot take part are skipped first: a run of text can only match wher
 each pair of neighbouring words is a pair of some item, which numpy tests for whole
 buffers.  Only such runs, their words compared as bytes, reach the automaton.
 
-Items travel to the tasks in blocks of at most ``BLOCK_BYTES`` of text; each block is
-one broadcast, and documents pass every block, so any number of items works.
+Items travel to the tasks in blocks of at most ``BLOCK_BYTES`` of text, each one broadcast.  A task keeps
+their words and pairs as arrays while all fit ``KEEP_BYTES``; beyond that it gathers ``GROUP_BYTES`` of
+documents and takes the blocks one after the other, so a block is prepared once for many chunks.  The
+automaton itself is built for the few items whose pairs the gathered runs can cover, so it stays small
+however many items there are.
 
 Defined results: null or wordless texts have no words and no hits; items without
 words match nothing; an item with a null id can hit but is not listed; repeated rows
@@ -25,9 +28,9 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_ALNUM, LOWER, Chunk, Spans, chunks, hash_bytes, ids_and_text, per_row, tune
+from .common import IS_ALNUM, LOWER, ROLL, U64, Chunk, Spans, chunks, fmix, ids_and_text, per_row, tune
 
-BLOCK_BYTES = 16 << 20
+BLOCK_BYTES, KEEP_BYTES, GROUP_BYTES = 4 << 20, 16 << 20, 16 << 20
 WINDOW = 10
 
 
@@ -116,116 +119,151 @@ def words_of(chunk: Chunk) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarr
     return (data, *chunk.runs(IS_ALNUM[data]))
 
 
-class Matcher:
-    """One block of items, ready to stream chunks through."""
+def pair_codes(h: np.ndarray) -> np.ndarray:
+    return fmix(h[:-1] * U64(ROLL) + h[1:])
+
+
+def among(x: np.ndarray, table: np.ndarray) -> np.ndarray:
+    """Whether each x is in a sorted table."""
+    if not len(table):
+        return np.zeros(len(x), bool)
+    return table[np.minimum(np.searchsorted(table, x), len(table) - 1)] == x
+
+
+class Words:
+    """The words of a chunk's rows, with their hashes."""
+
+    def __init__(self, chunk: Chunk):
+        self.chunk = chunk
+        self.data, self.s, self.e, self.row = words_of(chunk)
+        self.hash = Spans(self.data).hash(self.s, self.e)
+        self.hit, self.found = np.zeros(len(self.s) + 1, np.int32), {}
+
+    def hits(self) -> np.ndarray:
+        return np.cumsum(self.hit)[: len(self.s)] > 0
+
+    def spell(self, raw: bytes, at) -> list[bytes]:
+        return [raw[self.s[i] : self.e[i]] for i in at]
+
+
+class Items:
+    """One block of items as arrays: their words, and the pairs of neighbours that filter documents."""
 
     def __init__(self, items: list[tuple[str | None, str]], window: int):
-        self.window = window
-        table = pa.record_batch({"text": pa.array([t for _, t in items], pa.string())})
-        chunk = Chunk(table)
-        data, s, e, row = words_of(chunk)
-        self.vocab: dict[bytes, int] = {}
-        raw = data.tobytes()
-        ids = [self.vocab.setdefault(raw[x:y], len(self.vocab)) for x, y in zip(s.tolist(), e.tolist(), strict=True)]
-        cut = np.searchsorted(row, np.arange(chunk.n + 1))
-        seqs = [ids[cut[k] : cut[k + 1]] for k in range(chunk.n)]
-        self.auto = SuffixAutomaton([(n, q) for (n, _), q in zip(items, seqs, strict=True)], window)
-        h = np.array([hash_bytes(w) for w in self.vocab], np.uint64)
-        order = np.argsort(h)
-        self.hash, self.id = h[order], order
-        v = max(1, len(self.vocab))
-        self.v = v
-        self.pairs = np.unique([a * v + b for q in seqs for a, b in zip(q, q[1:], strict=False)]).astype(np.int64)
-        self.ones = np.arange(len(self.vocab)) if window == 1 else np.unique([q[0] for q in seqs if len(q) == 1]).astype(np.int64)
-        self.least = min([window, *(len(q) for q in seqs if q)])
+        self.window, self.names = window, [n for n, _ in items]
+        self.words = w = Words(Chunk(pa.record_batch({"text": pa.array([t for _, t in items], pa.string())})))
+        self.raw = w.data.tobytes()
+        self.size = per_row(w.row, len(items))
+        self.first = np.cumsum(self.size) - self.size
+        self.code, self.same = pair_codes(w.hash) if len(w.hash) else np.zeros(0, U64), w.row[1:] == w.row[:-1]
+        self.pairs = np.unique(self.code[self.same])
+        self.ones = np.unique(w.hash) if window == 1 else np.unique(w.hash[self.first[self.size == 1]])
+        self.least = int(np.minimum(self.size[self.size > 0], window).min(initial=window))
         self.low = np.zeros(65536, bool)
-        self.low[(h & np.uint64(65535)).astype(np.int64)] = True
-
-    def hits(self, chunk: Chunk, data, s, e, row):
-        """A flag for each word, and {row: items}."""
-        n = len(s)
-        hit, found = np.zeros(n + 1, np.int32), {}
-        if not n or not self.vocab:
-            return hit[:n] > 0, found
-        h = Spans(data).hash(s, e)
-        at = np.flatnonzero(self.low[(h & np.uint64(65535)).astype(np.int64)])
-        pos = np.minimum(np.searchsorted(self.hash, h[at]), len(self.hash) - 1)
-        ok = self.hash[pos] == h[at]
-        word = np.full(n, -1, np.int64)
-        word[at[ok]] = self.id[pos[ok]]
-        both = (word[:-1] >= 0) & (word[1:] >= 0) & (row[:-1] == row[1:])
-        k = np.flatnonzero(both)
-        code = word[k] * self.v + word[k + 1]
-        good = np.isin(code, self.pairs)
+        self.low[(w.hash & U64(65535)).astype(np.int64)] = True
+
+    def runs(self, doc: Words) -> list[tuple[int, int]]:
+        """Runs of words all of whose neighbouring pairs are pairs of some item, long enough to match."""
+        n, may = len(doc.s), self.low[(doc.hash & U64(65535)).astype(np.int64)]
         pair = np.zeros(n + 1, bool)  # pair[i]: words i-1 and i are neighbours in an item
-        pair[k[good] + 1] = True
+        k = np.flatnonzero(may[:-1] & may[1:] & (doc.row[:-1] == doc.row[1:]))
+        pair[k[among(fmix(doc.hash[k] * U64(ROLL) + doc.hash[k + 1]), self.pairs)] + 1] = True
         first = np.flatnonzero(~pair[:n] & pair[1:])
         last = np.flatnonzero(pair[:n] & ~pair[1:]) + 1
-        runs = [(a, b) for a, b in zip(first.tolist(), last.tolist(), strict=True) if b - a >= self.least]
+        out = [(a, b) for a, b in zip(first.tolist(), last.tolist(), strict=True) if b - a >= self.least]
         if len(self.ones):
-            alone = np.flatnonzero(np.isin(word, self.ones) & ~pair[:n] & ~pair[1:])
-            runs += [(a, a + 1) for a in alone.tolist()]
-        raw = None
-        for a, b in runs:
-            raw = raw or data.tobytes()
-            seq = [self.vocab.get(raw[s[i] : e[i]], -1) for i in range(a, b)]
-            for end, size, items in self.auto.scan(seq, self.window):
-                hit[a + end - size] += 1
-                hit[a + end] -= 1
-                found.setdefault(int(row[a]), set()).update(items)
-        return np.cumsum(hit)[:n] > 0, found
-
-
-def _blocks(docs: DataFrame, items: DataFrame) -> list:
-    """Broadcast handles, one for each block of items; the driver holds one block at a time."""
-    spark = docs.sparkSession
-    items = items.select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("string").alias("text")).where("text is not null")
-    size = items.agg(F.sum(F.octet_length("text") + 64)).first()[0] or 0
-    k = 1 + int(size) // BLOCK_BYTES
-    out = []
-    for b in range(k):
-        part = items if k == 1 else items.where(F.pmod(F.xxhash64("item", "text"), F.lit(k)) == b)
-        rows = [(r[0], r[1]) for r in part.collect()]
-        if rows:
-            out.append(spark.sparkContext.broadcast(rows))
-    return out
-
-
-_built: dict = {}
-
-
-def _matcher(handle, window: int, keep: bool) -> Matcher:
-    key = (handle.id if hasattr(handle, "id") else id(handle), window)
-    if keep and key in _built:
-        return _built[key]
-    made = Matcher(handle.value, window)
-    if keep:
-        _built.clear()
-        _built[key] = made
-    else:
-        handle.__dict__.pop("_value", None)
-    return made
-
-
-def _all_hits(chunk: Chunk, handles, window: int):
-    data, s, e, row = words_of(chunk)
-    hit, found = np.zeros(len(s), bool), {}
-    for h in handles:
-        one, items = _matcher(h, window, len(handles) == 1).hits(chunk, data, s, e, row)
-        hit |= one
-        for k, v in items.items():
-            found.setdefault(k, set()).update(v)
-    return s, e, row, hit, found
+            out += [(a, a + 1) for a in np.flatnonzero(may & among(doc.hash, self.ones) & ~pair[:n] & ~pair[1:]).tolist()]
+        return out
+
+    def automaton(self, docs: list[tuple[Words, list[tuple[int, int]]]]) -> tuple[SuffixAutomaton, dict[bytes, int]]:
+        """The automaton of the items that these runs can hold, and the numbers of its words."""
+        at = [np.concatenate([np.arange(a, b) for a, b in runs]) for _, runs in docs]
+        seen = np.unique(np.concatenate([d.hash[i] for (d, _), i in zip(docs, at, strict=True)]))
+        codes = [pair_codes(d.hash)[np.concatenate([np.arange(a, b - 1) for a, b in runs])] for d, runs in docs if len(d.hash) > 1]
+        codes = np.unique(np.concatenate(codes)) if codes else np.zeros(0, U64)
+        own = self.words.row[:-1][self.same & among(self.code, codes)]
+        shared = np.bincount(own, minlength=len(self.size))
+        known = np.bincount(self.words.row[among(self.words.hash, seen)], minlength=len(self.size))
+        want = np.minimum(self.size, self.window)
+        pick = np.flatnonzero((want > 0) & (shared >= want - 1) & (known >= want))
+        vocab: dict[bytes, int] = {}
+        seqs = []
+        for i in pick.tolist():
+            words = self.words.spell(self.raw, range(self.first[i], self.first[i] + self.size[i]))
+            seqs.append((self.names[i], [vocab.setdefault(x, len(vocab)) for x in words]))
+        return SuffixAutomaton(seqs, self.window), vocab
+
+    def mark(self, group: list[Words]) -> None:
+        """Adds this block's hits to all documents of a group."""
+        todo = [(d, runs) for d in group if len(d.s) and (runs := self.runs(d))]
+        if not todo or not len(self.words.s):
+            return
+        auto, vocab = self.automaton(todo)
+        for d, runs in todo:
+            raw = d.data.tobytes()
+            for a, b in runs:
+                seq = [vocab.get(x, -1) for x in d.spell(raw, range(a, b))]
+                for end, size, items in auto.scan(seq, self.window):
+                    d.hit[a + end - size] += 1
+                    d.hit[a + end] -= 1
+                    d.found.setdefault(int(d.row[a]), set()).update(items)
+
+
+class Blocks:
+    """Broadcast handles, one for each block of items, and what a task keeps of them."""
+
+    def __init__(self, docs: DataFrame, items: DataFrame, window: int):
+        """The driver holds one block at a time."""
+        spark = docs.sparkSession
+        items = items.select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("string").alias("text")).where("text is not null")
+        size = int(items.agg(F.sum(F.octet_length("text") + 64)).first()[0] or 0)
+        k = 1 + size // BLOCK_BYTES
+        self.window, self.keep, self.group, self.handles, self.held = window, size <= KEEP_BYTES, GROUP_BYTES, [], None
+        for b in range(k):
+            part = items if k == 1 else items.where(F.pmod(F.xxhash64("item", "text"), F.lit(k)) == b)
+            rows = [(r[0], r[1]) for r in part.collect()]
+            if rows:
+                self.handles.append(spark.sparkContext.broadcast(rows))
+
+    def _prepared(self):
+        if self.keep:
+            if self.held is None:
+                self.held = [Items(h.value, self.window) for h in self.handles]
+                for h in self.handles:
+                    h.__dict__.pop("_value", None)
+            yield from self.held
+            return
+        for h in self.handles:
+            yield Items(h.value, self.window)
+            h.__dict__.pop("_value", None)
+
+    def matched(self, batches):
+        """Every chunk's words with all hits."""
+        group, size = [], 0
+
+        def settle():
+            for block in self._prepared():
+                block.mark(group)
+            yield from group
+
+        for c in chunks(batches):
+            group.append(Words(c))
+            size += len(c.data)
+            if self.keep or size >= self.group:
+                yield from settle()
+                group, size = [], 0
+        if group:
+            yield from settle()
 
 
 def match_items(docs: DataFrame, items: DataFrame, window: int = WINDOW) -> DataFrame:
     """doc_id, n_words, n_hit and the sorted ids of the items that occur, for every document."""
     tune(docs.sparkSession)
-    handles = _blocks(docs, items)
+    blocks = Blocks(docs, items, window)
 
     def scan(batches):
-        for c in chunks(batches):
-            s, e, row, hit, found = _all_hits(c, handles, window)
+        for w in blocks.matched(batches):
+            c, row, hit, found = w.chunk, w.row, w.hits(), w.found
             yield pa.RecordBatch.from_arrays(
                 [c.rows.column("doc_id"), pa.array(per_row(row, c.n)), pa.array(per_row(row[hit], c.n)), pa.array([sorted(found.get(i, ())) for i in range(c.n)], pa.list_(pa.string()))],
                 names=["doc_id", "n_words", "n_hit", "items"],
@@ -242,11 +280,11 @@ def decontaminate(docs: DataFrame, items: DataFrame, window: int = WINDOW, max_c
     documents come back byte for byte; all columns stay.
     """
     tune(docs.sparkSession)
-    handles, schema = _blocks(docs, items), docs.schema
+    blocks, schema = Blocks(docs, items, window), docs.schema
 
     def scan(batches):
-        for c in chunks(batches):
-            s, e, row, hit, _ = _all_hits(c, handles, window)
+        for w in blocks.matched(batches):
+            c, s, e, row, hit = w.chunk, w.s, w.e, w.row, w.hits()
             n, k = per_row(row, c.n), per_row(row[hit], c.n)
             at = np.flatnonzero(hit)
             if not len(at):

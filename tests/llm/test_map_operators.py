@@ -240,3 +240,32 @@ def test_decontamination_removes_spans(spark):
     assert got == {1: clean, 2: f"{clean}Before ; after", 4: None}
     assert rows_of(decontaminate.match_items(docs, items.limit(0)))[0][2] == 0
     assert rows_of(decontaminate.match_items(empty_docs(spark), items)) == []
+
+
+def test_decontamination_takes_many_blocks_one_after_the_other(spark, monkeypatch):
+    """Items beyond what a task keeps, short ones and repeated ones among them, and a text of over a chunk."""
+    monkeypatch.setattr(decontaminate, "BLOCK_BYTES", 1 << 14)
+    monkeypatch.setattr(decontaminate, "KEEP_BYTES", 1 << 15)
+    monkeypatch.setattr(decontaminate, "GROUP_BYTES", 1 << 13)
+    words = [f"w{k}" for k in range(400)]
+    rnd = np.random.default_rng(4)
+    text = lambda k: " ".join(words[i] for i in rnd.integers(0, len(words), k))
+    items = [(k, text(int(rnd.integers(1, 60)))) for k in range(1200)]
+    items += [(5000, None), (5001, "--"), (5002, items[3][1]), (None, items[4][1])]
+    docs = [(k, text(30) + " " + items[int(rnd.integers(0, 1200))][1][5:] + " " + text(20), None, None, 0, "x", 1) for k in range(60)]
+    docs.append((900, text(250_000) + " " + items[7][1] + " " + text(40_000), None, None, 0, "x", 1))
+    d, i = spark.createDataFrame(docs, "doc_id bigint, text string, lang string, source string, n_chars bigint, text_ string, key int"), spark.createDataFrame(items, "item_id bigint, text string")
+    assert len(decontaminate.Blocks(d, i, 10).handles) > 8
+    assert rows_of(decontaminate.digest(decontaminate.match_items(d, i, 10))) == plain_hits(d, i, 10)
+
+
+def test_the_automaton_holds_only_items_that_can_match():
+    items = decontaminate.Items([(str(k), " ".join(f"x{k}y{j}" for j in range(40))) for k in range(500)], 10)
+    import pyarrow as pa
+    from lazyagg.llm.common import Chunk
+
+    doc = decontaminate.Words(Chunk(pa.record_batch({"text": ["before " + " ".join(f"x7y{j}" for j in range(5, 25)) + " after"]})))
+    auto, vocab = items.automaton([(doc, items.runs(doc))])
+    assert len(vocab) == 40 and len(auto.len) == 41
+    items.mark([doc])
+    assert doc.hits().sum() == 20 and doc.found == {0: {"7"}}
