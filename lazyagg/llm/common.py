@@ -50,6 +50,15 @@ def ids_and_text(docs: DataFrame, *more: str) -> DataFrame:
     return docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"), *more)
 
 
+def fresh(df: DataFrame, name: str) -> str:
+    """A column name that the table lacks, whatever the case."""
+    have = {c.lower() for c in df.columns}
+    name = "_" + name
+    while name.lower() in have:
+        name = "_" + name
+    return name
+
+
 def parts(df: DataFrame, mb: int = 16, grow: float = 1.0) -> int:
     """Shuffle partitions of about ``mb`` MB for ``grow`` times the input, never under the session's number."""
     least = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
@@ -76,13 +85,28 @@ def cut(df: DataFrame) -> DataFrame:
     return df.sparkSession.read.parquet(path)
 
 
-#: Rows of ids with a few numbers, at most about 100 bytes each, that every executor may hold.
-SMALL_ROWS = 1_000_000
+#: Bytes that every executor may hold of a broadcast table.
+SMALL_BYTES = 64 << 20
+
+
+def width(table: DataFrame):
+    """Bytes of a row as a broadcast holds it: eight for each number, and the length of texts and lists."""
+    out = F.lit(16)
+    for f in table.schema.fields:
+        kind, c = f.dataType.simpleString(), F.col(f"`{f.name}`")
+        if kind in ("string", "binary"):
+            out = out + F.coalesce(F.octet_length(c), F.lit(0)) + 8
+        elif kind.startswith("array"):
+            out = out + F.coalesce(F.greatest(F.size(c), F.lit(0)), F.lit(0)) * (32 if "struct" in kind else 8) + 16
+        else:
+            out = out + 8
+    return out
 
 
-def hinted(table: DataFrame, rows: int = SMALL_ROWS) -> DataFrame:
-    """A written table, marked for broadcast only where its counted rows are few; else Spark shuffles both sides."""
-    return F.broadcast(table) if table.count() <= rows else table
+def hinted(table: DataFrame, limit: int | None = None) -> DataFrame:
+    """A written table, marked for broadcast only where its counted bytes are few; else Spark shuffles both sides."""
+    size = table.agg(F.sum(width(table).cast("bigint"))).first()[0] or 0
+    return F.broadcast(table) if size <= (SMALL_BYTES if limit is None else limit) else table
 
 
 # ---------------------------------------------------------------- hashing

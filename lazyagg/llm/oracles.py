@@ -36,13 +36,14 @@ def lines(least: int = MIN_CHARS) -> str:
     return rf"""
 WITH l AS (SELECT doc_id, unnest(range(len(string_split(text, chr(10))))) AS no, unnest(string_split(text, chr(10))) AS line FROM documents WHERE text IS NOT NULL),
 t AS (SELECT doc_id, no, line, regexp_replace({LOW.format("line")}, '^[\x20\x09-\x0D]+|[\x20\x09-\x0D]+$', '', 'g') AS x FROM l),
-c AS (SELECT doc_id, no, x FROM t WHERE length(x) >= {least}),
-u AS (SELECT x, min({{'d': doc_id, 'n': no}}) AS f FROM c GROUP BY x),
+c AS (SELECT doc_id, no, x FROM t WHERE length(x) > 0),
+e AS (SELECT x, min({{'d': doc_id, 'n': no}}) AS f FROM c GROUP BY x),
+u AS (SELECT * FROM e WHERE length(x) >= {least}),
 v AS (SELECT x, f, "at", hash(substr(x, 1, "at" - 1) || substr(x, "at" + 1)) AS h FROM (SELECT x, f, unnest(range(1, length(x) + 1)) AS "at" FROM u)),
 p AS (SELECT a.x, b.f FROM (SELECT h, "at", min(f) AS f FROM v GROUP BY h, "at") b JOIN v a ON a.h = b.h AND a."at" = b."at"
   UNION ALL SELECT v.x, u.f FROM v JOIN u ON v.h = hash(u.x) UNION ALL SELECT u.x, v.f FROM v JOIN u ON v.h = hash(u.x)),
 near AS (SELECT DISTINCT u.x FROM u JOIN p ON u.x = p.x WHERE p.f < u.f),
-gone AS (SELECT DISTINCT c.doc_id, c.no FROM c JOIN u ON c.x = u.x LEFT JOIN near n ON n.x = c.x WHERE {{'d': c.doc_id, 'n': c.no}} > u.f OR n.x IS NOT NULL),
+gone AS (SELECT DISTINCT c.doc_id, c.no FROM c JOIN e ON c.x = e.x LEFT JOIN near n ON n.x = c.x WHERE {{'d': c.doc_id, 'n': c.no}} > e.f OR n.x IS NOT NULL),
 k AS (SELECT t.doc_id, count(*) AS n_lines, count(g.no) AS n_removed, sha256(coalesce(string_agg(CASE WHEN g.no IS NULL THEN line END, chr(10) ORDER BY t.no), '')) AS kept_sha256
   FROM t LEFT JOIN gone g ON t.doc_id = g.doc_id AND t.no = g.no GROUP BY t.doc_id)
 SELECT d.doc_id, coalesce(n_lines, 0) AS n_lines, coalesce(n_removed, 0) AS n_removed, coalesce(kept_sha256, sha256('')) AS kept_sha256 FROM documents d LEFT JOIN k ON d.doc_id = k.doc_id

@@ -1,6 +1,8 @@
 import hashlib
 import random
 
+import numpy as np
+import pytest
 from helpers import WORD, empty_docs, lower, odd_docs, rows_of
 from lazyagg.llm import near_lines, quotes
 
@@ -14,16 +16,17 @@ def distance(a, b):
     return row[-1]
 
 
-def plain(docs, least):
+def plain(docs, least, edits=1):
     lines = []
     for r in docs.collect():
         for k, x in enumerate((r["text"] or "").split("\n")):
             y = lower(x).strip(" \t\n\r\x0b\x0c")
-            if len(y) >= least:
+            if y:
                 lines.append(((1 << 63) - 1 if r["doc_id"] is None else r["doc_id"], k, y))
     gone = set()
     for d, k, y in lines:
-        if any((a, b) < (d, k) and abs(len(z) - len(y)) < 2 and distance(y, z) < 2 for a, b, z in lines):
+        near = lambda z: y == z or min(len(y), len(z)) >= least and abs(len(z) - len(y)) <= edits and distance(y, z) <= edits  # noqa: B023, E731
+        if any((a, b) < (d, k) and near(z) for a, b, z in lines):
             gone.add((d, k))
     out = []
     for r in docs.collect():
@@ -45,9 +48,10 @@ def plain_lines_left(rows, least):
             # equal or inserted: one text is the other's deletion; substituted: equal with a gap at one place
             subs = {z for z in keys if "\0" in z}
             cuts = {z for z in keys if "\0" not in z and z != y}
-            near = y in seen.get("text", set()) or subs & seen.get("gap", set()) or cuts & seen.get("text", set()) or y in seen.get("cut", set())
-            if not near or len(y) < least:
+            near = y in seen.get("every", set()) or subs & seen.get("gap", set()) or cuts & seen.get("text", set()) or len(y) >= least and y in seen.get("cut", set())
+            if not near or not y:
                 rest.append(x)
+            seen.setdefault("every", set()).add(y)
             if len(y) >= least:
                 seen.setdefault("text", set()).add(y)
                 seen.setdefault("gap", set()).update(subs)
@@ -73,19 +77,40 @@ def edited(r, n=60):
     return rows
 
 
-def test_lines_against_plain(spark, monkeypatch):
+@pytest.mark.parametrize("edits", [1, 2])
+def test_lines_against_plain(spark, monkeypatch, edits):
     docs = odd_docs(spark, n=40, extra=edited(random.Random(2))).where("doc_id is null or doc_id <> 7")
-    want = plain(docs, 24)
-    assert rows_of(near_lines.report(docs)) == want
+    want = plain(docs, 24, edits)
+    assert rows_of(near_lines.report(docs, edits=edits)) == want
     monkeypatch.setattr(near_lines, "KNOWN", -1)
-    assert rows_of(near_lines.report(docs)) == want
-    kept = near_lines.drop_lines(docs)
+    assert rows_of(near_lines.report(docs, edits=edits)) == want
+    kept = near_lines.drop_lines(docs, edits=edits)
     assert kept.columns == docs.columns
     have = {r["doc_id"] for r in kept.collect()}
     assert {1, 2, 3, 4, 5, 6} <= have and len(have) < docs.select("doc_id").distinct().count()
     assert rows_of(near_lines.report(empty_docs(spark))) == []
 
 
+def test_names_that_clash_and_a_text_of_over_a_chunk(spark):
+    long = "\n".join(f"line {k} of a very long text, which says nothing new" for k in range(30_000))
+    rows = [(1, long, 1, 2, 3, 4), (2, "line 77 of a very long text, which says nothing new\nand one of its own, which no other has", 1, 2, 3, 4)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, _row int, _gone int, __gone int, _id int")
+    got = near_lines.drop_lines(docs)
+    assert got.columns == docs.columns
+    text = {r["doc_id"]: r["text"] for r in got.collect()}
+    assert text[2] == "and one of its own, which no other has" and text[1].startswith("line 0 of") and len(text[1]) < len(long)
+
+
+def test_a_beginning_that_many_lines_share(spark):
+    """Lines of one length with equal first halves: only those one edit apart go."""
+    r = random.Random(6)
+    tail = lambda: "".join(r.choice("abcdefgh") for _ in range(16))
+    own = [tail() for _ in range(3000)]
+    rows = [(k, f"the same beginning {x}") for k, x in enumerate(own)] + [(9000 + k, f"the same beginning {own[k][:7]}z{own[k][8:]}") for k in range(20)]
+    got = {r["doc_id"]: r["n_removed"] for r in near_lines.report(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert {d for d, n in got.items() if n} == {9000 + k for k in range(20)}
+
+
 def test_rows_of_one_id_or_of_none_are_documents_of_their_own(spark):
     own = lambda k: f"line number {k} that stands nowhere else, {'xyz'[k % 3] * (k + 5)}"
     again = "this very line is repeated at one place of many"
@@ -101,15 +126,22 @@ def test_rows_of_one_id_or_of_none_are_documents_of_their_own(spark):
         assert {r["n_removed"] for r in near_lines.report(docs.where("k = 6 or k = 4")).collect()} == {0}
 
 
-def test_variants_share_keys_at_one_edit():
+@pytest.mark.parametrize("edits", [1, 2])
+def test_variants_link_exactly_the_bound(edits):
     r = random.Random(5)
-    for _ in range(300):
+    for _ in range(400):
         a = "".join(r.choice("ab") for _ in range(r.randint(3, 9)))
         b = "".join(r.choice("ab") for _ in range(r.randint(3, 9)))
-        (ha, pa_), (hb, pb) = near_lines.variants(a), near_lines.variants(b)
-        x, y = set(zip(ha.tolist(), pa_.tolist(), strict=True)), set(zip(hb.tolist(), pb.tolist(), strict=True))
-        close = bool(x & y) or ha[0] in hb.tolist() or hb[0] in ha.tolist()
-        assert close == (distance(a, b) <= 1), (a, b)
+        if a == b:
+            continue
+        recs = []
+        for k, x in enumerate((a, b)):
+            key, g, h = near_lines.variants(x, edits)
+            rec = np.zeros(len(key), near_lines.VAR)
+            rec["key"], rec["g"], rec["h"], rec["line"], rec["doc"], rec["row"] = key, g, h, k, k, k
+            recs.append(rec)
+        link = near_lines.group_links(np.concatenate(recs), edits)
+        assert (len(link[0]) > 0) == (distance(a, b) <= edits), (a, b)
 
 
 def test_quote_threads(spark):
