@@ -13,12 +13,18 @@ the pivots:
    more than ``spare`` of them: any other partner shares a better part.  That holds for any fixed set of
    common shingles, so a sample of documents names them; it decides the speed, not the result.
    Tasks send one record a key and keep the rest as links, so a hot group stays small.
-2. Connected candidates form one region.  Its sets meet in one task, or, above
-   ``REGION_SHINGLES``, in pairs of blocks of it.
-3. There, rarest-shingle prefixes split it further, exactly, and Voronoi regions around
-   pivots with triangle-inequality windows are joined recursively; small ones pairwise.
-
-Documents of equal sets are one point; sets are told apart by 64-bit fingerprints.
+2. Connected candidates are points of one space.  A space of up to ``MEMBERS`` sets is joined in one task:
+   rarest-shingle prefixes split it further, exactly, then Voronoi regions around pivots with
+   triangle-inequality windows are joined recursively, and small ones pairwise.
+3. A larger space is split across tasks by the same rule.  Pivots, one for each so many members, meet
+   the members in salted parts; each member is linked to the pivots within the bound and copied to each region
+   whose pivot is at most twice the bound farther than its own.  Members of pivots that chains of such links
+   connect are known to be one; a region that holds nothing else is done, so a group of any number of near
+   copies ends here.  Other regions go on as spaces of their own.  What is too large still after
+   ``ROUNDS`` is dealt to blocks of those outside the largest known group against blocks of all.
+
+Documents of equal sets are one point; sets are told apart by 64-bit fingerprints, rows by a 64-bit hash
+of id and text (each candidate is checked on its shingles, so a collision of keys or rows links nothing wrong).
 
 Defined results: a null or wordless text is empty, linked with nothing, and its own component; fewer
 words than a shingle make one shingle; a null id takes its partners' least id, or null; repeated
@@ -32,10 +38,13 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, grams, hinted, ids_and_text, parts, per_row, tune
+from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, fresh, grams, hinted, ids_and_text, parts, per_row, tune
 
 REGION_SHINGLES = 4_000_000
-LEAF = 48
+MEMBERS, PIVOTS, ROUNDS = 1000, 12, 3
+LEAF = 8
+#: Sets that hold this share of all rows are told to every task; there are at most its inverse.
+HOT_SHARE = 1e-4
 
 
 def shingle_sets(c: Chunk, words: int) -> tuple[np.ndarray, np.ndarray]:
@@ -352,75 +361,217 @@ class Region:
                 self.near(x, rest)
 
 
-def _linked(src: DataFrame, words: int, num: int, den: int, region: int | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """doc_id, n_shingles and fp of every row, with row where src has it; the distinct sets; (id, root) of the linked sets."""
+SPACE = "root bigint, fp bigint, label bigint, items binary"
+
+
+def solve(spaces: DataFrame, bound: Bound, n: int) -> DataFrame:
+    """(a, b) links within spaces that fit a task; sets of one label are connected already."""
+
+    def run(batches):
+        held: dict[int, dict[int, tuple[int, bytes]]] = {}
+        for b in batches:
+            for root, fp, label, items in zip(*(b.column(k).to_pylist() for k in ("root", "fp", "label", "items")), strict=True):
+                held.setdefault(root, {})[fp] = (label, items)
+        while held:
+            _, sets = held.popitem()
+            fps = sorted(sets)
+            if len(fps) < 2 or len({sets[f][0] for f in fps}) < 2:
+                continue
+            region, first = Region([np.frombuffer(sets[f][1], U64) for f in fps], bound), {}
+            for k, f in enumerate(fps):
+                region.join(first.setdefault(sets[f][0], k), k)
+            top = region.solve()
+            own = np.array(fps, np.int64)
+            moved = top != np.arange(len(top))
+            yield pa.RecordBatch.from_arrays([pa.array(own[top[moved]]), pa.array(own[moved])], names=["a", "b"])
+
+    return spaces.select("root", "fp", "label", "items").repartition(n, "root").mapInArrow(run, "a bigint, b bigint")
+
+
+def pivot_distances(big: DataFrame, salt: int, n: int) -> DataFrame:
+    """root, fp, label, items, the root's pivots in order, and the distance to each; members meet pivots in parts of about MEMBERS."""
+    unit = F.pmod(F.xxhash64("fp", F.lit(salt)), F.lit(1 << 30))
+    keyed = big.withColumn("unit", unit).withColumn("salts", F.ceil(F.col("m") / MEMBERS).cast("int"))
+    least = keyed.groupBy("root").agg(F.min("unit").alias("least"))
+    picked = keyed.join(hinted(cut(least)), "root").where((F.col("unit") == F.col("least")) | (F.col("unit") * F.col("m") < PIVOTS << 30))
+    picked = picked.select("root", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("kind"), "fp", "label", "items")
+    members = keyed.select("root", F.pmod(F.xxhash64("fp"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("kind"), "fp", "label", "items")
+    dealt = picked.union(members).repartition(n, "root", "salt").sortWithinPartitions("root", "salt", "kind", "fp")
+
+    def run(batches):
+        at, pivots = None, {}
+        for b in batches:
+            root, part, kind, fp = (b.column(k).to_numpy() for k in ("root", "salt", "kind", "fp"))
+            cuts = np.flatnonzero((np.diff(root) != 0) | (np.diff(part) != 0) | (np.diff(kind) != 0)) + 1
+            for lo, hi in zip([0, *cuts.tolist()], [*cuts.tolist(), b.num_rows], strict=True):
+                if lo == hi:
+                    continue
+                if at != (root[lo], part[lo]):
+                    at, pivots = (root[lo], part[lo]), {}
+                items = b.column("items").slice(lo, hi - lo)
+                if kind[lo] == 0:
+                    pivots |= {int(f): np.frombuffer(x.as_buffer(), U64) for f, x in zip(fp[lo:hi], items, strict=True)}
+                    continue
+                sets = [np.frombuffer(x.as_buffer(), U64) for x in items]
+                size = np.array([len(x) for x in sets])
+                flat, start = np.concatenate(sets), np.cumsum(size) - size
+                names = sorted(pivots)
+                dist = np.empty((len(sets), len(names)))
+                for k, f in enumerate(names):
+                    p = pivots[f]
+                    hit = p[np.minimum(np.searchsorted(p, flat), len(p) - 1)] == flat
+                    both = np.add.reduceat(hit.astype(np.int64), start)
+                    dist[:, k] = 1 - both / (size + len(p) - both)
+                rest = b.slice(lo, hi - lo)
+                yield pa.RecordBatch.from_arrays(
+                    [rest.column("root"), rest.column("fp"), rest.column("label"), rest.column("items"), pa.array([names] * len(sets), pa.list_(pa.int64())), pa.array(dist.tolist(), pa.list_(pa.float64()))],
+                    names=["root", "fp", "label", "items", "pivots", "dist"],
+                )
+
+    return dealt.mapInArrow(run, SPACE + ", pivots array<bigint>, dist array<double>")
+
+
+def _pivot_groups(masks: DataFrame) -> DataFrame:
+    """(root, pivots, masks) -> (root, known): the least pivot that each pivot is connected to by members within the bound of both."""
+
+    def run(batches):
+        for b in batches:
+            out = []
+            for pivots, masks in zip(b.column("pivots").to_pylist(), b.column("masks").to_pylist(), strict=True):
+                top = list(range(len(pivots)))
+                for near in masks:
+                    low, old = min((top[k] for k in near), default=0), {top[k] for k in near}
+                    top = [low if t in old else t for t in top]
+                out.append([pivots[t] for t in top])
+            yield pa.RecordBatch.from_arrays([b.column("root"), pa.array(out, pa.list_(pa.int64()))], names=["root", "known"])
+
+    return masks.mapInArrow(run, "root bigint, known array<bigint>")
+
+
+def voronoi_round(big: DataFrame, bound: Bound, salt: int, n: int) -> tuple[DataFrame, DataFrame]:
+    """Links to pivots within the bound, and the regions that hold sets not known to be connected, as further spaces."""
+    eps = bound.eps + 1e-9
+    far = cut(pivot_distances(big, salt, n))
+    every = F.sequence(F.lit(0), F.size("dist") - 1)
+    near = F.filter(every, lambda k: F.element_at("dist", k + 1) <= eps)
+    seen = far.select("root", "pivots", near.alias("near")).groupBy("root").agg(F.any_value("pivots").alias("pivots"), F.collect_set("near").alias("masks"))
+    known = hinted(cut(_pivot_groups(seen)))
+    named = far.withColumn("near", near).join(known, "root")
+    label = F.when(F.size("near") > 0, F.element_at("known", F.element_at("near", 1) + 1)).otherwise(F.col("label"))
+    named = named.withColumn("to", label)
+    links = named.where((F.size("near") > 0) & (F.col("to") != F.col("fp"))).select(F.col("to").alias("a"), F.col("fp").alias("b"))
+    home = F.array_min("dist")
+    window = F.filter(every, lambda k: F.element_at("dist", k + 1) <= home + 2 * eps)
+    parts_ = named.select("root", "fp", F.col("to").alias("label"), "items", F.explode(window).alias("k"))
+    parts_ = cut(parts_.select(F.xxhash64("root", "k", F.lit(salt)).alias("root"), "fp", "label", "items"))
+    open_ = parts_.groupBy("root").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("root")
+    return cut(links), parts_.join(hinted(cut(open_)), "root", "left_semi")
+
+
+def dealt_blocks(big: DataFrame) -> DataFrame:
+    """Blocks of the sets outside the largest known group, each with every block of all sets."""
+    size = big.groupBy("root", "label").agg(F.count(F.lit(1)).alias("c"))
+    most = size.groupBy("root").agg(F.max(F.struct("c", "label")).alias("top")).select("root", F.col("top.label").alias("main"), F.col("top.c").alias("c"))
+    rows = big.join(hinted(cut(most)), "root").withColumn("blocks", F.ceil(F.col("m") / MEMBERS).cast("int"))
+    rows = rows.withColumn("others", F.greatest(F.lit(1), F.ceil((F.col("m") - F.col("c")) / MEMBERS)).cast("int"))
+    rows = rows.withColumn("i", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")).withColumn("j", F.pmod(F.xxhash64("fp", F.lit(1)), F.col("others")).cast("int"))
+    across = rows.withColumn("j", F.explode(F.sequence(F.lit(0), F.col("others") - 1)))
+    down = rows.where("label <> main").withColumn("i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    keep = ["root", "fp", "label", "items", "i", "j"]
+    return across.select(*keep).union(down.select(*keep)).select(F.xxhash64("root", "i", "j").alias("root"), "fp", "label", "items")
+
+
+def join_spaces(sets: DataFrame, bound: Bound, n: int, members: int, shingles: int) -> tuple[DataFrame, list[dict]]:
+    """All links of (root, fp, items), and what each round did: spaces split, sets in them, copies in open regions."""
+    out, notes = [], []
+    todo = sets.withColumn("label", F.col("fp"))
+    for k in range(ROUNDS + 1):
+        stat = todo.groupBy("root").agg(F.count(F.lit(1)).alias("m"), (F.sum(F.octet_length("items")) / 8).alias("load"))
+        large = cut(stat.where((F.col("m") > members) | (F.col("load") > shingles)).select("root", F.greatest("m", F.ceil(F.col("load") * members / shingles)).alias("m")))
+        spaces = large.count()
+        if not spaces:
+            out.append(solve(todo, bound, n))
+            break
+        big = todo.join(hinted(large), "root")
+        out.append(solve(todo.join(hinted(large), "root", "left_anti"), bound, n))
+        if k == ROUNDS:
+            out.append(solve(dealt_blocks(big), bound, n))
+            break
+        links, todo = voronoi_round(big, bound, k, n)
+        todo = cut(todo)
+        notes.append({"spaces": spaces, "sets": big.count(), "copies": todo.count()})
+        out.append(links)
+    links = out[0]
+    for x in out[1:]:
+        links = links.union(x)
+    return links, notes
+
+
+def _linked(src: DataFrame, words: int, num: int, den: int, members: int | None = None, notes: list | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """doc_id, row, n_shingles and fp of every row; the distinct sets; (id, root) of the linked sets."""
     tune(src.sparkSession)
-    bound, region = Bound(num, den), region or REGION_SHINGLES
-    docs, more = src, ["row"] if "row" in src.columns else []
+    bound, members = Bound(num, den), members or MEMBERS
+    src = ids_and_text(src).withColumn("row", F.xxhash64("doc_id", "text"))
 
     def points(batches):
         for c in chunks(batches):
             val, off = shingle_sets(c, words)
-            yield pa.RecordBatch.from_arrays([c.rows.column("doc_id"), pa.array(np.diff(off)), pa.array(fingerprints(val, off)), *(c.rows.column(k) for k in more)], names=["doc_id", "n_shingles", "fp", *more])
-
-    base = cut(src.mapInArrow(points, "doc_id bigint, n_shingles bigint, fp bigint" + ", row bigint" * len(more)))
-    point = base.where("n_shingles > 0").groupBy("fp").agg(F.min("doc_id").alias("doc_id"), F.max("n_shingles").alias("n"))
-    label = components(candidate_links(docs, words, bound))
-    wanted = cut(label.join(point, label["id"] == point["fp"]).select("fp", "root", "doc_id", "n"))
-    load = wanted.groupBy("root").agg(F.sum("n").alias("load"))
-    # a region over the limit goes to pairs of its blocks: every two sets meet in one of them
-    blocks = F.ceil(F.col("load") / F.lit(max(1, region // 2))).cast("int")
-    wanted = wanted.join(load.withColumn("blocks", F.when(F.col("load") > region, blocks).otherwise(F.lit(1))), "root")
-    wanted = wanted.withColumn("block", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int"))
-    wanted = hinted(cut(wanted.select("fp", "root", F.col("doc_id").alias("rep"), "blocks", "block")))
+            yield pa.RecordBatch.from_arrays([c.rows.column("doc_id"), c.rows.column("row"), pa.array(np.diff(off)), pa.array(fingerprints(val, off))], names=["doc_id", "row", "n_shingles", "fp"])
+
+    base = cut(src.mapInArrow(points, "doc_id bigint, row bigint, n_shingles bigint, fp bigint"))
+    first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
+    point = base.where("n_shingles > 0").groupBy("fp").agg(first.alias("first"), F.count(F.lit(1)).alias("rows"))
+    label = components(candidate_links(src, words, bound))
+    wanted = label.join(point, label["id"] == point["fp"]).select("fp", "root", F.col("first.row").alias("rep"))
 
     def load_sets(batches):
         for c in chunks(batches):
             val, off = shingle_sets(c, words)
             same = fingerprints(val, off) == c.rows.column("fp").to_numpy()
             sets = pa.array([val[a:b].tobytes() for a, b in zip(off[:-1], off[1:], strict=True)], pa.binary())
-            yield pa.RecordBatch.from_arrays([*(c.rows.column(k) for k in ("root", "fp", "blocks", "block")), sets], names=["root", "fp", "blocks", "block", "items"]).filter(pa.array(same))
-
-    sets = src.join(wanted, F.col("doc_id").eqNullSafe(F.col("rep"))).select("text", "root", "fp", "blocks", "block").mapInArrow(load_sets, "root bigint, fp bigint, blocks int, block int, items binary")
-    other = F.sequence(F.lit(0), F.col("blocks") - 1)
-    placed = sets.withColumn("other", F.explode(other)).select("root", "fp", "items", F.least("block", "other").alias("x"), F.greatest("block", "other").alias("y"))
-
-    def solve(batches):
-        regions: dict[tuple, dict[int, bytes]] = {}
-        for b in batches:
-            for root, fp, items, x, y in zip(*(b.column(k).to_pylist() for k in ("root", "fp", "items", "x", "y")), strict=True):
-                regions.setdefault((root, x, y), {})[fp] = items
-        for held in regions.values():
-            fps = sorted(held)
-            if len(fps) > 1:
-                top = Region([np.frombuffer(held[f], U64) for f in fps], bound).solve()
-                own = np.array(fps, np.int64)
-                moved = top != np.arange(len(top))
-                yield pa.RecordBatch.from_arrays([pa.array(own[top[moved]]), pa.array(own[moved])], names=["a", "b"])
-
-    n = parts(src.select("text"), 16)
-    links = cut(placed.repartition(n, "root", "x", "y").mapInArrow(solve, "a bigint, b bigint"))
-    return base, point, components(links)
-
-
-def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, region: int | None = None) -> DataFrame:
+            yield pa.RecordBatch.from_arrays([c.rows.column("root"), c.rows.column("fp"), sets], names=["root", "fp", "items"]).filter(pa.array(same))
+
+    sets = src.join(hinted(cut(wanted)), F.col("row") == F.col("rep")).select("text", "root", "fp").mapInArrow(load_sets, "root bigint, fp bigint, items binary")
+    links, made = join_spaces(cut(sets.dropDuplicates(["fp"])), bound, parts(src.select("text"), 16), members, REGION_SHINGLES)
+    if notes is not None:
+        notes += made
+    return base, point, components(cut(links))
+
+
+def _placed(src: DataFrame, words: int, num: int, den: int, members: int | None = None, notes: list | None = None) -> DataFrame:
+    """doc_id, row, n_shingles, and the first (none, doc_id, row) of the component, for every row."""
+    base, point, final = _linked(src, words, num, den, members, notes)
+    point = cut(point)
+    best = final.join(point, final["id"] == point["fp"]).groupBy("root").agg(F.min("first").alias("top"))
+    named = final.join(best, "root").select(F.col("id").alias("fp"), "top")
+    home = point.join(named, "fp", "left").select("fp", "rows", F.coalesce("top", "first").alias("top"))
+    # sets of many rows are few: they are told to every task, so no task gathers the rows of one
+    least = max(2, HOT_SHARE * base.count())
+    hot = home.where(F.col("rows") >= least).select("fp", "top")
+    full = base.where("n_shingles > 0")
+    busy = full.join(F.broadcast(cut(hot)), "fp")
+    rest = full.join(F.broadcast(cut(point.where(F.col("rows") >= least).select("fp"))), "fp", "left_anti").join(home.where(F.col("rows") < least).select("fp", "top"), "fp")
+    alone = base.where("n_shingles = 0").withColumn("top", F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
+    cols = ["doc_id", "row", "n_shingles", "top"]
+    return busy.select(*cols).union(rest.select(*cols)).union(alone.select(*cols))
+
+
+def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, members: int | None = None, notes: list | None = None) -> DataFrame:
     """doc_id, n_shingles, component_id (the least id that links reach), for every row."""
-    base, point, final = _linked(ids_and_text(docs), words, num, den, region)
-    best = final.join(point, final["id"] == point["fp"]).groupBy("root").agg(F.min("doc_id").alias("least"))
-    named = final.join(best, "root").select(F.col("id").alias("fp"), "least")
-    home = point.join(named, "fp", "left").select("fp", F.coalesce("least", "doc_id").alias("component_id"))
-    full = base.where("n_shingles > 0").join(home, "fp").select("doc_id", "n_shingles", "component_id")
-    return full.union(base.where("n_shingles = 0").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
+    return _placed(docs, words, num, den, members, notes).select("doc_id", "n_shingles", F.col("top.doc_id").alias("component_id"))
 
 
 def row_clusters(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
     """(row, cluster) of rows with words: the hash of id and text, and a number that linked rows share, whatever their ids."""
-    base, _, final = _linked(ids_and_text(docs).withColumn("row", F.xxhash64("doc_id", "text")), words, num, den)
+    base, _, final = _linked(docs, words, num, den)
     rows = base.where("n_shingles > 0").select("row", "fp").distinct()
     return rows.join(final.withColumnRenamed("id", "fp"), "fp", "left").select("row", F.coalesce("root", "fp").alias("cluster"))
 
 
 def keep_first(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """The documents that are the first of their component; all columns stay.  Rows with a null id stay where no partner has one."""
-    later = cluster(docs, words, num, den).where("not (doc_id <=> component_id)").select(F.col("doc_id").alias("_later")).distinct()
-    return docs.join(hinted(cut(later)), F.col("doc_id").cast("bigint").eqNullSafe(F.col("_later")), "left_anti").select(*docs.columns)
+    """The first document of each component, by id and then the hash of its row (null ids last); all columns stay.
+    Rows equal in id and text count as one document."""
+    name = fresh(docs, "later")
+    later = _placed(docs, words, num, den).where(F.col("row") != F.col("top.row")).select(F.col("row").alias(name)).distinct()
+    row = F.xxhash64(F.col("doc_id").cast("bigint"), F.col("text").cast("string"))
+    return docs.join(hinted(cut(later)), row == F.col(name), "left_anti").select(*docs.columns)

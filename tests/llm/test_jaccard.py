@@ -47,10 +47,51 @@ def near_copies(r, n_base=12, copies=14, first=2000):
     return rows
 
 
-@pytest.mark.parametrize("words,num,den,region", [(3, 90, 100, None), (5, 8, 10, None), (2, 8, 10, 1500)])
-def test_components_against_plain(spark, words, num, den, region):
+@pytest.mark.parametrize("words,num,den,members", [(3, 90, 100, None), (5, 8, 10, None), (2, 8, 10, 10)])
+def test_components_against_plain(spark, words, num, den, members):
     docs = odd_docs(spark, extra=near_copies(random.Random(words)))
-    assert rows_of(jaccard.cluster(docs, words, num, den, region)) == plain(docs, words, num, den)
+    notes = []
+    assert rows_of(jaccard.cluster(docs, words, num, den, members, notes)) == plain(docs, words, num, den)
+    assert members is None or notes and notes[0]["spaces"] > 0
+
+
+@pytest.mark.parametrize("rounds", [0, 1, 3])
+def test_a_large_space_is_split_across_tasks(spark, monkeypatch, rounds):
+    """Chains of near copies: regions, windows and blocks find what all pairs find."""
+    monkeypatch.setattr(jaccard, "ROUNDS", rounds)
+    monkeypatch.setattr(jaccard, "MEMBERS", 20)
+    monkeypatch.setattr(jaccard, "PIVOTS", 3)
+    r, rows, d = random.Random(11), [], 1
+    for drift in (1, 2, 6):
+        t = [f"w{r.randint(0, 500)}" for _ in range(60)]
+        for k in range(70):
+            rows.append((d, " ".join(t)))
+            d += 1
+            for _ in range(drift):
+                t[r.randrange(len(t))] = f"w{r.randint(0, 500)}"
+    r.shuffle(rows)
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    notes = []
+    assert rows_of(jaccard.cluster(docs, 1, 8, 10, 20, notes)) == plain(docs, 1, 8, 10)
+    assert len(notes) >= min(rounds, 1) and all(x["copies"] >= 0 for x in notes)
+
+
+def test_a_hot_group_ends_at_its_pivots(spark):
+    """Near copies all within the bound of a pivot leave no open region."""
+    base = [f"w{k}" for k in range(200)]
+    rows = [(k, " ".join([*base[: k % 199], f"x{k}", *base[k % 199 + 1 :]])) for k in range(600)]
+    docs, notes = spark.createDataFrame(rows, "doc_id bigint, text string"), []
+    got = jaccard.cluster(docs, 3, 8, 10, 50, notes).collect()
+    assert {r["component_id"] for r in got} == {0} and notes == [{"spaces": 1, "sets": 600, "copies": 0}]
+
+
+def test_keep_first_goes_by_row_and_not_by_id(spark):
+    a, b = " ".join(f"a{k}" for k in range(40)), " ".join(f"b{k}" for k in range(40))
+    rows = [(1, a, 0, 0), (2, a + " z", 0, 1), (2, b, 0, 2), (None, b + " z", 0, 3), (None, "c d e f g h i j k l m n o p", 0, 4), (None, "c d e f g h i j k l m n o p q", 0, 5)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, _later int, k int")
+    kept = jaccard.keep_first(docs)
+    assert kept.columns == docs.columns
+    assert {r["k"] for r in kept.collect()} in ({0, 2, 4}, {0, 2, 5})
 
 
 def test_region_links_match_all_pairs():
