@@ -160,6 +160,15 @@ def test_packing_is_best_fit_and_free_of_conflicts(spark):
     assert rows_of(packing.pack(empty_docs(spark))) == []
 
 
+def test_rows_of_one_id_or_of_none_spread_over_shards(spark):
+    docs = spark.createDataFrame([(None, f"a b c {k}", "s") for k in range(200)] + [(7, "x y z", "s")] * 200, "doc_id bigint, text string, source string")
+    got = packing.pack(docs, capacity=16, shard_docs=20)
+    size = Counter(r["bin_id"] >> 32 for r in got.collect())
+    assert len(size) == 20 and max(size.values()) < 60 and sum(size.values()) == 400
+    r = packing.fill(got, 16).first()
+    assert r["words"] == 200 * 4 + 200 * 3 and abs(r["fill"] - r["words"] / (16 * r["bins"])) < 1e-12
+
+
 def test_registered_packing_parts_near_copies(spark, tmp_path):
     base = [f"word{k}" for k in range(60)]
     near = [" ".join([*base[:k], f"other{k}", *base[k + 1 :]]) for k in range(0, 60, 6)]
