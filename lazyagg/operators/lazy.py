@@ -93,10 +93,10 @@ def lazy_aggregate(
     """One row a key.  engine: ``catalyst`` (built-in merges; partial and final aggregate),
     ``tree`` (one LazyTree a hash slice), or ``log`` (append, sort everything at the end).
     with_stats gives the trees' counters instead of the result."""
-    states = spec.states(df, hash_fn, hash_bits)
     if engine == "catalyst":
         # both folds are Catalyst's: partial before the exchange, final after it
-        return spec.finished(df, states.groupBy("hash", "key").agg(*spec.merged()))
+        return spec.native(df)
+    states = spec.states(df, hash_fn, hash_bits)
     if engine == "log":
         return log_aggregate(df, spec, hash_fn=hash_fn, hash_bits=hash_bits)
     if engine != "tree":
@@ -111,8 +111,7 @@ def lazy_aggregate(
 
 def eager_aggregate(df: DataFrame, spec: StateSpec) -> DataFrame:
     """Read-modify-update for each record: Spark's hash aggregate on the key itself, always current."""
-    states = spec.states(df)
-    return spec.finished(df, states.groupBy("key").agg(*spec.merged()))
+    return spec.native(df)
 
 
 def _fold_sorted(sorted_states: DataFrame, spec: StateSpec) -> DataFrame:
@@ -158,15 +157,13 @@ def mr_container_aggregate(df: DataFrame, spec: StateSpec, mappers: int = 24) ->
 def hash_aggregate(df: DataFrame, spec: StateSpec, *, table: str = "sparse", layout: str = "inline", instances: int | None = None, with_stats: bool = False) -> DataFrame:
     """The hash-table aggregators: ``sparse`` tables, one serial instance a hash slice, or ``shared``.
 
-    The shared table stands for one structure that all threads of a machine update; its results come from
-    Spark's hash aggregate in the same process, its bytes from the same layout model."""
+    A shared table is one structure for all threads of a machine; a task is a thread here, so each hash slice has
+    a share of it: its slots, locks and records, with the shared table's load and layout."""
     if layout not in ("inline", "pointer") or table not in ("sparse", "shared"):
         raise ValueError("table is sparse or shared, layout inline or pointer")
     if layout == "inline" and spec.unbounded:
         raise ValueError("inline slots are of one width: states with lists need the pointer layout")
     states, shape = spec.states(df), Shape.of(spec)
-    if table == "shared" and not with_stats:
-        return spec.finished(df, states.groupBy("key").agg(*spec.merged()))
 
     def run(batches):
         import json
@@ -181,7 +178,7 @@ def hash_aggregate(df: DataFrame, spec: StateSpec, *, table: str = "sparse", lay
         none = [pa.nulls(1, pa.int64()), pa.nulls(1, pa.string()), *(pa.nulls(1, pa.int64() if k == "int" else pa.binary()) for _, k in shape.columns)]
         yield pa.RecordBatch.from_arrays([*none, pa.array([1], pa.int32()), pa.array([json.dumps(t.stats())])], names=["hash", "key", *(n for n, _ in shape.columns), "kind", "stats"])
 
-    n = instances or (1 if table == "shared" else _trees(df, None))
+    n = instances or _trees(df, None)
     got = route(states, n).mapInArrow(run, _schema(spec) + ", kind int, stats string")
     if with_stats:
         return got.where("kind = 1").select("stats")

@@ -80,10 +80,7 @@ class StateSpec:
         ddl = ", ".join(f"`{k}` {kinds[k]}" for k in self.key)
         return [F.from_json("key", ddl)[k].alias(k) for k in self.key]
 
-    def states(self, df: DataFrame, hash_fn: str = "murmur3", bits: int = 32) -> DataFrame:
-        """hash, key and fields of each record, as expressions inside the scan's generated code."""
-        self.check(df)
-        key = self.key_text(df)
+    def _members(self) -> list[Column]:
         cols = []
         for f in self.fields:
             if f.merge == "argmin":
@@ -92,6 +89,20 @@ class StateSpec:
                 cols.append(F.when(f.init.isNotNull(), F.unhex(F.lpad(F.hex(f.init.cast("bigint")), 16, "0"))).otherwise(F.lit(b"")).alias(f.name))
             else:
                 cols.append(f.init.cast("bigint").alias(f.name))
+        return cols
+
+    def native(self, df: DataFrame) -> DataFrame:
+        """The whole aggregation by Catalyst on the key's own columns: partial and final merge, no hash and no key text."""
+        self.check(df)
+        clash = set(self.key) & set(self.columns)
+        if clash:
+            raise ValueError(f"key and member share a name: {sorted(clash)}")
+        return self.finished(df, df.select(*self.key, *self._members()).groupBy(*self.key).agg(*self.merged()), [F.col(k) for k in self.key])
+
+    def states(self, df: DataFrame, hash_fn: str = "murmur3", bits: int = 32) -> DataFrame:
+        """hash, key and fields of each record, as expressions inside the scan's generated code."""
+        self.check(df)
+        key, cols = self.key_text(df), self._members()
         # the hash is taken over the text of the key, so that an SQL engine can follow it
         return df.select(key.alias("key"), *cols).select(hash32(F.substring("key", 2, 1 << 30) if hash_fn == "md5" and len(self.key) == 1 else F.col("key"), hash_fn, bits).alias("hash"), "key", *self.columns)
 
@@ -109,7 +120,7 @@ class StateSpec:
                 out.append({"sum": F.sum, "min": F.min, "max": F.max}[f.merge](c).alias(f.name))
         return out
 
-    def finished(self, df: DataFrame, states: DataFrame) -> DataFrame:
+    def finished(self, df: DataFrame, states: DataFrame, key: list[Column] | None = None) -> DataFrame:
         """Keys in their own types and fields finished: lists as sorted arrays, then the caller's expressions."""
         cols = []
         for f in self.fields:
@@ -119,7 +130,7 @@ class StateSpec:
                 cols.append(F.when(F.octet_length(f.name) == 0, F.array().cast("array<bigint>")).otherwise(F.array_sort(part)).alias(f.name))
             else:
                 cols += [F.col(c) for c in f.columns]
-        out = states.select(*self.key_back(df), *cols)
+        out = states.select(*(self.key_back(df) if key is None else key), *cols)
         return out if self.finish is None else out.select(*self.key, *[v.alias(k) for k, v in self.finish.items()])
 
 

@@ -14,22 +14,26 @@ from ..streaming import lazy_stream as ls
 from .words import scratch
 
 TOP, INTERVALS = 10, {"6 hours": 21600, "1 day": 86400, "5 days": 432000}
-START = "2024-01-01 00:00:00"
 
 
 def _events(spark, sf_dir):
     return table(spark, sf_dir, "events")
 
 
-def _tick(seconds: int):
+def _first_day(df: DataFrame) -> int:
+    """Days from the epoch to the day of the earliest record."""
+    return df.agg(F.min(F.unix_date(F.to_date("ts")))).first()[0] or 0
+
+
+def _tick(seconds: int, day: int):
     """The number of the finalize moment that first sees a record."""
-    return (F.floor((F.unix_seconds(F.col("ts").cast("timestamp")) - F.unix_seconds(F.to_timestamp(F.lit(START)))) / seconds) + 1).cast("bigint")
+    return (F.floor((F.unix_seconds(F.col("ts").cast("timestamp")) - F.lit(day * 86400)) / seconds) + 1).cast("bigint")
 
 
 def cumulative(df: DataFrame, seconds: int) -> DataFrame:
     """tick, user_id, n: counts as of each moment, for every user seen by then.  Per-tick counts are merged first,
     so the window runs over (user, tick) and not over records."""
-    per = lazy_aggregate(df.select(_tick(seconds).alias("tick"), "user_id"), count_state("tick", "user_id"))
+    per = lazy_aggregate(df.select(_tick(seconds, _first_day(df)).alias("tick"), "user_id"), count_state("tick", "user_id"))
     last = per.agg(F.max("tick").alias("last"))
     ticks = F.explode(F.sequence(F.col("first"), F.col("last"))).alias("tick")
     users = per.groupBy("user_id").agg(F.min("tick").alias("first")).join(F.broadcast(last)).select("user_id", ticks)
@@ -53,14 +57,19 @@ def finalize_interval_sweep(spark, sf_dir):
     return out
 
 
-def _files(spark: SparkSession, sf_dir: str, n: int = 6) -> tuple[str, object]:
-    """The events as a stream of files, one written after the other in the order of their ids: a file source reads by age."""
+def _files(spark: SparkSession, sf_dir: str, n: int = 6, closing: bool = False) -> tuple[str, object]:
+    """The events as a stream of files, one written after the other in the order of their ids: a file source reads by age.
+    closing: a last record of no user, long after the others, lets the watermark pass them all."""
     path = scratch(spark)
     ev = _events(spark, sf_dir)
     top = (ev.agg(F.max("event_id")).first()[0] or 0) + 1
     for k in range(n):
         ev.where((F.col("event_id") >= top * k // n) & (F.col("event_id") < top * (k + 1) // n)).coalesce(1).write.mode("append").parquet(path)
         ls.set_age(spark, path, k)
+    if closing:
+        late = ev.agg(F.max("ts").alias("ts")).select(*[(F.col("ts") + F.expr("INTERVAL 40 DAYS") if f.name == "ts" else F.lit(None)).cast(f.dataType).alias(f.name) for f in ev.schema.fields])
+        late.coalesce(1).write.mode("append").parquet(path)
+        ls.set_age(spark, path, n)
     return path, ev.schema
 
 
@@ -72,8 +81,8 @@ def stream_lazy_counts(spark, sf_dir):
 
 
 def stream_lazy_topk(spark, sf_dir):
-    """Trees in the state store, a timer a day, the best of each tick; rows are those of the ticks that the watermark closed."""
-    path, schema = _files(spark, sf_dir, 8)
+    """Trees in the state store, a timer a day, the best of each tick, up to the tick of the last event."""
+    path, schema = _files(spark, sf_dir, 8, closing=True)
     name = "lazy_" + tempfile.mktemp(prefix="", dir="").replace("/", "")
     old = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
@@ -84,10 +93,11 @@ def stream_lazy_topk(spark, sf_dir):
             spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
         else:
             spark.conf.set("spark.sql.streaming.stateStore.providerClass", old)
-    day0 = 19723  # days from the epoch to the first event's day
+    day0 = _first_day(_events(spark, sf_dir))
+    last = _events(spark, sf_dir).agg(F.max(_tick(86400, day0)).alias("last"))
     c = spark.table(name).select((F.col("tick") - day0).cast("bigint").alias("tick"), F.get_json_object("key", "$.user_id").cast("bigint").alias("user_id"), F.col("n").cast("bigint").alias("n"))
     w = Window.partitionBy("tick").orderBy(F.desc("n"), "user_id")
-    return c.withColumn("rnk", F.row_number().over(w).cast("bigint")).where((F.col("rnk") <= TOP) & (F.col("tick") <= 20)).select("tick", "rnk", "user_id", "n")
+    return c.withColumn("rnk", F.row_number().over(w).cast("bigint")).join(F.broadcast(last)).where((F.col("rnk") <= TOP) & (F.col("tick") <= F.col("last"))).select("tick", "rnk", "user_id", "n")
 
 
 def _run_memory(spark, sf_dir, make, mode):
@@ -124,7 +134,7 @@ def stream_dedup(spark, sf_dir):
 def stream_static(spark, sf_dir):
     """Stream joined with a static table of user totals' bounds (customers), counted by segment."""
     cust = table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("user_id"), F.col("c_mktsegment").alias("segment"))
-    return _run_memory(spark, sf_dir, lambda s: s.join(F.broadcast(cust), "user_id").groupBy("segment").agg(F.count(F.lit(1)).alias("n")), "complete")
+    return _run_memory(spark, sf_dir, lambda s: s.join(cust, "user_id").groupBy("segment").agg(F.count(F.lit(1)).alias("n")), "complete")
 
 
 def stream_interval_join(spark, sf_dir):
@@ -146,7 +156,7 @@ def state_list(spark, sf_dir):
 
 
 QUERIES = {f.__name__: f for f in (topk_ticks, finalize_interval_sweep, stream_lazy_counts, stream_lazy_topk, stream_tumbling, stream_sliding, stream_session, stream_dedup, stream_static, stream_interval_join, state_users, state_list)}
-_T = f"(SELECT *, (floor((epoch(ts) - epoch(TIMESTAMP '{START}')) / 86400) + 1)::BIGINT AS tick FROM events)"
+_T = "(SELECT *, (floor((epoch(ts) - epoch((SELECT date_trunc('day', min(ts)) FROM events))) / 86400) + 1)::BIGINT AS tick FROM events)"
 _TOPK = f"""
 WITH e AS {_T}, t AS (SELECT DISTINCT tick FROM (SELECT unnest(range(1, (SELECT max(tick) FROM e) + 1)) AS tick)),
 c AS (SELECT t.tick, user_id, count(*) AS n FROM t JOIN e ON e.tick <= t.tick GROUP BY ALL)
@@ -155,7 +165,7 @@ SELECT * FROM (SELECT tick, row_number() OVER (PARTITION BY tick ORDER BY n DESC
 _USERS = "SELECT user_id, count(*) AS n FROM events GROUP BY user_id"
 ORACLES = {
     "topk_ticks": _TOPK,
-    "stream_lazy_topk": _TOPK + " AND tick <= 20",
+    "stream_lazy_topk": _TOPK,
     "finalize_interval_sweep": f"SELECT interval, user_id, n FROM ({_USERS}), (SELECT unnest(['6 hours', '1 day', '5 days', 'end']) AS interval)",
     "stream_lazy_counts": _USERS,
     "stream_tumbling": "SELECT date_trunc('day', ts)::TIMESTAMP AS day, event_type, count(*) AS n FROM events GROUP BY ALL",

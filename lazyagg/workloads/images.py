@@ -5,14 +5,19 @@ The 64 sign bits of an embedding stand for an image's perceptual hash, held as t
 
 from __future__ import annotations
 
+import math
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.lazy import lazy_aggregate
 from ..operators.spec import Field, StateSpec, argmin_state
 from ..sources.tables import table
+from .words import VARIANTS
 
-BITS = 64
+BITS, QUERY_STEP, QUERY_BLOCK = 64, 100, 1 << 16
 PREFIX, ROTATIONS = 6, (0, 4, 8, 12, 16, 20, 24, 28, 32, 36, 40, 44, 48, 52, 56, 60)
 
 
@@ -42,31 +47,74 @@ def nearest(df: DataFrame, prefix: int, by: tuple[int, ...] = (0,), engine: str
     return got.select("vec_id", "nbr", F.col("nbr_by").alias("dist"))
 
 
-def exact_nn(df: DataFrame) -> DataFrame:
-    """All pairs: the given embeddings as a stated query set against all; for measuring recall on small tables only."""
-    x, y = df.alias("x"), df.alias("y")
-    pairs = x.join(F.broadcast(y), F.col("x.vec_id") != F.col("y.vec_id")).select(F.col("x.vec_id").alias("vec_id"), F.col("y.vec_id").alias("other"), _distance("x", "y").cast("bigint").alias("dist"))
-    best = pairs.groupBy("vec_id").agg(F.min(F.struct("dist", "other")).alias("m"))
-    return best.select("vec_id", F.col("m.other").alias("nbr"), F.col("m.dist").alias("dist"))
+def prefix_bits(rows: int) -> int:
+    """Clusters of about 32 hashes, 64 clusters at least: longer prefixes for larger tables keep the pairs in proportion."""
+    return min(32, max(PREFIX, math.ceil(math.log2(max(1, rows) / 32))))
+
+
+def exact_nn(df: DataFrame, every: int = QUERY_STEP) -> DataFrame:
+    """vec_id, nbr, dist: the true nearest of each id divisible by ``every``, against all rows.
+
+    The queries come in blocks of ``QUERY_BLOCK``, which bounds what is broadcast; each block passes all
+    rows once, and a task sends its best for each query."""
+    spark = df.sparkSession
+    asked = df.where(F.pmod("vec_id", F.lit(every)) == 0).select("vec_id", "a", "b")
+    blocks = -(-asked.count() // QUERY_BLOCK)
+    rows = df.select("vec_id", "a", "b")
+    out = rows.select("vec_id", F.lit(0).cast("bigint").alias("nbr"), F.lit(0).cast("bigint").alias("dist")).limit(0)
+    for k in range(blocks):
+        mine = asked if blocks == 1 else asked.where(F.pmod(F.xxhash64("vec_id"), F.lit(blocks)) == k)
+        got = mine.toPandas()
+        ids, bits = got["vec_id"].to_numpy(np.int64), got["a"].to_numpy(np.uint64) << np.uint64(32) | got["b"].to_numpy(np.uint64)
+        shared = spark.sparkContext.broadcast((ids, bits))
+
+        def run(batches, shared=shared):
+            ids, bits = shared.value
+            best, name = np.full(len(ids), 1 << 30), np.zeros(len(ids), np.int64)
+            for batch in batches:
+                own = batch.column("vec_id").to_numpy()
+                code = batch.column("a").to_numpy().astype(np.uint64) << np.uint64(32) | batch.column("b").to_numpy().astype(np.uint64)
+                order = np.argsort(own, kind="stable")
+                own, code = own[order], code[order]
+                for lo in range(0, len(own), 512):
+                    d = np.bitwise_count(bits[:, None] ^ code[None, lo : lo + 512]).astype(np.int64)
+                    d[ids[:, None] == own[None, lo : lo + 512]] = 1 << 30
+                    at = d.argmin(1)
+                    dist, who = d[np.arange(len(ids)), at], own[lo + at]
+                    less = (dist < best) | (dist == best) & (who < name)
+                    best, name = np.where(less, dist, best), np.where(less, who, name)
+            ok = best < 1 << 30
+            yield pa.RecordBatch.from_arrays([pa.array(ids[ok]), pa.array(name[ok]), pa.array(best[ok])], names=["vec_id", "nbr", "dist"])
+
+        out = out.union(rows.mapInArrow(run, "vec_id bigint, nbr bigint, dist bigint"))
+    best = out.groupBy("vec_id").agg(F.min(F.struct("dist", "nbr")).alias("m"))
+    return best.select("vec_id", F.col("m.nbr").alias("nbr"), F.col("m.dist").alias("dist"))
 
 
 def ph_clusters(spark, sf_dir):
     """Job 1: lists of ids by hash prefix, a state that grows, through the tree."""
+    return _clusters(spark, sf_dir, VARIANTS["lazy"])
+
+
+def _clusters(spark, sf_dir, make):
     df = hashes(spark, sf_dir).select(F.substring("bits", 1, PREFIX).alias("prefix"), "vec_id")
-    got = lazy_aggregate(df, StateSpec(["prefix"], [Field("ids", "list", F.col("vec_id"))]), engine="tree", buffer_bytes=64 << 10)
+    got = make(df, StateSpec(["prefix"], [Field("ids", "list", F.col("vec_id"))]))
     return got.select("prefix", F.size("ids").cast("bigint").alias("size"), F.array_join(F.transform("ids", lambda x: x.cast("string")), ",").alias("ids"))
 
 
 def ph_nearest(spark, sf_dir):
-    return nearest(hashes(spark, sf_dir), PREFIX)
+    df = hashes(spark, sf_dir)
+    return nearest(df, prefix_bits(df.count()))
 
 
 def ph_nearest_tree(spark, sf_dir):
-    return nearest(hashes(spark, sf_dir), PREFIX, engine="tree")
+    df = hashes(spark, sf_dir)
+    return nearest(df, prefix_bits(df.count()), engine="tree")
 
 
 def ph_nearest_rotated(spark, sf_dir):
-    return nearest(hashes(spark, sf_dir), PREFIX, ROTATIONS)
+    df = hashes(spark, sf_dir)
+    return nearest(df, prefix_bits(df.count()), ROTATIONS)
 
 
 def ph_exact(spark, sf_dir):
@@ -74,11 +122,15 @@ def ph_exact(spark, sf_dir):
 
 
 def ph_recall(spark, sf_dir):
-    """Share of vectors whose true least distance is found, by the number of evenly spaced rotations; sets nest."""
-    df, parts = hashes(spark, sf_dir), []
-    best = exact_nn(df).select("vec_id", F.col("dist").alias("least"))
-    for n in (1, 4, 8, 16):
-        got = nearest(df, PREFIX, tuple(range(0, BITS, BITS // n)))
+    """Share of the queries whose true least distance is found, by the number of evenly spaced rotations (64: all of them); sets nest."""
+    return recall(hashes(spark, sf_dir))
+
+
+def recall(df: DataFrame, every: int = QUERY_STEP) -> DataFrame:
+    parts, prefix = [], prefix_bits(df.count())
+    best = exact_nn(df, every).select("vec_id", F.col("dist").alias("least"))
+    for n in (1, 4, 8, 16, 64):
+        got = nearest(df, prefix, tuple(range(0, BITS, BITS // n)))
         parts.append(best.join(got, "vec_id", "left").agg(F.lit(n).cast("bigint").alias("rotations"), F.sum(F.when(F.col("dist") == F.col("least"), 1).otherwise(0)).cast("bigint").alias("hits"), F.count(F.lit(1)).alias("total")))
     out = parts[0]
     for p in parts[1:]:
@@ -98,6 +150,8 @@ def ph_rotation_invariance(spark, sf_dir):
 
 
 QUERIES = {f.__name__: f for f in (ph_clusters, ph_nearest, ph_nearest_tree, ph_nearest_rotated, ph_exact, ph_recall, ph_rotation_invariance)}
+#: Lists grow, so only the pointer layout holds them.
+QUERIES |= {f"ph_clusters_{v}": (lambda spark, sf, f=f: _clusters(spark, sf, f)) for v, f in VARIANTS.items() if v in ("plain", "sparse_ptr", "shared_ptr")}
 _H = "(SELECT vec_id, array_to_string(list_transform(embedding, lambda x: CASE WHEN x >= 0 THEN '1' ELSE '0' END), '') AS bits FROM embeddings)"
 _D = "hamming(x.bits, y.bits)::BIGINT"
 
@@ -107,10 +161,11 @@ def _near(prefix: int, by) -> str:
     return f"SELECT vec_id, m.nbr AS nbr, m.dist AS dist FROM (SELECT x.vec_id, min({{'dist': {_D}, 'nbr': y.vec_id}}) AS m FROM {r} x JOIN {r} y ON x.r = y.r AND x.p = y.p AND x.vec_id <> y.vec_id GROUP BY x.vec_id)"
 
 
-_EXACT = f"SELECT vec_id, m.nbr AS nbr, m.dist AS dist FROM (SELECT x.vec_id, min({{'dist': {_D}, 'nbr': y.vec_id}}) AS m FROM {_H} x JOIN {_H} y ON x.vec_id <> y.vec_id GROUP BY x.vec_id)"
+_EXACT = f"SELECT vec_id, m.nbr AS nbr, m.dist AS dist FROM (SELECT x.vec_id, min({{'dist': {_D}, 'nbr': y.vec_id}}) AS m FROM {_H} x JOIN {_H} y ON x.vec_id <> y.vec_id WHERE x.vec_id % {QUERY_STEP} = 0 GROUP BY x.vec_id)"
 ORACLES = {
     "ph_clusters": f"SELECT substr(bits, 1, {PREFIX}) AS prefix, count(*) AS size, array_to_string(list_sort(list(vec_id)), ',') AS ids FROM {_H} GROUP BY 1",
     "ph_nearest": _near(PREFIX, [0]), "ph_nearest_tree": _near(PREFIX, [0]), "ph_nearest_rotated": _near(PREFIX, ROTATIONS), "ph_exact": _EXACT,
-    "ph_recall": " UNION ALL ".join(f"SELECT {n}::BIGINT AS rotations, count(*) FILTER (g.dist = e.dist) AS hits, count(*) AS total FROM ({_EXACT}) e LEFT JOIN ({_near(PREFIX, range(0, BITS, BITS // n))}) g USING (vec_id)" for n in (1, 4, 8, 16)),
+    "ph_recall": " UNION ALL ".join(f"SELECT {n}::BIGINT AS rotations, count(*) FILTER (g.dist = e.dist) AS hits, count(*) AS total FROM ({_EXACT}) e LEFT JOIN ({_near(PREFIX, range(0, BITS, BITS // n))}) g USING (vec_id)" for n in (1, 4, 8, 16, 64)),
     "ph_rotation_invariance": f"SELECT r::BIGINT AS r, 0::BIGINT AS violations FROM (SELECT unnest([{', '.join(map(str, ROTATIONS))}]) AS r)",
 }
+ORACLES |= {q: ORACLES["ph_clusters"] for q in QUERIES if q.startswith("ph_clusters_")}

@@ -240,10 +240,10 @@ def array_functions(spark, sf):
     return t(spark, sf, "embeddings").select("vec_id", F.round(F.aggregate(e, F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double")), 4).alias("norm2"), F.size(F.filter(e, lambda x: x >= 0)).cast("bigint").alias("positive"))
 
 
-@op("SELECT (props->>'k')::BIGINT AS k, to_json({'k': (props->>'k')::BIGINT, 'u': user_id})::VARCHAR AS j FROM events WHERE user_id % 10 = 3")
+@op("SELECT (props->>'k')::BIGINT AS k, to_json({'k': (props->>'k')::BIGINT, 'u': user_id})::VARCHAR AS j FROM events")
 def json_functions(spark, sf):
     k = F.from_json("props", "k bigint")["k"]
-    return t(spark, sf, "events").where(F.col("user_id") % 10 == 3).select(k.alias("k"), F.to_json(F.struct(k.alias("k"), F.col("user_id").alias("u"))).alias("j"))
+    return t(spark, sf, "events").select(k.alias("k"), F.to_json(F.struct(k.alias("k"), F.col("user_id").alias("u"))).alias("j"))
 
 
 @op("SELECT source, string_agg(lang || ':' || n, ',' ORDER BY lang) AS m FROM (SELECT source, lang, count(*) AS n FROM documents GROUP BY ALL) GROUP BY source")

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.fragment import FragmentCodec
 from ..operators.lazy import eager_aggregate, hash_aggregate, lazy_aggregate, mr_container_aggregate, mr_ordered_aggregate
-from ..operators.spec import count_state
+from ..operators.spec import Field, StateSpec, count_state
 from ..operators.store import LazyAggregation
 from ..sources.tables import table
 
@@ -30,7 +32,11 @@ def scratch(spark: SparkSession) -> str:
     import tempfile
     import uuid
 
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.gettempdir() + "/lazyagg-scratch"
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        base = "file://" + tempfile.gettempdir() + "/lazyagg-scratch"
     return f"{base.rstrip('/')}/{uuid.uuid4().hex}"
 
 
@@ -49,7 +55,8 @@ def _store(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 TREE = {"engine": "tree", "buffer_bytes": 4 << 20, "fanout": 16}
 ENGINES = {
-    "wordcount_lazy": lambda w: lazy_aggregate(w, spec()),
+    "wordcount_lazy": lambda w: lazy_aggregate(w, spec(), engine="tree"),
+    "wordcount_builtin": lambda w: lazy_aggregate(w, spec()),
     "wordcount_tree": lambda w: lazy_aggregate(w, spec(), **TREE),
     "wordcount_plain": lambda w: lazy_aggregate(w, spec(), compressed=False, **TREE),
     "wordcount_rowblock": lambda w: lazy_aggregate(w, spec(), codec=FragmentCodec.row_block("zstd"), **TREE),
@@ -64,7 +71,7 @@ ENGINES = {
     "wordcount_mr_tree": lambda w: lazy_aggregate(w.repartition(24), spec(), trees=5, workers=4, **TREE),
     "collision_exact": lambda w: lazy_aggregate(w, spec(), hash_bits=8, **TREE),
 }
-QUERIES = {k: (lambda spark, sf, f=f: f(_words(spark, sf))) for k, f in ENGINES.items()} | {"wordcount_store": _store, "incremental_store": _store}
+QUERIES = {k: (lambda spark, sf, f=f: f(_words(spark, sf))) for k, f in ENGINES.items()} | {"incremental_store": _store}
 
 TOKENS = r"(SELECT word FROM (SELECT unnest(string_split_regex(lower(text), '[^\p{L}\p{N}]+')) AS word FROM documents) WHERE word <> '')"
 COUNT = f"SELECT word, count(*) AS n FROM {TOKENS} GROUP BY word"
@@ -119,30 +126,88 @@ def ngram_conversations(spark, sf_dir):
     return lazy_aggregate(grams(table(spark, sf_dir, "conversations"), 2), count_state("gram"))
 
 
-def kmers(docs: DataFrame, k: int, dna: bool) -> DataFrame:
-    """k letters in a row of each text's ``a`` to ``z``; dna: projected on four letters first."""
-    letters = F.regexp_replace(F.lower("text"), "[^a-z]", "")
-    if dna:
-        letters = F.translate(letters, "abcdefghijklmnopqrstuvwxyz", ("acgt" * 7)[:26])
-    # a substring walks from its text's start: pieces first, so that the walks stay short
-    step = 128
-    pieces = F.transform(F.sequence(F.lit(0), F.floor((F.length("s") - k) / step).cast("int")), lambda i: F.substring(F.col("s"), i * step + 1, F.lit(step + k - 1)))
-    piece = docs.select(letters.alias("s")).where(F.length("s") >= k).select(F.explode(pieces).alias("p"))
-    each = F.transform(F.sequence(F.lit(1), F.length("p") - k + 1), lambda i: F.substring(F.col("p"), i, F.lit(k)))
-    return piece.select(F.explode(each).alias("kmer"))
+LETTER = np.zeros(256, bool)
+LETTER[97:123] = True
+#: Letters as four: a, c, g, t in turn.
+FOUR = np.frombuffer(b"acgt" * 7, np.uint8)[:26]
+
+
+def kmers(docs: DataFrame, k: int, dna: bool, buffer: int = 1 << 20) -> DataFrame:
+    """(kmer, n): k letters in a row of each text's ``a`` to ``z``, each buffer-full sorted and folded; dna: projected on four letters first.
+
+    Letters are cut from Arrow's byte buffers; a k-mer is a row of bytes packed in 64-bit numbers, five bits a letter."""
+    per, words = 12, -(-k // 12)
+
+    def fold(letters: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
+        codes = np.zeros((words, len(at)), np.uint64)
+        for j in range(k):
+            codes[j // per] = codes[j // per] << np.uint64(5) | (letters[at + j] - 96)
+        order = np.lexsort(codes[::-1])
+        codes = codes[:, order]
+        new = np.ones(len(at), bool)
+        new[1:] = (codes[:, 1:] != codes[:, :-1]).any(0)
+        first = np.flatnonzero(new)
+        text = letters[at[order[first]][:, None] + np.arange(k)]
+        off = np.arange(len(first) + 1, dtype=np.int32) * k
+        kmer = pa.Array.from_buffers(pa.string(), len(first), [None, pa.py_buffer(off.tobytes()), pa.py_buffer(text.tobytes())])
+        return pa.RecordBatch.from_arrays([kmer, pa.array(np.diff(np.append(first, len(at))))], names=["kmer", "n"])
+
+    def run(batches):
+        held, size = [], 0
+        for b in batches:
+            for x in b.column("s"):
+                if not x.is_valid:
+                    continue
+                raw = np.frombuffer(x.as_buffer(), np.uint8)
+                raw = raw[LETTER[raw]]
+                if dna:
+                    raw = FOUR[raw - 97]
+                for lo in range(0, len(raw) - k + 1, buffer):
+                    held.append(raw[lo : lo + buffer + k - 1])
+                    size += len(held[-1])
+                    if size >= buffer:
+                        yield joined(held)
+                        held, size = [], 0
+        if held:
+            yield joined(held)
+
+    def joined(held):
+        length = np.array([len(h) for h in held])
+        start = np.cumsum(length) - length
+        at = np.concatenate([np.arange(s, s + n - k + 1) for s, n in zip(start.tolist(), length.tolist(), strict=True)])
+        return fold(np.concatenate(held), at)
+
+    return docs.select(F.lower("text").alias("s")).mapInArrow(run, "kmer string, n bigint")
+
+
+def kmer_state() -> StateSpec:
+    return StateSpec(["kmer"], [Field("n", "sum", F.col("n"))])
 
 
 def kmer25(spark, sf_dir):
-    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 25, False), count_state("kmer"))
+    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 25, False), kmer_state())
 
 
 def kmer8_dna(spark, sf_dir):
-    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 8, True), count_state("kmer"), **TREE)
+    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 8, True), kmer_state(), **TREE)
 
 
 QUERIES |= {f.__name__: f for f in (wordcount_top5, wordcount_by_length, rank_frequency, lookup_keys, ngram_by_lang, ngram_conversations, kmer25, kmer8_dna)} | {f"ngram{n}": _ngram(n) for n in (2, 3, 5)}
 
 
+#: The variants that the cost table compares, for any state of fixed size.
+VARIANTS = {
+    "lazy": lambda df, state: lazy_aggregate(df, state, **TREE),
+    "plain": lambda df, state: lazy_aggregate(df, state, compressed=False, **TREE),
+    "sparse_inline": lambda df, state: hash_aggregate(df, state, table="sparse", layout="inline"),
+    "sparse_ptr": lambda df, state: hash_aggregate(df, state, table="sparse", layout="pointer"),
+    "shared_inline": lambda df, state: hash_aggregate(df, state, table="shared", layout="inline"),
+    "shared_ptr": lambda df, state: hash_aggregate(df, state, table="shared", layout="pointer"),
+}
+QUERIES |= {f"ngram2_{v}": (lambda spark, sf, f=f: f(grams(table(spark, sf, "documents"), 2), count_state("gram"))) for v, f in VARIANTS.items() if v != "lazy"}
+QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: f(kmers(table(spark, sf, "documents"), 25, False), kmer_state())) for v, f in VARIANTS.items()}
+
+
 def _gram_sql(n: int, src: str = "documents", keep: str = "") -> str:
     lead = f"{keep}, " if keep else ""
     return (
@@ -160,3 +225,4 @@ ORACLES |= {
     "kmer25": "SELECT kmer, count(*) AS n FROM (SELECT unnest(list_transform(range(1, length(s) - 25 + 2), lambda i: substr(s, i, 25))) AS kmer FROM (SELECT regexp_replace(lower(text), '[^a-z]', '', 'g') AS s FROM documents)) GROUP BY kmer",
     "kmer8_dna": "SELECT kmer, count(*) AS n FROM (SELECT unnest(list_transform(range(1, length(s) - 8 + 2), lambda i: substr(s, i, 8))) AS kmer FROM (SELECT translate(regexp_replace(lower(text), '[^a-z]', '', 'g'), 'abcdefghijklmnopqrstuvwxyz', 'acgtacgtacgtacgtacgtacgtac') AS s FROM documents)) GROUP BY kmer",
 }
+ORACLES |= {q: ORACLES["ngram2"] for q in QUERIES if q.startswith("ngram2_")} | {q: ORACLES["kmer25"] for q in QUERIES if q.startswith("kmer25_")}

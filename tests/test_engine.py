@@ -121,10 +121,14 @@ def test_published_savings(spark, tiny):
 
 
 def test_recall_by_rotations(spark, small):
-    from lazyagg.workloads.images import ph_recall
+    from lazyagg.workloads.images import exact_nn, hashes, ph_recall, prefix_bits, recall
 
-    got = {r["rotations"]: r["hits"] / r["total"] for r in ph_recall(spark, small).collect()}
+    df = hashes(spark, small)
+    got = {r["rotations"]: r["hits"] / r["total"] for r in recall(df, every=1).collect()}
     assert [round(got[k], 3) for k in (1, 4, 8, 16)] == [0.146, 0.478, 0.706, 0.88]
+    assert got[64] >= 0.9 and {r["total"] for r in ph_recall(spark, small).collect()} == {5}
+    assert exact_nn(df).count() == 5 and exact_nn(df, 1).count() == 500
+    assert prefix_bits(500) == 6 and prefix_bits(10**9) == 25
 
 
 def test_generator_and_tuning(spark):
@@ -155,3 +159,33 @@ def test_plans(spark, tiny):
     assert "ReadSchema: struct<l_suppkey:bigint>" in plan and "partial_sum" in plan and plan.split("== Physical Plan ==")[1].count("Exchange ") == 1
     plan = lazy.lazy_aggregate(li.where("l_quantity > 40"), spec.count_state("l_suppkey"), engine="tree")._jdf.queryExecution().toString().split("== Physical Plan ==")[1]
     assert plan.count("Exchange ") == 1 and "PushedFilters: [IsNotNull(l_quantity), GreaterThan(l_quantity,40.0)]" in plan
+
+
+@pytest.mark.parametrize("table", ["sparse", "shared"])
+@pytest.mark.parametrize("layout", ["inline", "pointer"])
+def test_hash_tables_hold_the_states(table, layout):
+    """The answer comes from the table: batches of growing keys, colliding hashes, nulls and all integer merges."""
+    import pyarrow as pa
+    from lazyagg.operators import hashagg
+    from lazyagg.operators.kernel import Shape, States
+
+    r = np.random.default_rng(3)
+    shape = Shape((("n", "sum"), ("low", "min"), ("high", "max"), ("who", "argmin")))
+    t, want = hashagg.table_for(table, layout, shape), {}
+    for k in range(30):
+        ids = r.integers(0, 400 * (k + 1), 3000)
+        keys = [f"{'k' * (i % 7)}{i}".encode() for i in ids.tolist()]
+        h = (ids * 2654435761 % (1 << 32) >> 20).astype(np.uint32)  # few hashes: many collisions
+        x = r.integers(-9, 9, (4, len(ids)))
+        null = r.random(len(ids)) < 0.2
+        t.add(States(h, pa.array(keys, pa.binary()), [pa.array(x[0]), pa.array(x[1], mask=null), pa.array(x[2]), pa.array(x[3]), pa.array(x[0])]))
+        for j, key in enumerate(keys):
+            n, low, high, who = want.get(key, (0, None, -99, None))
+            low = low if null[j] else int(x[1, j]) if low is None else min(low, int(x[1, j]))
+            mine = (int(x[3, j]), int(x[0, j]))
+            want[key] = (n + int(x[0, j]), low, max(high, int(x[2, j])), mine if who is None else min(who, mine))
+    (s,) = t.results()
+    got = {k: (n, low, high, (a, b)) for k, n, low, high, a, b in zip(s.key.to_pylist(), *(c.to_pylist() for c in s.cols), strict=True)}
+    assert got == want and t.n == len(want) == t.count["inserts"] and t.count["resizes"] > 0
+    bits = t.stats()["bits_per_entry"]
+    assert bits < 8 if table == "sparse" else bits >= 16
