@@ -16,12 +16,12 @@ the pivots:
 2. Connected candidates are points of one space.  A space of up to ``MEMBERS`` sets is joined in one task:
    rarest-shingle prefixes split it further, exactly, then Voronoi regions around pivots with
    triangle-inequality windows are joined recursively, and small ones pairwise.
-3. A larger space is split across tasks by the same rule.  Pivots, one for each so many members, meet
-   the members in salted parts; each member is linked to the pivots within the bound and copied to each region
-   whose pivot is at most twice the bound farther than its own.  Members of pivots that chains of such links
-   connect are known to be one; a region that holds nothing else is done, so a group of any number of near
-   copies ends here.  Other regions go on as spaces of their own.  What is too large still after
-   ``ROUNDS`` is dealt to blocks of those outside the largest known group against blocks of all.
+3. A larger space is split across tasks by the same rule.  A few pivots meet the members in salted parts;
+   each member is linked to the pivots within the bound, and where the windows part a space (copies stay under
+   ``COPIES`` times the members) it is copied to each region whose pivot is at most twice the bound
+   farther than its own; regions are spaces of their own.  Members of pivots that such links connect are
+   known to be one, so what is left to compare are those outside the largest known group; the next
+   pivots come from them.  Once they fit a task, or after ``ROUNDS``, they meet blocks of all members.
 
 Documents of equal sets are one point; sets are told apart by 64-bit fingerprints, rows by a 64-bit hash
 of id and text (each candidate is checked on its shingles, so a collision of keys or rows links nothing wrong).
@@ -41,7 +41,7 @@ from pyspark.sql import functions as F
 from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, fresh, grams, hinted, ids_and_text, parts, per_row, tune
 
 REGION_SHINGLES = 4_000_000
-MEMBERS, PIVOTS, ROUNDS = 1000, 12, 3
+MEMBERS, PIVOTS, ROUNDS, COPIES = 1000, 12, 4, 1.5
 LEAF = 8
 #: Sets that hold this share of all rows are told to every task; there are at most its inverse.
 HOT_SHARE = 1e-4
@@ -64,7 +64,13 @@ def shingle_sets(c: Chunk, words: int) -> tuple[np.ndarray, np.ndarray]:
             for j in range(k):
                 x = fmix(x ^ h[first[few] + j]) * MIX_B
             own, val = np.concatenate([own, few]), np.concatenate([val, fmix(x)])
-    order = np.lexsort((val, own))
+    # one sort of the row and the hash's upper bits; the lower bits decide only where those are equal
+    key = own.astype(U64) << U64(44) | val >> U64(20)
+    order = np.argsort(key)
+    key, low = key[order], val[order]
+    tie = (key[1:] == key[:-1]) & (low[1:] != low[:-1])
+    if c.n > 1 << 20 or tie.any():
+        order = np.lexsort((val, own))
     own, val = own[order], val[order]
     if len(own):
         new = np.ones(len(own), bool)
@@ -186,8 +192,8 @@ def _star(key: np.ndarray, fp: np.ndarray):
     return key[at[:-1]], fp[at[:-1]], link
 
 
-def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
-    """(a, b) fingerprints whose components hold every pair within the bound."""
+def candidate_links(docs: DataFrame, words: int, bound: Bound, with_rows: bool = False) -> DataFrame:
+    """(kind, a, b): fingerprints whose components hold every pair within the bound (kind 1); with_rows: besides, the row (hash of id and text) and fingerprint of every row with words (kind 2)."""
     n = parts(docs.select("text"), 8)
     common = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, words))
 
@@ -211,7 +217,11 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
         for c in chunks(batches):
             val, off = shingle_sets(c, words)
             key, row = signatures(val, off, bound, common.value)
-            held.append((key, fingerprints(val, off)[row]))
+            name = fingerprints(val, off)
+            held.append((key, name[row]))
+            if with_rows and len(full := np.flatnonzero(np.diff(off) > 0)):
+                pair = np.stack([c.rows.column("row").to_numpy()[full], name[full]])
+                yield pa.RecordBatch.from_arrays([pa.array([2], pa.int32()), pa.array([int(pair[0, 0]) % n], pa.int32()), pa.array([pair.tobytes()], pa.binary())], names=["kind", "bucket", "payload"])
             size += len(key)
             if size >= 500_000:
                 yield from give()
@@ -223,6 +233,10 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
         recs, links = [], []
         for b in batches:
             for kind, x in zip(b.column("kind").to_pylist(), b.column("payload"), strict=True):
+                if kind == 2:
+                    pair = np.frombuffer(x.as_buffer(), np.int64).reshape(2, -1)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(pair.shape[1], 2, np.int32)), pa.array(pair[0]), pa.array(pair[1])], names=["kind", "a", "b"])
+                    continue
                 (links if kind else recs).append(np.frombuffer(x.as_buffer(), np.int64) if kind else unpack_pairs(x.as_py()))
         links = [x.reshape(2, -1) for x in links]
         if recs:
@@ -230,9 +244,10 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound) -> DataFrame:
             links.append(_star(r["key"], r["fp"])[2])
         if links:
             link = np.unique(np.concatenate(links, axis=1), axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(link[0]), pa.array(link[1])], names=["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(link.shape[1], 1, np.int32)), pa.array(link[0]), pa.array(link[1])], names=["kind", "a", "b"])
 
-    return ids_and_text(docs).select("text").mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket")).mapInArrow(meet, "a bigint, b bigint")
+    src = ids_and_text(docs).select("text", *([F.xxhash64("doc_id", "text").alias("row")] if with_rows else []))
+    return src.mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket")).mapInArrow(meet, "kind int, a bigint, b bigint")
 
 
 class Region:
@@ -392,8 +407,9 @@ def pivot_distances(big: DataFrame, salt: int, n: int) -> DataFrame:
     """root, fp, label, items, the root's pivots in order, and the distance to each; members meet pivots in parts of about MEMBERS."""
     unit = F.pmod(F.xxhash64("fp", F.lit(salt)), F.lit(1 << 30))
     keyed = big.withColumn("unit", unit).withColumn("salts", F.ceil(F.col("m") / MEMBERS).cast("int"))
-    least = keyed.groupBy("root").agg(F.min("unit").alias("least"))
-    picked = keyed.join(hinted(cut(least)), "root").where((F.col("unit") == F.col("least")) | (F.col("unit") * F.col("m") < PIVOTS << 30))
+    open_ = keyed.where((F.col("c") == 1) | (F.col("label") != F.col("main")))
+    least = open_.groupBy("root").agg(F.min("unit").alias("least"))
+    picked = open_.join(hinted(cut(least)), "root").where((F.col("unit") == F.col("least")) | (F.col("unit") * (F.col("m") - F.col("c")) < PIVOTS << 30))
     picked = picked.select("root", F.explode(F.sequence(F.lit(0), F.col("salts") - 1)).alias("salt"), F.lit(0).alias("kind"), "fp", "label", "items")
     members = keyed.select("root", F.pmod(F.xxhash64("fp"), F.col("salts")).cast("int").alias("salt"), F.lit(1).alias("kind"), "fp", "label", "items")
     dealt = picked.union(members).repartition(n, "root", "salt").sortWithinPartitions("root", "salt", "kind", "fp")
@@ -432,51 +448,56 @@ def pivot_distances(big: DataFrame, salt: int, n: int) -> DataFrame:
 
 
 def _pivot_groups(masks: DataFrame) -> DataFrame:
-    """(root, pivots, masks) -> (root, known): the least pivot that each pivot is connected to by members within the bound of both."""
+    """The name that each pivot shares with those it is connected to by members within the bound of both:
+    the largest known group's where one of its members is among them, else the least pivot's."""
 
     def run(batches):
         for b in batches:
             out = []
-            for pivots, masks in zip(b.column("pivots").to_pylist(), b.column("masks").to_pylist(), strict=True):
-                top = list(range(len(pivots)))
-                for near in masks:
-                    low, old = min((top[k] for k in near), default=0), {top[k] for k in near}
-                    top = [low if t in old else t for t in top]
-                out.append([pivots[t] for t in top])
-            yield pa.RecordBatch.from_arrays([b.column("root"), pa.array(out, pa.list_(pa.int64()))], names=["root", "known"])
+            for pivots, main, masks in zip(b.column("pivots").to_pylist(), b.column("main").to_pylist(), b.column("masks").to_pylist(), strict=True):
+                top = list(range(len(pivots) + 1))  # the last stands for the known group
+                for m in masks:
+                    near = [*m["near"], len(pivots)] if m["known"] else m["near"]
+                    old = {top[k] for k in near}
+                    top = [min(old) if t in old else t for t in top]
+                out.append([main if t == top[-1] else pivots[t] for t in top[:-1]])
+            yield pa.RecordBatch.from_arrays([b.column("root"), pa.array(out, pa.list_(pa.int64()))], names=["root", "names"])
 
-    return masks.mapInArrow(run, "root bigint, known array<bigint>")
+    return masks.mapInArrow(run, "root bigint, names array<bigint>")
 
 
 def voronoi_round(big: DataFrame, bound: Bound, salt: int, n: int) -> tuple[DataFrame, DataFrame]:
-    """Links to pivots within the bound, and the regions that hold sets not known to be connected, as further spaces."""
+    """Links to pivots within the bound; and the spaces that hold sets not known to be connected, as regions where windows part them."""
     eps = bound.eps + 1e-9
     far = cut(pivot_distances(big, salt, n))
     every = F.sequence(F.lit(0), F.size("dist") - 1)
     near = F.filter(every, lambda k: F.element_at("dist", k + 1) <= eps)
-    seen = far.select("root", "pivots", near.alias("near")).groupBy("root").agg(F.any_value("pivots").alias("pivots"), F.collect_set("near").alias("masks"))
-    known = hinted(cut(_pivot_groups(seen)))
-    named = far.withColumn("near", near).join(known, "root")
-    label = F.when(F.size("near") > 0, F.element_at("known", F.element_at("near", 1) + 1)).otherwise(F.col("label"))
-    named = named.withColumn("to", label)
+    window = F.filter(every, lambda k: F.element_at("dist", k + 1) <= F.array_min("dist") + 2 * eps)
+    top = big.groupBy("root").agg(F.max("m").alias("m"), F.max("main").alias("main"), F.max("c").alias("c"))
+    far = far.withColumn("near", near).withColumn("window", window).join(hinted(cut(top)), "root")
+    known = (F.col("c") > 1) & (F.col("label") == F.col("main"))
+    seen = far.where(F.size("near") > 0).groupBy("root").agg(F.collect_set(F.struct("near", known.alias("known"))).alias("masks"))
+    size = far.groupBy("root").agg(F.any_value("pivots").alias("pivots"), F.any_value("main").alias("main"), (F.sum(F.size("window")) <= COPIES * F.any_value("m")).alias("parted"))
+    size = cut(size.join(seen, "root", "left").withColumn("masks", F.coalesce("masks", F.array().cast("array<struct<near: array<int>, known: boolean>>"))))
+    named = far.drop("pivots", "main").join(hinted(size.select("root", "parted")), "root").join(hinted(cut(_pivot_groups(size))), "root")
+    to = F.when(F.size("near") > 0, F.element_at("names", F.element_at("near", 1) + 1)).otherwise(F.col("label"))
+    named = named.withColumn("to", to)
     links = named.where((F.size("near") > 0) & (F.col("to") != F.col("fp"))).select(F.col("to").alias("a"), F.col("fp").alias("b"))
-    home = F.array_min("dist")
-    window = F.filter(every, lambda k: F.element_at("dist", k + 1) <= home + 2 * eps)
-    parts_ = named.select("root", "fp", F.col("to").alias("label"), "items", F.explode(window).alias("k"))
-    parts_ = cut(parts_.select(F.xxhash64("root", "k", F.lit(salt)).alias("root"), "fp", "label", "items"))
-    open_ = parts_.groupBy("root").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("root")
-    return cut(links), parts_.join(hinted(cut(open_)), "root", "left_semi")
+    links = links.union(named.where((F.size("near") > 0) & (F.col("label") != F.col("fp"))).select(F.col("label").alias("a"), F.col("fp").alias("b")))
+    whole = F.array(F.lit(-1))
+    spaces = named.select("root", "fp", F.col("to").alias("label"), "items", F.explode(F.when(F.col("parted"), F.col("window")).otherwise(whole)).alias("k"))
+    spaces = cut(spaces.select(F.when(F.col("k") < 0, F.col("root")).otherwise(F.xxhash64("root", "k", F.lit(salt))).alias("root"), "fp", "label", "items"))
+    open_ = spaces.groupBy("root").agg(F.min("label").alias("x"), F.max("label").alias("y")).where("x <> y").select("root")
+    return cut(links), spaces.join(hinted(cut(open_)), "root", "left_semi")
 
 
 def dealt_blocks(big: DataFrame) -> DataFrame:
     """Blocks of the sets outside the largest known group, each with every block of all sets."""
-    size = big.groupBy("root", "label").agg(F.count(F.lit(1)).alias("c"))
-    most = size.groupBy("root").agg(F.max(F.struct("c", "label")).alias("top")).select("root", F.col("top.label").alias("main"), F.col("top.c").alias("c"))
-    rows = big.join(hinted(cut(most)), "root").withColumn("blocks", F.ceil(F.col("m") / MEMBERS).cast("int"))
+    rows = big.withColumn("blocks", F.ceil(F.col("m") / MEMBERS).cast("int"))
     rows = rows.withColumn("others", F.greatest(F.lit(1), F.ceil((F.col("m") - F.col("c")) / MEMBERS)).cast("int"))
     rows = rows.withColumn("i", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")).withColumn("j", F.pmod(F.xxhash64("fp", F.lit(1)), F.col("others")).cast("int"))
     across = rows.withColumn("j", F.explode(F.sequence(F.lit(0), F.col("others") - 1)))
-    down = rows.where("label <> main").withColumn("i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    down = rows.where((F.col("label") != F.col("main")) | (F.col("c") == 1)).withColumn("i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
     keep = ["root", "fp", "label", "items", "i", "j"]
     return across.select(*keep).union(down.select(*keep)).select(F.xxhash64("root", "i", "j").alias("root"), "fp", "label", "items")
 
@@ -486,18 +507,21 @@ def join_spaces(sets: DataFrame, bound: Bound, n: int, members: int, shingles: i
     out, notes = [], []
     todo = sets.withColumn("label", F.col("fp"))
     for k in range(ROUNDS + 1):
-        stat = todo.groupBy("root").agg(F.count(F.lit(1)).alias("m"), (F.sum(F.octet_length("items")) / 8).alias("load"))
-        large = cut(stat.where((F.col("m") > members) | (F.col("load") > shingles)).select("root", F.greatest("m", F.ceil(F.col("load") * members / shingles)).alias("m")))
+        group = todo.groupBy("root", "label").agg(F.count(F.lit(1)).alias("c"), (F.sum(F.octet_length("items")) / 8).alias("load"))
+        stat = group.groupBy("root").agg(F.sum("c").alias("m"), F.sum("load").alias("load"), F.max(F.struct("c", "label")).alias("top"))
+        large = stat.where((F.col("m") > members) | (F.col("load") > shingles))
+        large = cut(large.select("root", F.greatest("m", F.ceil(F.col("load") * members / shingles)).cast("bigint").alias("m"), F.col("top.label").alias("main"), F.col("top.c").alias("c")))
         spaces = large.count()
         if not spaces:
             out.append(solve(todo, bound, n))
             break
         big = todo.join(hinted(large), "root")
         out.append(solve(todo.join(hinted(large), "root", "left_anti"), bound, n))
-        if k == ROUNDS:
-            out.append(solve(dealt_blocks(big), bound, n))
+        last = F.lit(k == ROUNDS) | ((F.col("c") > 1) & (F.col("m") - F.col("c") <= members))
+        out.append(solve(dealt_blocks(big.where(last)), bound, n))
+        if large.where(~last).isEmpty():
             break
-        links, todo = voronoi_round(big, bound, k, n)
+        links, todo = voronoi_round(big.where(~last), bound, k, n)
         todo = cut(todo)
         notes.append({"spaces": spaces, "sets": big.count(), "copies": todo.count()})
         out.append(links)
@@ -562,10 +586,13 @@ def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, member
 
 
 def row_clusters(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """(row, cluster) of rows with words: the hash of id and text, and a number that linked rows share, whatever their ids."""
-    base, _, final = _linked(docs, words, num, den)
-    rows = base.where("n_shingles > 0").select("row", "fp").distinct()
-    return rows.join(final.withColumnRenamed("id", "fp"), "fp", "left").select("row", F.coalesce("root", "fp").alias("cluster"))
+    """(row, cluster) of rows that may have near copies: the hash of id and text, and a number that rows share whatever their ids.
+    Clusters are connected candidates: they hold every pair within the bound, unverified, and now and then a pair beyond it."""
+    tune(docs.sparkSession)
+    found = cut(candidate_links(docs, words, Bound(num, den), with_rows=True))
+    label = hinted(components(found.where("kind = 1")).withColumnRenamed("id", "fp"))
+    rows = found.where("kind = 2").select(F.col("a").alias("row"), F.col("b").alias("fp")).distinct()
+    return rows.join(label, "fp", "left").select("row", F.coalesce("root", "fp").alias("cluster"))
 
 
 def keep_first(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
