@@ -321,25 +321,23 @@ def edges(sorted_key: np.ndarray) -> np.ndarray:
 # ---------------------------------------------------------------- components
 
 
-def components(links: DataFrame, max_rounds: int = 40) -> DataFrame:
+def components(links: DataFrame) -> DataFrame:
     """(a bigint, b bigint) -> (id, root): the least id that links reach, for every id in a link.
 
-    Alternates a hook of each root under the least root that it touches with
-    pointer jumping, so rounds grow with the logarithm of the longest chain.  Each
-    round is written to the shared folder; nothing is collected but a count.
+    Each round hooks every group of one label under the least label that it touches, and that one's
+    group under the next, so rounds grow with the logarithm of the longest chain.  Each round is written
+    to the shared folder; nothing is collected but a flag.  Labels are broadcast while their
+    counted bytes are few; beyond, both sides are shuffled.
     """
     both = cut(links.select("a", "b").where("a <> b").union(links.select(F.col("b").alias("a"), F.col("a").alias("b")).where("a <> b")).distinct())
-    label = both.groupBy(F.col("a").alias("id")).agg(F.least(F.min("b"), F.first("a")).alias("root"))
-    label = cut(label)
-    for _ in range(max_rounds):
-        near = both.join(label.select(F.col("id").alias("b"), F.col("root").alias("near")), "b").groupBy(F.col("a").alias("id")).agg(F.min("near").alias("near"))
-        seen = label.join(near, "id").select("id", "root", F.least("root", "near").alias("low"))
+    label = cut(both.groupBy(F.col("a").alias("id")).agg(F.least(F.min("b"), F.first("a")).alias("root")))
+    known = F.broadcast if label.count() * 32 <= SMALL_BYTES else (lambda table: table)
+    while True:
+        near = both.join(known(label.select(F.col("id").alias("b"), F.col("root").alias("near"))), "b").groupBy(F.col("a").alias("id")).agg(F.min("near").alias("near"))
+        seen = cut(near.join(known(label), "id").select("id", "root", F.least("root", "near").alias("low")))
         hook = seen.groupBy("root").agg(F.min("low").alias("to"))
-        new = seen.join(hook, "root").select("id", "root", F.least("low", "to").alias("to"))
-        jump = new.select(F.col("id").alias("to"), F.col("to").alias("next"))
-        nxt = cut(new.join(jump, "to").select("id", "root", F.least("to", "next").alias("new")))
-        moved = nxt.where("new <> root").limit(1).count()
-        label = nxt.select("id", F.col("new").alias("root"))
-        if not moved:
+        new = seen.select("id", "root").join(known(hook), "root").join(known(hook.select(F.col("root").alias("to"), F.col("to").alias("next"))), "to")
+        nxt = cut(new.select("id", "root", F.least("to", "next").alias("new")))
+        if nxt.where("new <> root").isEmpty():
             return label
-    raise RuntimeError("components did not settle")
+        label = nxt.select("id", F.col("new").alias("root"))
