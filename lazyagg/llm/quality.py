@@ -1,7 +1,7 @@
 """Quality rules with cross-document line frequency.
 
-Two parts meet by document id.  Text statistics come from one pass over each text.
-Line frequency hashes normalised lines (blanks trimmed and squeezed, ASCII lower
+Text statistics and the words of common lines come from one pass over each text, so each row is judged
+by itself, whatever ids rows share.  Line frequency hashes normalised lines (blanks trimmed and squeezed, ASCII lower
 case, digits as one class), counts the distinct documents of each host that hold a
 line, removes lines above the limits, and rejects a document when too little is left.
 
@@ -53,28 +53,24 @@ def repeated_words(chunk: Chunk, word_hash: np.ndarray, row: np.ndarray, n: int
     return per_row(row[inside], chunk.n)
 
 
-def stats(docs: DataFrame) -> DataFrame:
-    """doc_id and the five counts of the base rules."""
+COUNTS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
 
-    def run(batches):
-        for c in chunks(batches):
-            s, e, row = c.runs(IS_WORD[c.data])
-            span = Spans(c.data)
-            words = per_row(row, c.n)
-            points = np.concatenate([[0], np.cumsum(IS_WORD[c.data] & ((c.data & 0xC0) != 0x80))])
-            signs = np.concatenate([[0], np.cumsum(IS_SYMBOL[c.data])])
-            ls, le, lrow, _ = c.lines()
-            full = np.searchsorted(s, le) > np.searchsorted(s, ls)
-            lrow = lrow[full]
-            key = fmix(span.hash(ls[full], le[full]) + (lrow.astype(np.uint64) + np.uint64(1)) * MIX_A)
-            _, first = np.unique(key, return_index=True)
-            dup = per_row(lrow, c.n) - per_row(lrow[first], c.n)
-            yield pa.RecordBatch.from_arrays(
-                [c.rows.column("doc_id"), *(pa.array(x.astype(np.int64)) for x in (words, points[c.off[1:]] - points[c.off[:-1]], signs[c.off[1:]] - signs[c.off[:-1]], dup, repeated_words(c, span.hash(s, e), row)))],
-                names=["doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"],
-            )
 
-    return ids_and_text(docs).mapInArrow(run, "doc_id bigint, n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint")
+def row_counts(c: Chunk) -> list[np.ndarray]:
+    """The five counts of the base rules, for each row of a chunk."""
+    s, e, row = c.runs(IS_WORD[c.data])
+    span = Spans(c.data)
+    words = per_row(row, c.n)
+    points = np.concatenate([[0], np.cumsum(IS_WORD[c.data] & ((c.data & 0xC0) != 0x80))])
+    signs = np.concatenate([[0], np.cumsum(IS_SYMBOL[c.data])])
+    ls, le, lrow, _ = c.lines()
+    full = np.searchsorted(s, le) > np.searchsorted(s, ls)
+    lrow = lrow[full]
+    key = fmix(span.hash(ls[full], le[full]) + (lrow.astype(np.uint64) + np.uint64(1)) * MIX_A)
+    _, first = np.unique(key, return_index=True)
+    dup = per_row(lrow, c.n) - per_row(lrow[first], c.n)
+    out = (words, points[c.off[1:]] - points[c.off[:-1]], signs[c.off[1:]] - signs[c.off[:-1]], dup, repeated_words(c, span.hash(s, e), row))
+    return [x.astype(np.int64) for x in out]
 
 
 def normal_lines(c: Chunk):
@@ -138,57 +134,52 @@ def common_lines(docs: DataFrame, min_docs: int, min_share: float) -> DataFrame:
     return often.join(hosts, "host").where(F.col("docs") >= min_share * F.col("in_host")).select("host", "key", "docs")
 
 
-def left_words(docs: DataFrame, lines: DataFrame) -> DataFrame:
-    """(doc_id, removed): words in lines above the limits, for documents that have such lines."""
-    tune(docs.sparkSession)
-    src = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), "text", F.col("source").cast("string").alias("source"))
+def counted(docs: DataFrame, lines: DataFrame) -> DataFrame:
+    """doc_id, the five counts, and removed, the words in lines above the limits, for every row."""
+    src = ids_and_text(docs, F.col("source").cast("string").alias("source"))
     most = BROADCAST_BYTES // 16
     few = lines.count() <= most
     got = (lines if few else lines.orderBy(F.desc("docs"), "host", "key").limit(most)).select("host", "key").toPandas()
     held = docs.sparkSession.sparkContext.broadcast(np.sort(fmix(got["key"].to_numpy(np.int64).view(np.uint64) ^ fmix(got["host"].to_numpy(np.int64).view(np.uint64)))))
+    counts = ", ".join(f"{k} bigint" for k in COUNTS)
     if few:
 
         def run(batches):
             for c in chunks(batches):
                 key, row, _, words = normal_lines(c)
                 bad = np.isin(fmix(key ^ fmix(_hosts(c)[row])), held.value)
-                yield pa.RecordBatch.from_arrays([c.rows.column("doc_id"), pa.array(per_row(row, c.n, words * bad))], names=["doc_id", "removed"])
+                yield pa.RecordBatch.from_arrays([c.rows.column("doc_id"), *map(pa.array, row_counts(c)), pa.array(per_row(row, c.n, words * bad))], names=["doc_id", *COUNTS, "removed"])
 
-        return src.mapInArrow(run, "doc_id bigint, removed bigint").where("removed > 0").groupBy("doc_id").agg(F.max("removed").alias("removed"))
+        return src.mapInArrow(run, f"doc_id bigint, {counts}, removed bigint")
 
     def spread(batches):
         for c in chunks(batches):
             key, row, _, words = normal_lines(c)
             host = _hosts(c)[row]
             hit = np.isin(fmix(key ^ fmix(host)), held.value)
-            # what the frequent lines take comes as one record of the row, under a key of its own
-            sums = per_row(row[hit], c.n, words[hit])
-            mine = np.flatnonzero(sums)
-            own = fmix(c.rows.column("row").to_numpy().view(np.uint64)[mine])
-            at = np.concatenate([row[~hit], mine])
+            # a row's counts, and what the frequent lines take, come as one record under a key of its own
+            place = c.rows.column("row").to_numpy()
+            own = fmix(place.view(np.uint64))
+            rest = int((~hit).sum())
+            none = lambda x: pa.concat_arrays([pa.nulls(rest, pa.int64()), pa.array(x)])  # noqa: B023, E731
             yield pa.RecordBatch.from_arrays(
                 [
-                    c.rows.column("doc_id").take(pa.array(at)), c.rows.column("row").take(pa.array(at)), pa.array(np.concatenate([host[~hit], own]).view(np.int64)),
-                    pa.array(np.concatenate([key[~hit], own]).view(np.int64)), pa.array(np.concatenate([words[~hit], sums[mine]]).astype(np.int64)), pa.array(np.arange(len(at)) >= len(at) - len(mine)),
+                    pa.array(np.concatenate([place[row[~hit]], place])), pa.array(np.concatenate([host[~hit], own]).view(np.int64)), pa.array(np.concatenate([key[~hit], own]).view(np.int64)),
+                    pa.array(np.concatenate([words[~hit], per_row(row[hit], c.n, words[hit])]).astype(np.int64)), pa.array(np.arange(rest + c.n) >= rest),
+                    pa.concat_arrays([pa.nulls(rest, pa.int64()), c.rows.column("doc_id")]), *map(none, row_counts(c)),
                 ],
-                names=["doc_id", "row", "host", "key", "words", "sure"],
+                names=["row", "host", "key", "words", "own", "doc_id", *COUNTS],
             )
 
-    each = src.withColumn("row", F.monotonically_increasing_id()).mapInArrow(spread, "doc_id bigint, row bigint, host bigint, key bigint, words bigint, sure boolean")
-    each = each.join(lines.select("host", "key", F.lit(True).alias("common")), ["host", "key"], "left").where("sure or common")
-    # row tells repeated rows apart; the largest of them stands for the id
-    return each.groupBy("doc_id", "row").agg(F.sum("words").alias("removed")).groupBy("doc_id").agg(F.max("removed").alias("removed"))
+    each = src.withColumn("row", F.monotonically_increasing_id()).mapInArrow(spread, f"row bigint, host bigint, key bigint, words bigint, own boolean, doc_id bigint, {counts}")
+    each = each.join(lines.select("host", "key", F.lit(True).alias("common")), ["host", "key"], "left").where("own or common")
+    return each.groupBy("row").agg(F.max("doc_id").alias("doc_id"), *(F.max(k).alias(k) for k in COUNTS), F.sum("words").alias("removed")).drop("row")
 
 
 def assess(docs: DataFrame, min_docs: int = 10, min_share: float = 0.0, least_left: float = 0.3) -> DataFrame:
     """Base counts, base_failed, the words that line frequency leaves, and kept, for every row."""
     tune(docs.sparkSession)
-    base = stats(docs).withColumn("base_failed", (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words")))
-    gone = left_words(docs, cut(common_lines(docs, min_docs, min_share)))
-    left = F.col("n_words") - F.coalesce("removed", F.lit(0))
-    return (
-        base.join(gone.withColumnRenamed("doc_id", "gone_id"), F.col("doc_id").eqNullSafe(F.col("gone_id")), "left")
-        .withColumn("n_left_words", left)
-        .withColumn("kept", ~F.col("base_failed") & (left >= least_left * F.col("n_words")))
-        .select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_left_words")
-    )
+    base = counted(docs, cut(common_lines(docs, min_docs, min_share)))
+    left = F.col("n_words") - F.col("removed")
+    failed = (F.col("n_words") < 10) | (100 * F.col("n_repeat_words") > 20 * F.col("n_words"))
+    return base.select("doc_id", *COUNTS, failed.alias("base_failed"), (~failed & (left >= least_left * F.col("n_words"))).alias("kept"), left.alias("n_left_words"))

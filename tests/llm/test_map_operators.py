@@ -57,6 +57,18 @@ def test_line_limit_does_not_rise_with_the_host(spark, limit, monkeypatch):
     assert all(got[k] == (k < 1000) for k in got) and len(got) == len(rows)
 
 
+@pytest.mark.parametrize("limit", [8 << 20, 16])
+def test_rows_that_share_an_id_keep_their_own_counts(spark, limit, monkeypatch):
+    monkeypatch.setattr(quality, "BROADCAST_BYTES", limit)
+    often = "this line of eight words is in many"
+    own = [" ".join(f"k{k}w{j}" for j in range(n)) for k, n in enumerate((10, 14, 12))]
+    rows = [(5, f"{own[0]}\n{often}", "h"), (5, own[1], "h"), (None, f"{own[2]}\n{often}", "h"), (None, own[1], "h")]
+    rows += [(100 + k, f"{often}\nother {k}", "h") for k in range(10)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, source string")
+    got = sorted((r["doc_id"] or -1, r["n_words"], r["n_left_words"]) for r in quality.assess(docs).collect() if r["doc_id"] in (5, None))
+    assert got == [(-1, 14, 14), (-1, 20, 12), (5, 14, 14), (5, 18, 10)]
+
+
 # ------------------------------------------------------------ op3
 
 
