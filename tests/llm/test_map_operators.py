@@ -112,6 +112,34 @@ def test_network_learns_and_gradient(spark):
     assert ((net.probability(x[400:]) >= 0.5) == (y[400:] > 0)).mean() > 0.93
 
 
+def test_base_spans_against_plain(spark, tiny, small):
+    """Rules of every whole text by the patterns alone, on real rows, odd ones and texts full of secrets."""
+    many = " ".join(f"token=abcdefgh{k} q{k}Zx{k * 7}Yw{k * 13}V " for k in range(4000))
+    docs = odd_docs(spark, extra=[(902, many, "en", "s0"), (903, "x " * 600_000 + "secret: abcdefgh12 AKIA" + "Q" * 16, "en", "s0")])
+    docs = docs.select("doc_id", "text").union(spark.read.parquet(f"{tiny}/documents.parquet").select("doc_id", "text"))
+    net = secrets.fit(spark.read.parquet(f"{small}/documents.parquet"))
+    assert net.report["recall"] >= secrets.RECALL and net.report["false_alarms"] < 0.1 and net.report["corpus_windows"] > 0
+    rules = [("assign", re.compile(r"(?ai)(password|passwd|secret|token|api_?key)[\"']?\x20*[:=]\x20*[\"']?([A-Za-z0-9+/_.=-]+)"), 2, 8), ("access", re.compile("AKIA[A-Z0-9]+"), 0, 16), ("hex", re.compile("[0-9a-f]+"), 0, 32)]
+    want = []
+    for r in docs.collect():
+        spans = [(m.start(), k, kind, m.end()) for k, (kind, p, g, least) in enumerate(rules) for m in p.finditer(r["text"] or "") if len(m.group(g)) >= least]
+        base = ",".join(f"{kind}:{a}:{b}" for a, _, kind, b in sorted(spans))
+        n = Counter(kind for _, _, kind, _ in spans)
+        want.append((r["doc_id"], n["assign"], n["access"], n["hex"], hashlib.sha256(base.encode()).hexdigest()))
+    got = secrets.digest(secrets.scan(docs, net))
+    assert rows_of(got.select("doc_id", "n_assign", "n_access", "n_hex", "base_sha256")) == sorted(want, key=repr)
+    added = {r["doc_id"]: r["n_cnn"] for r in got.collect()}
+    assert added[902] > 3000  # keys without a keyword, each judged by the network
+
+
+def test_sweep_finds_overlaps():
+    r = np.random.default_rng(2)
+    for _ in range(300):
+        taken = [(int(a), int(a + n), "x") for a, n in zip(r.integers(0, 60, 6), r.integers(1, 9, 6), strict=True)]
+        spans = sorted((int(a), int(a + n)) for a, n in zip(r.integers(0, 60, 6), r.integers(1, 9, 6), strict=True))
+        assert secrets.outside(spans, taken) == [not any(x < b and a < y for x, y, _ in taken) for a, b in spans]
+
+
 # ------------------------------------------------------------ op5
 
 
