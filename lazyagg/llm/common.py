@@ -69,9 +69,11 @@ def parts(df: DataFrame, mb: int = 16, grow: float = 1.0) -> int:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """A fresh folder below spark.checkpoint.dir; only where that is unset (tests), a local one."""
+    """A fresh folder below spark.checkpoint.dir; only where that is unset and no cluster is used (tests), a local one."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         import tempfile
 
         base = "file://" + tempfile.gettempdir() + "/lazyagg-checkpoints"

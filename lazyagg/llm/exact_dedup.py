@@ -27,13 +27,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import MIX_A, U64, Chunk, Spans, bucket_of, chunks, cut, edges, fmix, ids_and_text, parts, trim, tune
+from .common import MIX_A, U64, Chunk, Spans, bucket_of, chunks, cut, edges, fmix, hinted, ids_and_text, parts, trim, tune
 from .suffix_groups import suffix_array
 
 LENGTH, SIDE, GRAM = 200, 64, 8
 WINDOW = 56
 LEFT, RIGHT = WINDOW - 1, LENGTH - 2 * SIDE  # bytes beyond the sides that strings of an anchor can take
 BLOCK = 7
+#: Rows of 40 bytes each, so 80 MB, that may be broadcast.
 SMALL = 2_000_000
 REC = np.dtype([("key", "<u8"), ("around", "<u8"), ("row", "<i8"), ("at", "<i4"), ("many", "?")])
 SPAN = np.dtype([("row", "<i8"), ("lo", "<i4"), ("hi", "<i4")])
@@ -347,9 +348,7 @@ def covered(starts: bytes | None, n: int) -> list[tuple[int, int]]:
 
 def remove(docs: DataFrame) -> DataFrame:
     """doc_id, n_bytes, removed (start, end) runs, kept bytes' SHA-256 and the kept bytes, for every row."""
-    found = repeats(docs)
-    if found.count() <= SMALL // 8:
-        found = F.broadcast(found)
+    found = hinted(repeats(docs))
     kind = pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())]))
 
     def run(batches):

@@ -6,8 +6,9 @@ sizes.  Nystroem landmarks approximate it, and one-versus-rest kernel ridge
 regression learns a function for each language.  Scoring is two batched products:
 presence rows by landmark rows, then kernel rows by the dual weights.
 
-Learning takes at most ``PER_LANG`` texts of each language, those with the least hash
-of the id (a documented bound for a fitted classifier); prediction covers every text.
+Learning takes at most ``PER_LANG`` texts of at most ``TEXT_BYTES`` of each of the ``MAX_LANGS`` most frequent
+languages, those with the least hash of the id (documented bounds for a fitted classifier, which hold what
+reaches the driver under about 2 * PER_LANG * TEXT_BYTES a language); prediction covers every whole text.
 
 Defined results: a null text, or one without a letter, is ``und`` with score 0, and
 so is everything when nothing can be learned; repeated rows are scored alike.
@@ -22,7 +23,7 @@ from pyspark.sql import functions as F
 
 from .common import IS_ALNUM, LOWER, Chunk, chunks, ids_and_text, tune
 
-PER_LANG = 300
+PER_LANG, TEXT_BYTES, MAX_LANGS = 300, 64 << 10, 200
 LANDMARKS = 32
 RIDGE = 1e-2
 #: Bits of the feature index for n-grams of 1 to 4 bytes.
@@ -78,13 +79,13 @@ class Ridge:
 
 def sample(docs: DataFrame, learn: Column, per_lang: int) -> list[tuple[str, str]]:
     """At most per_lang (text, lang) of each language, by the least hash of id and text.
-    The hash limit comes from counts over all rows, so about four times as many rows reach the driver."""
-    rows = docs.where(learn & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    count = rows.groupBy("lang").count().collect()
+    The hash limit comes from counts over all rows, so about twice as many rows reach the driver."""
+    rows = docs.where(learn & F.col("lang").isNotNull() & (F.octet_length("text") <= TEXT_BYTES))
+    count = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(MAX_LANGS).collect()
     if not count:
         return []
     unit = F.pmod(F.xxhash64("doc_id", F.octet_length("text")), F.lit(1 << 40))
-    top = F.create_map(*[F.lit(x) for r in count for x in (r[0], min(1 << 40, int((1 << 40) * min(1.0, 4 * per_lang / r[1]))))])
+    top = F.create_map(*[F.lit(x) for r in count for x in (r[0], min(1 << 40, int((1 << 40) * min(1.0, 2 * per_lang / r[1]))))])
     got = rows.where(unit < top[F.col("lang")]).select("lang", unit.alias("u"), "text").collect()
     out = []
     for lang in sorted({r[0] for r in got}):

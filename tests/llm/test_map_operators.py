@@ -6,6 +6,7 @@ import numpy as np
 import pytest
 from helpers import WORD, empty_docs, lower, odd_docs, rows_of
 from lazyagg.llm import decontaminate, langid, packing, quality, registry, secrets
+from pyspark.sql import functions as F
 
 
 # ------------------------------------------------------------ op1
@@ -174,6 +175,38 @@ def test_kernel_matches_sets():
             assert abs(float(phi[i] @ phi[j]) - want) < 1e-5
 
 
+def test_predictions_against_a_plain_kernel(spark, tiny, monkeypatch):
+    """Kernel values from sets of n-grams, landmarks and ridge regression spelled out; languages equal, scores close (n-grams are hashed)."""
+    docs = spark.read.parquet(f"{tiny}/documents.parquet")
+    learnt = langid.sample(docs.select("doc_id", "text", "lang"), ~langid.held_out(5, 0), 20)
+    texts, langs = [t for t, _ in learnt], [x for _, x in learnt]
+    net = langid.Ridge(texts, langs, landmarks=6, ridge=0.01)
+    grams = lambda t: [{b[k : k + n] for k in range(len(b) - n + 1)} for n in range(1, 5) for b in [lower(t).encode()]]
+    kernel = lambda x, y: sum(len(a & b) / (len(a) * len(b)) ** 0.5 for a, b in zip(x, y, strict=True) if a and b) / 4
+    names = sorted(set(langs))
+    land = [k for x in names for k in [j for j, y in enumerate(langs) if y == x][:6]]
+    sets = [grams(t) for t in texts]
+    k_nm = np.array([[kernel(x, sets[j]) for j in land] for x in sets])
+    val, vec = np.linalg.eigh(k_nm[land])
+    keep = val > 1e-8 * val[-1]
+    root = vec[:, keep] / np.sqrt(val[keep])
+    z, y = k_nm @ root, np.array([names.index(x) for x in langs])
+    share = (1 / np.bincount(y)[y])[:, None]
+    w = np.linalg.solve((z * share).T @ z + 0.01 * np.eye(z.shape[1]), (z * share).T @ np.where(y[:, None] == np.arange(len(names)), 1.0, -1.0))
+    got = {r["doc_id"]: r for r in langid.predict(docs, net).collect()}
+    same, gap, n = 0, 0.0, 0
+    for r in docs.limit(80).collect():
+        s = np.array([kernel(grams(r["text"]), sets[j]) for j in land]) @ root @ w
+        if got[r["doc_id"]]["lang_pred"] == "und":
+            continue
+        n += 1
+        same += names[int(s.argmax())] == got[r["doc_id"]]["lang_pred"]
+        gap = max(gap, abs(float(np.clip((s.max() + 1) / 2, 0, 1)) - got[r["doc_id"]]["score"]))
+    assert n > 60 and same >= n - 2 and gap < 0.1
+    monkeypatch.setattr(langid, "TEXT_BYTES", 10)
+    assert all(len(t.encode()) <= 10 for t, _ in langid.sample(docs.select("doc_id", "text", "lang"), F.lit(True), 20))
+
+
 # ------------------------------------------------------------ op6
 
 
