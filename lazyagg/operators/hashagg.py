@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
-from .kernel import Shape, States, concat, fold, sort_by_hash
+from .kernel import Shape, States, concat, fold, is_list, sort_by_hash
 
 GROUP, LOAD, SHARED_LOAD, START = 48, 0.8, 0.5, 1024
 BIG, SMALL = np.iinfo(np.int64).max, np.iinfo(np.int64).min
@@ -58,7 +58,7 @@ class Members:
     def merge(self, at: np.ndarray, s: States) -> None:
         k = 0
         for _, merge in self.shape.fields:
-            if merge == "list":
+            if is_list(merge):
                 k += 1
                 continue
             x, ok = pc.fill_null(s.cols[k], 0).to_numpy(zero_copy_only=False).astype(np.int64), pc.is_valid(s.cols[k]).to_numpy(zero_copy_only=False)

@@ -11,6 +11,15 @@ import pyarrow.compute as pc
 from ..functions import varints
 
 
+def keeps(merge: str) -> int:
+    """k of a merge that keeps the k largest entries, else 0."""
+    return int(merge[3:]) if merge.startswith("top") and merge[3:].isdigit() else 0
+
+
+def is_list(merge: str) -> bool:
+    return merge in ("list", "set") or keeps(merge) > 0
+
+
 @dataclass(frozen=True)
 class Shape:
     """Fields of a state as a task sees them: (name, merge), an argmin with its order column first."""
@@ -23,7 +32,7 @@ class Shape:
 
     @property
     def columns(self) -> list[tuple[str, str]]:
-        return [c for n, m in self.fields for c in ([(f"{n}_by", "int"), (n, "int")] if m == "argmin" else [(n, "list" if m == "list" else "int")])]
+        return [c for n, m in self.fields for c in ([(f"{n}_by", "int"), (n, "int")] if m == "argmin" else [(n, "list" if is_list(m) else "int")])]
 
     @property
     def plain(self) -> list[int]:
@@ -80,6 +89,22 @@ def _ints(col: pa.Array, fill: int) -> np.ndarray:
     return pc.fill_null(col, fill).to_numpy(zero_copy_only=False).astype(np.int64)
 
 
+def _reduced(data: np.ndarray, edge: np.ndarray, k: int) -> tuple[np.ndarray, pa.Buffer]:
+    """Entries of each group, sorted: the k largest, or with k = 0 the distinct ones."""
+    count = np.diff(edge) // 8
+    value = np.frombuffer(data[edge[0] : edge[-1]].tobytes(), ">i8").astype(np.int64)
+    group = np.repeat(np.arange(len(count)), count)
+    order = np.lexsort((value, group))
+    value, group = value[order], group[order]
+    if k:
+        keep = np.cumsum(count)[group] - np.arange(len(value)) <= k
+    else:
+        keep = np.ones(len(value), bool)
+        keep[1:] = (value[1:] != value[:-1]) | (group[1:] != group[:-1])
+    left = np.bincount(group[keep], minlength=len(count))
+    return np.concatenate([[0], 8 * np.cumsum(left)]).astype(np.int64), pa.py_buffer(value[keep].astype(">i8").tobytes())
+
+
 def fold(s: States, shape: Shape, counters: dict | None = None) -> States:
     """Merge equal keys of hash-sorted states: one state for each (hash, key), still in hash order.
 
@@ -118,12 +143,14 @@ def fold(s: States, shape: Shape, counters: dict | None = None) -> States:
             k += 2
             continue
         col = s.cols[k].take(pa.array(order))
-        if merge == "list":
+        if is_list(merge):
             off = np.frombuffer(col.cast(pa.large_binary()).buffers()[1], np.int64)
             flat = col.cast(pa.large_binary())
             start = off[flat.offset : flat.offset + n + 1]
             edge = np.append(start[first], start[n])
             data = flat.buffers()[2]
+            if merge != "list" and data is not None:
+                edge, data = _reduced(np.frombuffer(data, np.uint8), edge, keeps(merge))
             cols.append(pa.Array.from_buffers(pa.large_binary(), len(first), [None, pa.py_buffer(edge.tobytes()), data]).cast(pa.binary()))
         else:
             f = {"sum": np.add, "min": np.minimum, "max": np.maximum}[merge]

@@ -3,7 +3,7 @@
 A state has a key and fields; each field has a start value, a merge that is commutative
 and associative, and the whole has a finish.  Fields are 64-bit integers merged by ``sum``,
 ``min`` or ``max``; pairs merged by ``argmin``; or lists merged by ``list`` (all entries,
-sorted when finished).  The same declaration drives the built-in aggregates of Spark
+sorted when finished), ``set`` (distinct entries) or ``top3`` and the like (the three largest), which stay as small as their results.  The same declaration drives the built-in aggregates of Spark
 and the Arrow kernels of the tree.
 """
 
@@ -16,8 +16,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.hashing import hash32
+from .kernel import is_list, keeps
 
-MERGES = ("sum", "min", "max", "argmin", "list")
+MERGES = ("sum", "min", "max", "argmin", "list", "set")
 
 
 @dataclass(frozen=True)
@@ -29,7 +30,7 @@ class Field:
     init: Column | tuple[Column, Column]
 
     def __post_init__(self):
-        if self.merge not in MERGES:
+        if self.merge not in MERGES and not keeps(self.merge):
             raise ValueError(f"unknown merge {self.merge}")
 
     @property
@@ -38,7 +39,7 @@ class Field:
 
     @property
     def kind(self) -> str:
-        return "binary" if self.merge == "list" else "bigint"
+        return "binary" if is_list(self.merge) else "bigint"
 
 
 @dataclass(frozen=True)
@@ -53,7 +54,7 @@ class StateSpec:
 
     @property
     def unbounded(self) -> bool:
-        return any(f.merge == "list" for f in self.fields)
+        return any(is_list(f.merge) for f in self.fields)
 
     def ddl(self) -> str:
         return ", ".join(f"`{c}` {f.kind}" for f in self.fields for c in f.columns)
@@ -85,7 +86,7 @@ class StateSpec:
         for f in self.fields:
             if f.merge == "argmin":
                 cols += [f.init[0].cast("bigint").alias(f.columns[0]), f.init[1].cast("bigint").alias(f.name)]
-            elif f.merge == "list":
+            elif is_list(f.merge):
                 cols.append(F.when(f.init.isNotNull(), F.unhex(F.lpad(F.hex(f.init.cast("bigint")), 16, "0"))).otherwise(F.lit(b"")).alias(f.name))
             else:
                 cols.append(f.init.cast("bigint").alias(f.name))
@@ -114,6 +115,11 @@ class StateSpec:
             if f.merge == "argmin":
                 by = F.min(F.struct(f.columns[0], f.name))
                 out += [by[f.columns[0]].alias(f.columns[0]), by[f.name].alias(f.name)]
+            elif is_list(f.merge) and f.merge != "list":
+                every = F.flatten(F.transform(F.collect_set(F.hex(c)) if f.merge == "set" else F.collect_list(F.hex(c)), lambda h: F.regexp_extract_all(h, F.lit("(.{16})"), F.lit(1))))
+                whole = F.sort_array(F.transform(every, lambda h: F.conv(h, 16, -10).cast("bigint")), asc=f.merge == "set")
+                kept = F.array_distinct(whole) if f.merge == "set" else F.slice(whole, 1, keeps(f.merge))
+                out.append(F.unhex(F.array_join(F.transform(kept, lambda x: F.lpad(F.hex(x), 16, "0")), "")).alias(f.name))
             elif f.merge == "list":
                 out.append(F.unhex(F.array_join(F.array_sort(F.collect_list(F.hex(c))), "")).alias(f.name))
             else:
@@ -124,7 +130,7 @@ class StateSpec:
         """Keys in their own types and fields finished: lists as sorted arrays, then the caller's expressions."""
         cols = []
         for f in self.fields:
-            if f.merge == "list":
+            if is_list(f.merge):
                 at = F.sequence(F.lit(0), F.floor(F.octet_length(f.name) / 8).cast("int") - 1)
                 part = F.transform(at, _entry(f.name))
                 cols.append(F.when(F.octet_length(f.name) == 0, F.array().cast("array<bigint>")).otherwise(F.array_sort(part)).alias(f.name))
@@ -171,8 +177,8 @@ def list_state(key: Sequence[str], name: str, x: Column) -> StateSpec:
 
 
 def distinct_state(key: Sequence[str], name: str, x: Column) -> StateSpec:
-    """A list whose finish drops repeats."""
-    return StateSpec(key, [Field(name, "list", x)], {name: F.array_distinct(F.col(name))})
+    """The distinct values: merges drop repeats, so a hot key holds each value once."""
+    return StateSpec(key, [Field(name, "set", x)], {name: F.array_distinct(F.col(name))})
 
 
 def argmin_state(key: Sequence[str], name: str, order: Column, value: Column) -> StateSpec:
@@ -181,8 +187,8 @@ def argmin_state(key: Sequence[str], name: str, order: Column, value: Column) ->
 
 
 def topk_state(key: Sequence[str], name: str, x: Column, k: int) -> StateSpec:
-    """The k largest values, as the end of the sorted list."""
-    return StateSpec(key, [Field(name, "list", x)], {name: F.slice(F.reverse(F.col(name)), 1, k)})
+    """The k largest values: a merge keeps k entries, so a hot key's state stays that small."""
+    return StateSpec(key, [Field(name, f"top{k}", x)], {name: F.slice(F.reverse(F.col(name)), 1, k)})
 
 
 def check_merge_laws(spec: StateSpec, sample: DataFrame, trials: int = 3) -> int:

@@ -65,6 +65,7 @@ class LazyTree:
         self.stats = dict.fromkeys(("records", "packs", "unpacks", "bytes_in", "bytes_out", "sorts", "fold_in", "fold_out", "spills", "splits", "blocked_s", "collision_runs", "peak_bytes", "peak_states"), 0)
         self.by_column: dict[str, list[int]] = {}
         self.memory, self.policy, self.dir, self.clock, self.touched = memory_bytes, spill_policy, None, 0, {}
+        self.held_bytes = self.held_states = self.inside_bytes = 0
         self.stats |= {"spilled_fragments": 0, "spilled_bytes": 0, "peak_memory": 0}
 
     # ---- adding
@@ -117,6 +118,9 @@ class LazyTree:
         f = Fragment(s, self.shape, self.codec)
         self.stats["packs"] += 1
         self.stats["bytes_out"] += f.packed_bytes
+        self.held_bytes += f.packed_bytes
+        self.inside_bytes += f.packed_bytes
+        self.held_states += f.n
         for k, v in f.packed.items():
             a = self.by_column.setdefault(k, [0, 0])
             a[0] += f.raw.get(k, f.raw_bytes)
@@ -130,6 +134,10 @@ class LazyTree:
         self.stats["unpacks"] += len(parts)
         self.stats["bytes_in"] += sum(f.packed_bytes for f in node.fragments)
         for f in node.fragments:
+            self.held_bytes -= f.packed_bytes
+            self.held_states -= f.n
+            if f.path is None:
+                self.inside_bytes -= f.packed_bytes
             f.drop()
         node.fragments = []
         return self._fold(sort_by_hash(concat(parts)))
@@ -324,14 +332,12 @@ class LazyTree:
         return out
 
     def _note(self) -> None:
-        held = [f for level in self.levels() for n in level for f in n.fragments]
-        now = sum(f.packed_bytes for f in held) + self.filled
-        self.stats["peak_bytes"] = max(self.stats["peak_bytes"], now)
-        self.stats["peak_states"] = max(self.stats["peak_states"], sum(f.n for f in held))
-        inside = sum(f.packed_bytes for f in held if f.path is None)
-        if self.memory is not None and inside > self.memory:
-            inside = self._spill(inside)
-        self.stats["peak_memory"] = max(self.stats["peak_memory"], inside + self.filled)
+        """Running sums, so a root buffer costs the same however many fragments the tree holds."""
+        self.stats["peak_bytes"] = max(self.stats["peak_bytes"], self.held_bytes + self.filled)
+        self.stats["peak_states"] = max(self.stats["peak_states"], self.held_states)
+        if self.memory is not None and self.inside_bytes > self.memory:
+            self.inside_bytes = self._spill(self.inside_bytes)
+        self.stats["peak_memory"] = max(self.stats["peak_memory"], self.inside_bytes + self.filled)
 
     def _spill(self, inside: int) -> int:
         if self.dir is None:
@@ -378,6 +384,9 @@ class LazyTree:
             return set().union(*(walk(c, a, b, depth + 1) for c, a, b in zip(node.children, edges[:-1], edges[1:], strict=True)))
 
         assert len(walk(self.root, 0, 1 << 32, 0)) == 1
+        held = [f for level in self.levels() for n in level for f in n.fragments]
+        assert (self.held_bytes, self.held_states) == (sum(f.packed_bytes for f in held), sum(f.n for f in held))
+        assert self.inside_bytes == sum(f.packed_bytes for f in held if f.path is None)
         if finalized:
             seen = [(int(h), k) for s in self.iterate() for h, k in zip(s.hash, s.key.to_pylist(), strict=True)]
             assert len(seen) == len(set(seen)) and [h for h, _ in seen] == sorted(h for h, _ in seen)

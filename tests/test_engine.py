@@ -189,3 +189,17 @@ def test_hash_tables_hold_the_states(table, layout):
     assert got == want and t.n == len(want) == t.count["inserts"] and t.count["resizes"] > 0
     bits = t.stats()["bits_per_entry"]
     assert bits < 8 if table == "sparse" else bits >= 16
+
+
+@pytest.mark.parametrize("engine", ["catalyst", "tree"])
+def test_sets_and_tops_stay_as_small_as_their_results(spark, engine):
+    df = spark.range(6000).select((F.col("id") % 3).cast("string").alias("k"), (F.col("id") * 7919 % 50 - 25).alias("x"))
+    opt = {} if engine == "catalyst" else {"buffer_bytes": 4000, "fanout": 4}
+    got = {r["k"]: r["d"] for r in lazy.lazy_aggregate(df, spec.distinct_state(["k"], "d", F.col("x")), engine=engine, **opt).collect()}
+    assert got == {k: list(range(-25, 25)) for k in "012"}
+    top = {r["k"]: r["t"] for r in lazy.lazy_aggregate(df, spec.topk_state(["k"], "t", F.col("x"), 4), engine=engine, **opt).collect()}
+    assert all(v == sorted((x for x, in df.where(f"k = '{k}'").select("x").collect()), reverse=True)[:4] for k, v in top.items()) and len(top) == 3
+    for s in (spec.distinct_state(["k"], "d", F.col("x")), spec.topk_state(["k"], "t", F.col("x"), 4)):
+        folded = lazy.fold_root_buffers(s.states(df.coalesce(1)), s, 1 << 30).collect()
+        assert len(folded) == 3 and max(len(r[2]) for r in folded) <= 8 * 50
+        assert spec.check_merge_laws(s, df) == 0
