@@ -48,17 +48,17 @@ def measures(spark, repeats: tuple[int, int] = (3, 2)) -> dict:
     from lazyagg.operators.fragment import FragmentCodec
     from lazyagg.plans.prices import UNIT
     from lazyagg.sources.generator import synthetic_native
-    from lazyagg.workloads.words import grams, kmers, tokens
+    from lazyagg.workloads.words import grams, kmer_state, kmers, tokens
 
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     small = docs.where("doc_id % 8 = 0")
     work = {
         "words": (tokens(docs), "word"), "2-grams": (grams(docs, 2), "gram"), "25-mers": (kmers(small, 25, False), "kmer"),
-        "uniform words": (synthetic_native(spark, 100_000, 10), "key"), "events": (spark.read.parquet(f"{SF}/events.parquet").select("user_id"), "user_id"),
+        "uniform words": (synthetic_native(spark, 100_000, 10), "key"), "binomial words": (synthetic_native(spark, 100_000, 10, dist="binomial"), "key"), "events": (spark.read.parquet(f"{SF}/events.parquet").select("user_id"), "user_id"),
     }
     out = {}
     for name, (df, key) in work.items():
-        s = spec.count_state(key)
+        s = kmer_state() if key == "kmer" else spec.count_state(key)
         base = {"engine": "tree", "buffer_bytes": 4 << 20, "fanout": 64, "trees": 5}
         runs = {
             "lazy": lambda st, df=df, s=s, b=base: lazy.lazy_aggregate(df, s, with_stats=st, **b),
@@ -78,9 +78,13 @@ def measures(spark, repeats: tuple[int, int] = (3, 2)) -> dict:
         row["saving_pct"] = round(100 * (1 - best / min(row["sparse_inline"]["cost"], row["sparse_ptr"]["cost"])), 1)
         row["memory_saving_pct"] = round(100 * (1 - row["lazy"]["bytes_per_key"] / min(row["sparse_inline"]["bytes_per_key"], row["sparse_ptr"]["bytes_per_key"])), 1)
         out[name] = row
-    gen, s = synthetic_native(spark, 100_000, 10), spec.count_state("key")
+    gen, s = synthetic_native(spark, 100_000, 10, dist="binomial"), spec.count_state("key")
     steps = [("base", {"trees": 1, "workers": 4, "root_buffers": 1, "codec": FragmentCodec.row_block()}), ("workers", {"trees": 1, "workers": 16, "root_buffers": 1, "codec": FragmentCodec.row_block()}), ("trees", {"trees": 5, "workers": 16, "root_buffers": 1, "codec": FragmentCodec.row_block()}), ("root buffers", {"trees": 5, "workers": 16, "root_buffers": 4, "codec": FragmentCodec.row_block()}), ("column codecs", {"trees": 5, "workers": 16, "root_buffers": 4})]
-    out["ladder"] = {k: round(repeat(lambda o=o: lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=1 << 20, **o), *repeats)[0], 3) for k, o in steps}
+    out["ladder"] = {}
+    for k, o in steps:
+        stats = [json.loads(r[0]) for r in lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=1 << 20, with_stats=True, **o).collect()]
+        sec = repeat(lambda o=o: lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=1 << 20, **o), *repeats)[0]
+        out["ladder"][k] = {"sec": round(sec, 3), "records_per_s": round(1_000_000 / sec), "packed_mb": round(sum(x["peak_bytes"] for x in stats) / 1e6, 2), "cpu_s": round(sum(x["cpu_s"] for x in stats), 3)}
     out["finalize_every"] = {str(e): round(repeat(lambda e=e: lazy.lazy_aggregate(gen, s, engine="tree", buffer_bytes=1 << 20, finalize_every=e), *repeats)[0], 3) for e in (None, 100_000, 20_000)}
     none = out["finalize_every"]["None"]
     out["finalize_loss_pct"] = {k: round(100 * (1 - none / v), 1) for k, v in out["finalize_every"].items()}
@@ -97,6 +101,12 @@ def measures(spark, repeats: tuple[int, int] = (3, 2)) -> dict:
         df = synthetic_native(spark, u, r, lo, hi)
         stats = [json.loads(x[0]) for x in lazy.lazy_aggregate(df, s, engine="tree", buffer_bytes=1 << 20, with_stats=True, trees=2).collect()]
         out["properties"][name] = round(sum(x["peak_bytes"] for x in stats) / sum(x["unique"] for x in stats), 1)
+    out["lengths"] = {}
+    for dist in ("uniform", "binomial", "zipf"):
+        df = synthetic_native(spark, 100_000, 10, 6, 14 if dist == "uniform" else 32, dist=dist)
+        mb = df.selectExpr("sum(octet_length(key)) / 1e6").first()[0]
+        for engine, run in {"lazy": lambda d: lazy.lazy_aggregate(d, s, engine="tree", buffer_bytes=1 << 20), "sparse_ptr": lambda d: lazy.hash_aggregate(d, s, layout="pointer")}.items():
+            out["lengths"][f"{dist}, {engine}"] = round(float(mb) / repeat(lambda run=run, df=df: run(df), *repeats)[0], 2)  # MB/s
     return out
 
 

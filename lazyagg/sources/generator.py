@@ -106,10 +106,21 @@ def synthetic_states(spark: SparkSession, **options) -> DataFrame:
     return spark.read.format("synthetic_states").options(**{k: str(v) for k, v in options.items()}).load()
 
 
-def synthetic_native(spark: SparkSession, unique_keys: int, repeats: int, min_len: int = 6, max_len: int = 60, partitions: int = 4) -> DataFrame:
-    """The same promise from expressions only, for large runs: uniform lengths from a hash of the number."""
-    i = F.col("id") % unique_keys
-    size = F.lit(min_len) + F.pmod(F.xxhash64(i), F.lit(max_len - min_len + 1)).cast("int")
+def synthetic_native(spark: SparkSession, unique_keys: int, repeats: int, min_len: int = 6, max_len: int = 60, partitions: int = 4, dist: str = "uniform", p: float = 0.15) -> DataFrame:
+    """The same promise from expressions only, for large runs: lengths from hashes of the number, uniform,
+    binomial (one more for each trial that succeeds) or zipf (short ones most often)."""
+    i, span = F.col("id") % unique_keys, max_len - min_len
+    if dist == "uniform":
+        more = F.pmod(F.xxhash64(i), F.lit(span + 1)).cast("int")
+    elif dist == "binomial":
+        trials = F.transform(F.sequence(F.lit(1), F.lit(max(1, span))), lambda k: (F.pmod(F.xxhash64(i, k), F.lit(1 << 20)) < int(p * (1 << 20))).cast("int"))
+        more = F.least(F.aggregate(trials, F.lit(0), lambda a, b: a + b), F.lit(span))
+    elif dist == "zipf":
+        unit = (F.pmod(F.xxhash64(i), F.lit(1 << 20)) + 1) / F.lit(float(1 << 20))
+        more = F.least(F.floor(1 / unit) - 1, F.lit(span)).cast("int")
+    else:
+        raise ValueError(f"unknown distribution {dist}")
+    size = F.lit(min_len) + more
     head = F.concat(F.conv(i.cast("string"), 10, 36), F.lit("_"))
     fill = F.repeat(F.sha2(i.cast("string").cast("binary"), 256), 1 + max_len // 64)
     return spark.range(0, unique_keys * repeats, 1, partitions).select(F.substring(F.concat(head, fill), F.lit(1), F.greatest(size, F.length(head))).alias("key"), F.lit(1).cast("bigint").alias("n"))
