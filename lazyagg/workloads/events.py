@@ -93,11 +93,17 @@ def stream_lazy_topk(spark, sf_dir):
             spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
         else:
             spark.conf.set("spark.sql.streaming.stateStore.providerClass", old)
-    day0 = _first_day(_events(spark, sf_dir))
-    last = _events(spark, sf_dir).agg(F.max(_tick(86400, day0)).alias("last"))
+    ev = _events(spark, sf_dir)
+    day0 = _first_day(ev)
+    last = ev.agg(F.max(_tick(86400, day0)).alias("last"))
     c = spark.table(name).select((F.col("tick") - day0).cast("bigint").alias("tick"), F.get_json_object("key", "$.user_id").cast("bigint").alias("user_id"), F.col("n").cast("bigint").alias("n"))
+    # a slice speaks at the ticks of its own records; between them its states stay as they were
+    span = c.where("user_id is not null").groupBy("user_id").agg(F.min("tick").alias("first")).join(F.broadcast(last))
+    every = span.select("user_id", F.explode(F.sequence(F.col("first"), F.col("last"))).alias("tick"))
+    so_far = Window.partitionBy("user_id").orderBy("tick")
+    full = every.join(c, ["user_id", "tick"], "left").withColumn("n", F.last("n", ignorenulls=True).over(so_far))
     w = Window.partitionBy("tick").orderBy(F.desc("n"), "user_id")
-    return c.withColumn("rnk", F.row_number().over(w).cast("bigint")).join(F.broadcast(last)).where((F.col("rnk") <= TOP) & (F.col("tick") <= F.col("last"))).select("tick", "rnk", "user_id", "n")
+    return full.withColumn("rnk", F.row_number().over(w).cast("bigint")).where(F.col("rnk") <= TOP).select("tick", "rnk", "user_id", "n")
 
 
 def _run_memory(spark, sf_dir, make, mode):
