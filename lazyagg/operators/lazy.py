@@ -78,7 +78,8 @@ def _tree_results(states: DataFrame, spec: StateSpec, options: dict, finalize_ev
             yield pa.RecordBatch.from_arrays([*out.columns, pa.array([0] * len(s), pa.int32()), pa.nulls(len(s), pa.string())], names=[*out.schema.names, "kind", "stats"])
         import json
 
-        note = tree.stats | {"tree": TaskContext.get().partitionId(), "unique": unique, "cpu_s": time.process_time() - cpu, "levels": len(tree.levels()), "columns": tree.by_column, "resident": tree.resident()}
+        note = tree.stats | {"tree": TaskContext.get().partitionId(), "unique": unique, "cpu_s": time.process_time() - cpu, "levels": len(tree.levels()), "columns": tree.by_column, "resident": tree.resident()} | {f"{k}_s": v for k, v in tree.stage_s.items()}
+        tree.close()
         none = [pa.nulls(1, pa.int64()), pa.nulls(1, pa.string()), *(pa.nulls(1, pa.int64() if k == "int" else pa.binary()) for _, k in shape.columns)]
         yield pa.RecordBatch.from_arrays([*none, pa.array([1], pa.int32()), pa.array([json.dumps(note)])], names=["hash", "key", *(n for n, _ in shape.columns), "kind", "stats"])
 

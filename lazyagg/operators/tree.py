@@ -4,7 +4,9 @@ A node is filling, full, unpacked, folded, drained, in that order (the raw root
 unpacking).  States are appended to a root buffer; nothing is looked up.  A full root is
 sorted by hash and folded; alone it splits in two under a new root, else it is cut at the
 children's ranges and pushed down as packed fragments.  A full child is drained before its
-parent gives it more.  Leaves divide between two different hashes; a leaf of one
+parent gives it more.  With workers, sorting and folding of root buffers, unpacking and merging of the next full
+nodes, and packing of the pieces pushed to children are stages that a pool runs; the thread that drains
+takes their results in order, so the tree is the same with any number of workers.  Leaves divide between two different hashes; a leaf of one
 hash stays whole.  Finalizing drains level by level, after which every key has one state, in a leaf.
 """
 
@@ -13,9 +15,12 @@ from __future__ import annotations
 import tempfile
 import time
 from bisect import bisect_right
-from collections.abc import Iterator
+from collections import deque
+from collections.abc import Callable, Iterator
 from concurrent.futures import Future, ThreadPoolExecutor
 from dataclasses import dataclass, field
+from itertools import islice
+from threading import Lock
 
 import numpy as np
 
@@ -23,7 +28,7 @@ from .fragment import Fragment, FragmentCodec
 from .kernel import Shape, States, concat, empty, encode, fold, sort_by_hash
 
 
-@dataclass
+@dataclass(eq=False)
 class Node:
     """Children and the hashes that part them (child k takes hashes below separators[k]); fragments wait in its buffer."""
 
@@ -43,8 +48,7 @@ class LazyTree:
     """Deferred aggregation of one hash range in one task.
 
     buffer_bytes: capacity of the root buffer and of every node; fanout: most children of an inner
-    node (the least is half of it); root_buffers and workers: a full buffer is sorted and folded by the pool
-    while others fill; compressed=False is the plain tree; full_by: raw or packed bytes tell when a node is full;
+    node (the least is half of it); root_buffers: how many of them wait or fill; workers: threads of the stages (a stage holds at most that many unpacked nodes); compressed=False is the plain tree; full_by: raw or packed bytes tell when a node is full;
     min_fill: a leaf that folds below this share of its capacity is kept whole; finalize_split: divide leaves even when under capacity;
     memory_bytes: packed bytes above which fragments move to files of the task, those of the deepest level first (low_levels) or of
     the child of the root that was pushed to longest ago (cold_subtrees)."""
@@ -61,7 +65,8 @@ class LazyTree:
         self.filling: list[States] = []
         self.filled = 0
         self.waiting: list[Future] = []
-        self.root_buffers, self.pool = root_buffers, ThreadPoolExecutor(workers) if workers > 1 else None
+        self.root_buffers, self.workers, self.pool = root_buffers, workers, ThreadPoolExecutor(workers) if workers > 1 else None
+        self.lock, self.stage_s = Lock(), dict.fromkeys(("sort", "merge", "pack", "unpack"), 0.0)
         self.stats = dict.fromkeys(("records", "packs", "unpacks", "bytes_in", "bytes_out", "sorts", "fold_in", "fold_out", "spills", "splits", "blocked_s", "collision_runs", "peak_bytes", "peak_states"), 0)
         self.by_column: dict[str, list[int]] = {}
         self.memory, self.policy, self.dir, self.clock, self.touched = memory_bytes, spill_policy, None, 0, {}
@@ -87,9 +92,18 @@ class LazyTree:
     def _size(self, s: States) -> int:
         return 8 * len(s) + s.key.nbytes + sum(c.nbytes for c in s.cols)
 
+    def _timed(self, stage: str, work: Callable, *given):
+        """CPU seconds of the thread that runs a stage."""
+        t = time.thread_time()
+        out = work(*given)
+        with self.lock:
+            self.stage_s[stage] += time.thread_time() - t
+        return out
+
     def _ready(self, parts: list[States]) -> States:
-        s = sort_by_hash(concat(parts))
-        self.stats["sorts"] += 1
+        s = self._timed("sort", lambda: sort_by_hash(concat(parts)))
+        with self.lock:
+            self.stats["sorts"] += 1
         return self._fold(s)
 
     def _turn_over(self) -> None:
@@ -107,15 +121,27 @@ class LazyTree:
             self._empty_root(done)
 
     def _fold(self, s: States) -> States:
-        out = fold(s, self.shape, self.stats)
-        self.stats["fold_in"] += len(s)
-        self.stats["fold_out"] += len(out)
+        seen = {"collision_runs": 0}
+        out = self._timed("merge", fold, s, self.shape, seen)
+        with self.lock:
+            self.stats["fold_in"] += len(s)
+            self.stats["fold_out"] += len(out)
+            self.stats["collision_runs"] += seen["collision_runs"]
         return out
 
     # ---- packing
 
     def _pack(self, s: States) -> Fragment:
-        f = Fragment(s, self.shape, self.codec)
+        return self._taken(self._squeeze(s))
+
+    def _squeeze(self, s: States) -> Fragment:
+        return self._timed("pack", Fragment, s, self.shape, self.codec)
+
+    def _packed(self, pieces: list[States]) -> list[Fragment]:
+        made = map(self._squeeze, pieces) if self.pool is None or len(pieces) < 2 else self.pool.map(self._squeeze, pieces)
+        return [self._taken(f) for f in made]
+
+    def _taken(self, f: Fragment) -> Fragment:
         self.stats["packs"] += 1
         self.stats["bytes_out"] += f.packed_bytes
         self.held_bytes += f.packed_bytes
@@ -128,10 +154,37 @@ class LazyTree:
         return f
 
     def _unpack(self, node: Node) -> States:
-        if not node.fragments:
+        s = self._merge(node.fragments)
+        self._dropped(node)
+        return s
+
+    def _merge(self, fragments: list[Fragment]) -> States:
+        if not fragments:
             return empty(self.shape)
-        parts = [f.states() for f in node.fragments]
-        self.stats["unpacks"] += len(parts)
+        parts = [self._timed("unpack", f.states) for f in fragments]
+        return self._fold(self._timed("sort", lambda: sort_by_hash(concat(parts))))
+
+    def _merged(self, nodes: list[Node]) -> Iterator[tuple[Node, States]]:
+        """Each node emptied, with its folded states; the pool unpacks and merges the next few while the caller pushes one down.
+        Draining a node leaves the fragments of those after it alone, so reading ahead is safe."""
+        if self.pool is None:
+            yield from ((n, self._unpack(n)) for n in nodes)
+            return
+        todo, ahead = iter(nodes), deque()
+        for n in islice(todo, self.workers):
+            ahead.append((n, self.pool.submit(self._merge, n.fragments)))
+        while ahead:
+            node, job = ahead.popleft()
+            t = time.perf_counter()
+            s = job.result()
+            self.stats["blocked_s"] += time.perf_counter() - t
+            self._dropped(node)
+            for n in islice(todo, 1):
+                ahead.append((n, self.pool.submit(self._merge, n.fragments)))
+            yield node, s
+
+    def _dropped(self, node: Node) -> None:
+        self.stats["unpacks"] += len(node.fragments)
         self.stats["bytes_in"] += sum(f.packed_bytes for f in node.fragments)
         for f in node.fragments:
             self.held_bytes -= f.packed_bytes
@@ -140,7 +193,6 @@ class LazyTree:
                 self.inside_bytes -= f.packed_bytes
             f.drop()
         node.fragments = []
-        return self._fold(sort_by_hash(concat(parts)))
 
     def _full(self, node: Node) -> bool:
         return node.bytes(self.full_by) >= self.cap
@@ -174,35 +226,32 @@ class LazyTree:
         """Cut sorted states at the children's ranges and append the pieces to them."""
         self.stats["spills"] += 1
         cuts = [0, *np.searchsorted(s.hash, np.array(node.separators, np.uint64).astype(np.uint32)).tolist(), len(s)]
-        for child, a, b in zip(list(node.children), cuts[:-1], cuts[1:], strict=True):
-            if b > a:
-                child.fragments.append(self._pack(s.slice(a, b)))
-                if node is self.root:
-                    self.clock += 1
-                    self.touched[id(child)] = self.clock
+        given = [(c, a, b) for c, a, b in zip(node.children, cuts[:-1], cuts[1:], strict=True) if b > a]
+        for (child, *_), f in zip(given, self._packed([s.slice(a, b) for _, a, b in given]), strict=True):
+            child.fragments.append(f)
+            if node is self.root:
+                self.clock += 1
+                self.touched[id(child)] = self.clock
 
     def _settle(self, node: Node) -> None:
-        """Drain full children; their list may grow while it is walked."""
-        k = 0
-        while k < len(node.children):
-            if self._full(node.children[k]):
-                k = self._drain(node, k)
-            k += 1
+        """Drain full children; their list grows meanwhile by parts that need no draining."""
+        for child, s in self._merged([c for c in node.children if self._full(c)]):
+            self._drain(node, node.children.index(child), s)
         if len(node.children) > self.fanout and node is self.root:
             right, sep = self._halve(node)
             self.root = Node([node, right], [sep])
 
-    def _drain(self, parent: Node, k: int) -> int:
-        """Drain child k; the place of its last part."""
+    def _drain(self, parent: Node, k: int, s: States) -> None:
+        """Push the states of child k down, or divide it."""
         node = parent.children[k]
-        s = self._unpack(node)
         if node.leaf:
             at = self._middle(s.hash)
             small = 8 * len(s) + (len(encode(s, self.shape)[1]) if self.min_fill else self.cap) < self.min_fill * self.cap
             if at is None or small:
                 node.fragments = [self._pack(s)]
-                return k
-            return self._divide(parent, k, s, at)
+            else:
+                self._divide(parent, k, s, at)
+            return
         self._push(node, s)
         self._settle(node)
         while len(node.children) > self.fanout:  # node is empty now, so it can be halved
@@ -210,7 +259,6 @@ class LazyTree:
             parent.children.insert(k + 1, right)
             parent.separators.insert(k, sep)
             node, k = right, k + 1
-        return k
 
     def _divide(self, parent: Node, k: int, s: States, at: int) -> int:
         node, right = parent.children[k], Node(fragments=[self._pack(s.slice(at, len(s)))])
@@ -245,16 +293,12 @@ class LazyTree:
                 self._settle(self.root)
         level = [self.root]
         while level:
-            below = []
-            for node in level:
+            for node, s in self._merged([n for n in level if len(n.fragments) > n.leaf]):
                 if node.leaf:
-                    if len(node.fragments) > 1:
-                        node.fragments = [self._pack(self._unpack(node))]
-                    continue
-                if node.fragments:
-                    self._push(node, self._unpack(node))
-                below += node.children
-            level = below
+                    node.fragments = [self._pack(s)]
+                else:
+                    self._push(node, s)
+            level = [c for n in level for c in n.children]
         self._split_leaves()
         self._note()
 
@@ -291,6 +335,10 @@ class LazyTree:
                 seps.append(sep)
             self.root = Node(parts, seps)
 
+    def close(self) -> None:
+        if self.pool is not None:
+            self.pool.shutdown()
+
     def iterate(self) -> Iterator[States]:
         """One state a key in hash order, after finalize."""
         for leaf in self.leaves():

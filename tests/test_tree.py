@@ -168,3 +168,22 @@ def test_spilled_fragments_change_nothing(policy):
     tree.check(finalized=True)
     assert result(tree) == {k.encode(): v for k, v in want.items()}
     assert tree.stats["spilled_fragments"] > 10 and tree.stats["peak_memory"] <= 5000 + 2000 + 1000
+
+
+@pytest.mark.parametrize("spill", [None, 5000])
+def test_stages_of_workers_build_the_same_tree(spill):
+    r, built = random.Random(11), []
+    batches = [[(hash((5, i)) & 0xFFFFFFFF, f"key{i}", 1) for i in r.choices(range(1500), k=100)] for _ in range(60)]
+    for workers in (1, 3):
+        tree = LazyTree(COUNT, buffer_bytes=2000, fanout=4, workers=workers, root_buffers=1, memory_bytes=spill)
+        for k, rows in enumerate(batches):
+            tree.append(states(rows))
+            if k == 30:
+                tree.finalize()
+                tree.check(finalized=True)
+        tree.finalize()
+        tree.check(finalized=True)
+        assert all(v > 0 for v in tree.stage_s.values())
+        built.append((result(tree), tree.resident(), {k: v for k, v in tree.stats.items() if k != "blocked_s"}))
+        tree.close()
+    assert built[0] == built[1] and len(built[0][0]) > 1000
