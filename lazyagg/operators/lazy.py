@@ -13,6 +13,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..plans.tuning import suggest_parameters
 from .fragment import FragmentCodec
 from .hashagg import table_for
 from .kernel import Shape, States, concat, fold, from_batch, sort_by_hash, to_batch
@@ -86,14 +87,21 @@ def _tree_results(states: DataFrame, spec: StateSpec, options: dict, finalize_ev
     return states.mapInArrow(run, _schema(spec) + ", kind int, stats string")
 
 
+def tuned(df: DataFrame, spec: StateSpec, memory_bytes: int, cores: int) -> dict:
+    """Tree sizes for a cluster's memory and cores, from one pass that sketches distinct keys and sums bytes of states."""
+    size = F.octet_length("key") + 8 + sum((F.octet_length(c) if k == "binary" else F.lit(8) for c, k in spec.states(df).select(*spec.columns).dtypes), F.lit(0))
+    unique, each = spec.states(df).agg(F.approx_count_distinct("key"), F.avg(size)).first()
+    return suggest_parameters(max(1, unique), float(each or 1.0), memory_bytes, cores)
+
+
 def lazy_aggregate(
     df: DataFrame, spec: StateSpec, *, engine: str = "catalyst", trees: int | None = None, fanout: int = DEFAULT_FANOUT, buffer_bytes: int = DEFAULT_BUFFER,
     root_buffers: int = 4, workers: int = 1, codec: FragmentCodec | None = None, compressed: bool = True, hash_fn: str = "murmur3", hash_bits: int = 32,
-    finalize_every: int | None = None, with_stats: bool = False, **tree,
+    finalize_every: int | None = None, with_stats: bool = False, cluster: tuple[int, int] | None = None, **tree,
 ) -> DataFrame:
     """One row a key.  engine: ``catalyst`` (built-in merges; partial and final aggregate),
     ``tree`` (one LazyTree a hash slice), or ``log`` (append, sort everything at the end).
-    with_stats gives the trees' counters instead of the result."""
+    with_stats gives the trees' counters instead of the result; cluster (bytes of memory, cores) sizes the trees by ``tuned``."""
     if engine == "catalyst":
         # both folds are Catalyst's: partial before the exchange, final after it
         return spec.native(df)
@@ -102,6 +110,10 @@ def lazy_aggregate(
         return log_aggregate(df, spec, hash_fn=hash_fn, hash_bits=hash_bits)
     if engine != "tree":
         raise ValueError(f"unknown engine {engine}")
+    if cluster:
+        fit = tuned(df, spec, *cluster)
+        trees, buffer_bytes, fanout = trees or fit["trees"], fit["buffer_bytes"], fit["fanout"]
+        tree = {"memory_bytes": fit["memory_bytes"]} | tree
     options = {"fanout": fanout, "buffer_bytes": buffer_bytes, "root_buffers": root_buffers, "workers": workers, "codec": codec, "compressed": compressed, **tree}
     sent = route(fold_root_buffers(states, spec, buffer_bytes), _trees(df, trees), hash_bits)
     got = _tree_results(sent, spec, options, finalize_every)

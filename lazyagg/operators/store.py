@@ -6,14 +6,19 @@ full ones in one job; ranges too large divide at a hash.  ``finalize`` merges wh
 
 The manifest is one small JSON file a version, written last; readers see whole versions only, a batch
 id already in it is ignored, and files of a failed attempt are never listed.  The manifest holds one entry a
-fragment, not a key.
+fragment, not a key, and a span for batch ids in a row; ``clean`` removes what no kept version lists.
 """
 
 from __future__ import annotations
 
 import json
+import time
 import uuid
+from bisect import bisect_left
+from collections import defaultdict
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -55,16 +60,47 @@ class _Files:
             raise RuntimeError("another writer made this version")
 
 
+    def remove(self, name: str) -> None:
+        self.fs.delete(self._p(name), True)
+
+    def older(self, folder: str, seconds: float) -> list[str]:
+        """Entries of a folder that were last changed so long ago."""
+        if not self.fs.exists(self._p(folder)):
+            return []
+        return [s.getPath().getName() for s in self.fs.listStatus(self._p(folder)) if s.getModificationTime() <= 1000 * (time.time() - seconds)]
+
+
+def _known(batches: dict, batch: int | str) -> bool:
+    return any(lo <= batch <= hi for lo, hi in batches["spans"]) if isinstance(batch, int) else batch in batches["names"]
+
+
+def _noted(batches: dict, batch: int | str) -> dict:
+    """Ids in a row, as a stream's are, make one span."""
+    if not isinstance(batch, int):
+        return batches | {"names": [*batches["names"], batch]}
+    spans = []
+    for lo, hi in sorted([*batches["spans"], [batch, batch]]):
+        if spans and lo == spans[-1][1] + 1:
+            spans[-1][1] = hi
+        else:
+            spans.append([lo, hi])
+    return batches | {"spans": spans}
+
+
 class LazyAggregation:
-    """insert, compact, finalize and lookup over a folder; ``ranges`` fixed slices of the hash to begin with."""
+    """insert, compact, finalize and lookup over a folder; ``ranges`` slices of the hash to begin with, rounded up to a power of two."""
+
+    #: Slots of the lookup table from a hash's leading bits to its range; beyond, ranges are searched on Arrow batches.
+    SLOTS = 1 << 18
 
     def __init__(self, spark: SparkSession, path: str, spec: StateSpec, *, ranges: int = 16, max_fragments: int = 8, max_states: int = 5_000_000, hash_fn: str = "murmur3"):
         self.spark, self.path, self.spec, self.hash_fn = spark, path.rstrip("/"), spec, hash_fn
         self.max_fragments, self.max_states, self.files = max_fragments, max_states, _Files(spark, path.rstrip("/"))
         if not self.files.names():
+            ranges = 1 << (ranges - 1).bit_length()
             step = (1 << 32) // ranges
-            first = [{"id": k, "lo": k * step, "hi": (k + 1) * step if k < ranges - 1 else 1 << 32, "depth": 0} for k in range(ranges)]
-            self.files.write("v000000000", {"version": 0, "batches": [], "next": ranges, "ranges": first, "fragments": []})
+            first = [{"id": k, "lo": k * step, "hi": (k + 1) * step, "depth": 0} for k in range(ranges)]
+            self.files.write("v000000000", {"version": 0, "batches": {"spans": [], "names": []}, "next": ranges, "ranges": first, "fragments": []})
 
     def manifest(self) -> dict:
         return self.files.read(self.files.names()[-1])
@@ -76,14 +112,33 @@ class LazyAggregation:
     def catalog(self) -> DataFrame:
         """range_id, lo, hi, depth, n_fragments, states of every range."""
         m = self.manifest()
-        rows = [(r["id"], r["lo"], r["hi"], r["depth"], sum(f["range"] == r["id"] for f in m["fragments"]), sum(f["states"] for f in m["fragments"] if f["range"] == r["id"])) for r in m["ranges"]]
+        mine = self._by_range(m)
+        rows = [(r["id"], r["lo"], r["hi"], r["depth"], len(mine[r["id"]]), sum(f["states"] for f in mine[r["id"]])) for r in m["ranges"]]
         return self.spark.createDataFrame(rows, "range_id int, lo bigint, hi bigint, depth int, n_fragments int, states bigint")
 
+    @staticmethod
+    def _by_range(m: dict) -> dict[int, list[dict]]:
+        out = defaultdict(list)
+        for f in m["fragments"]:
+            out[f["range"]].append(f)
+        return out
+
     def _ranged(self, states: DataFrame, ranges: list[dict]) -> DataFrame:
+        """Ranges are halvings of equal slices, so the leading bits of a hash, as many as the narrowest range has, tell its range."""
+        width = min(r["hi"] - r["lo"] for r in ranges)
+        if (1 << 32) // width <= self.SLOTS:
+            slots = np.full((1 << 32) // width, -1, np.int32)
+            for r in ranges:
+                slots[r["lo"] // width : r["hi"] // width] = r["id"]
+            return states.withColumn("range_id", F.get(F.lit(slots), F.shiftright("hash", width.bit_length() - 1).cast("int")))
         los = sorted((r["lo"], r["id"]) for r in ranges)
-        # the last lower bound not above the hash: the array holds one number a range
-        at = F.expr(f"size(filter(array({', '.join(f'{lo}L' for lo, _ in los)}), x -> x <= hash))")
-        return states.withColumn("range_id", F.element_at(F.array(*[F.lit(i) for _, i in los]), at).cast("int"))
+        low, ids = np.array([lo for lo, _ in los]), np.array([i for _, i in los])
+
+        @F.pandas_udf("int")
+        def find(h: pd.Series) -> pd.Series:
+            return pd.Series(ids[np.searchsorted(low, h.to_numpy(), side="right") - 1])
+
+        return states.withColumn("range_id", find("hash"))
 
     def _write(self, states: DataFrame, ranges: list[dict]) -> list[dict]:
         """One sorted fragment a range; the manifest entries of what was written."""
@@ -104,12 +159,12 @@ class LazyAggregation:
     def insert(self, df: DataFrame, batch_id: int | str) -> bool:
         """Fold a batch and append it; False when this id was inserted before."""
         m = self.manifest()
-        if batch_id in m["batches"]:
+        if _known(m["batches"], batch_id):
             return False
         self.kinds = df.limit(0)
         folded = self.spec.states(df, self.hash_fn).groupBy("hash", "key").agg(*self.spec.merged())
         m["fragments"] += self._write(folded, m["ranges"])
-        m["batches"].append(batch_id)
+        m["batches"] = _noted(m["batches"], batch_id)
         self._commit(m)
         return True
 
@@ -121,7 +176,7 @@ class LazyAggregation:
     def compact(self, force: bool = False) -> int:
         """Merge the fragments of every full range in one job; how many ranges were full.  Ranges over max_states divide first."""
         m = self.manifest()
-        mine = {r["id"]: [f for f in m["fragments"] if f["range"] == r["id"]] for r in m["ranges"]}
+        mine = self._by_range(m)
         full = [r for r in m["ranges"] if len(mine[r["id"]]) >= (2 if force else self.max_fragments)]
         if not full:
             return 0
@@ -142,6 +197,23 @@ class LazyAggregation:
         self._commit(m)
         return len(full)
 
+    def clean(self, versions: int = 2, seconds: float = 86_400) -> int:
+        """Remove manifests but the latest, and data that no kept one lists; how many folders of data went.  What is younger
+        than so many seconds stays, since a writer may be about to list it, or a reader be at work on it."""
+        names = self.files.names()
+        kept = names[-versions:]
+        used = {f["path"].split("/")[1] for name in kept for f in self.files.read(name)["fragments"]}
+        old = set(self.files.older("manifest", seconds))
+        for name in names[:-versions]:
+            if name in old:
+                self.files.remove(f"manifest/{name}")
+            else:
+                used |= {f["path"].split("/")[1] for f in self.files.read(name)["fragments"]}
+        gone = [d for d in self.files.older("data", seconds) if d not in used]
+        for d in gone:
+            self.files.remove(f"data/{d}")
+        return len(gone)
+
     def states(self) -> DataFrame:
         return self._read(self.manifest()["fragments"]).groupBy("hash", "key").agg(*self.spec.merged())
 
@@ -159,13 +231,15 @@ class LazyAggregation:
         if len(hashes) > 10_000:  # many keys: no pruning on the driver
             found = self._read(m["fragments"]).join(want, ["hash", "key"], "left_semi")
         else:
-            hit = [f for f in m["fragments"] if any(f["lo"] <= h <= f["hi"] for h in hashes)]
+            hashes.sort()
+            near = ((f, bisect_left(hashes, f["lo"])) for f in m["fragments"])
+            hit = [f for f, k in near if k < len(hashes) and hashes[k] <= f["hi"]]
             found = self._read(hit).where(F.col("hash").isin(hashes)).join(F.broadcast(want), ["hash", "key"], "left_semi")
         return self.spec.finished(like, found.groupBy("hash", "key").agg(*self.spec.merged()))
 
     def stats(self) -> dict:
         m = self.manifest()
-        return {"version": m["version"], "batches": len(m["batches"]), "fragments": len(m["fragments"]), "resident": sum(f["states"] for f in m["fragments"]), "ranges": len(m["ranges"])}
+        return {"version": m["version"], "batches": len(m["batches"]["names"]) + sum(hi - lo + 1 for lo, hi in m["batches"]["spans"]), "fragments": len(m["fragments"]), "resident": sum(f["states"] for f in m["fragments"]), "ranges": len(m["ranges"])}
 
 
 def _hash_of(spec: StateSpec, fn: str):

@@ -56,7 +56,7 @@ def _store(spark: SparkSession, sf_dir: str) -> DataFrame:
 TREE = {"engine": "tree", "buffer_bytes": 4 << 20, "fanout": 16}
 ENGINES = {
     "wordcount_lazy": lambda w: lazy_aggregate(w, spec(), engine="tree"),
-    "wordcount_builtin": lambda w: lazy_aggregate(w, spec()),
+    "wordcount_tuned": lambda w: lazy_aggregate(w, spec(), engine="tree", cluster=(4 << 30, 8)),
     "wordcount_tree": lambda w: lazy_aggregate(w, spec(), **TREE),
     "wordcount_plain": lambda w: lazy_aggregate(w, spec(), compressed=False, **TREE),
     "wordcount_rowblock": lambda w: lazy_aggregate(w, spec(), codec=FragmentCodec.row_block("zstd"), **TREE),
@@ -192,7 +192,31 @@ def kmer8_dna(spark, sf_dir):
     return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 8, True), kmer_state(), **TREE)
 
 
-QUERIES |= {f.__name__: f for f in (wordcount_top5, wordcount_by_length, rank_frequency, lookup_keys, ngram_by_lang, ngram_conversations, kmer25, kmer8_dna)} | {f"ngram{n}": _ngram(n) for n in (2, 3, 5)}
+#: Distinct keys of the batch experiment; every key is of 16 bytes and comes 1,000 times.
+BATCH_KEYS, BATCH_REPEATS = (100, 300, 900), 1000
+BATCH = {
+    "tree": lambda df, s: lazy_aggregate(df, s, trees=5, **TREE),
+    "mr_ordered": lambda df, s: mr_ordered_aggregate(df, s),
+    "mr_container": lambda df, s: mr_container_aggregate(df, s),
+}
+
+
+def batch_records(spark: SparkSession, unique: int, repeats: int = BATCH_REPEATS) -> DataFrame:
+    return spark.range(unique * repeats).select(F.substring(F.md5((F.col("id") % unique).cast("string").cast("binary")), 1, 16).alias("key"))
+
+
+def batch_grid(spark, sf_dir):
+    """The five most frequent keys by each batch aggregator, with growing numbers of keys (ties by key)."""
+    out = None
+    for unique in BATCH_KEYS:
+        for name, run in BATCH.items():
+            top = run(batch_records(spark, unique), count_state("key")).orderBy(F.desc("n"), "key").limit(5)
+            got = top.select(F.lit(unique).cast("bigint").alias("keys"), F.lit(name).alias("engine"), "key", "n")
+            out = got if out is None else out.union(got)
+    return out
+
+
+QUERIES |= {f.__name__: f for f in (batch_grid, wordcount_top5, wordcount_by_length, rank_frequency, lookup_keys, ngram_by_lang, ngram_conversations, kmer25, kmer8_dna)} | {f"ngram{n}": _ngram(n) for n in (2, 3, 5)}
 
 
 #: The variants that the cost table compares, for any state of fixed size.
@@ -217,6 +241,7 @@ def _gram_sql(n: int, src: str = "documents", keep: str = "") -> str:
 
 
 ORACLES |= {
+    "batch_grid": "SELECT keys, unnest(['tree', 'mr_ordered', 'mr_container']) AS engine, key, n FROM (SELECT keys, key, count(*) AS n, row_number() OVER (PARTITION BY keys ORDER BY count(*) DESC, key) AS place FROM (SELECT keys, substr(md5((unnest(range(keys * 1000)) % keys)::VARCHAR), 1, 16) AS key FROM (SELECT unnest([100, 300, 900])::BIGINT AS keys)) GROUP BY keys, key) WHERE place <= 5",
     "wordcount_top5": f"{COUNT} ORDER BY n DESC, word LIMIT 5",
     "wordcount_by_length": f"SELECT length(word) AS len, count(*) AS words, sum(n)::BIGINT AS tokens FROM ({COUNT}) GROUP BY len",
     "rank_frequency": f"SELECT * FROM (SELECT row_number() OVER (ORDER BY n DESC, word) AS rnk, word, n FROM ({COUNT})) WHERE rnk <= 100",

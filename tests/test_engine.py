@@ -91,7 +91,21 @@ def test_store_is_incremental_and_idempotent(spark, words):
     cat = again.catalog().orderBy("lo").collect()
     assert cat[0]["lo"] == 0 and cat[-1]["hi"] == 1 << 32 and all(a["hi"] == b["lo"] for a, b in zip(cat, cat[1:], strict=False))
     assert rows(again.lookup(spark.createDataFrame([("the",), ("zzz",)], "word string"), words)) == [r for r in want if r[1] == "the"]
-    assert again.insert(words.limit(0), 99)
+    assert again.insert(words.limit(0), 99) and again.insert(words.limit(0), "a name") and not again.insert(words.limit(0), "a name")
+    assert again.manifest()["batches"] == {"spans": [[0, 3], [99, 99]], "names": ["a name"]}
+    assert again.clean() == 0  # all is too young
+    assert again.clean(1, seconds=0) > 3 and again.clean(1, seconds=0) == 0
+    assert rows(again.finalize(words)) == want and len(again.files.names()) == 1
+
+
+def test_ranges_by_leading_bits_or_search(spark, words, monkeypatch):
+    store = LazyAggregation(spark, scratch(spark), spec.count_state("word"), ranges=5)
+    assert store.stats()["ranges"] == 8
+    ranges = [{"id": 7, "lo": 0, "hi": 1 << 31}, {"id": 1, "lo": 1 << 31, "hi": 3 << 30}, {"id": 4, "lo": 3 << 30, "hi": 1 << 32}]
+    h = spark.createDataFrame([(x,) for x in (0, (1 << 31) - 1, 1 << 31, (3 << 30) - 1, 3 << 30, (1 << 32) - 1)], "hash bigint")
+    for slots in (1 << 18, 2):
+        monkeypatch.setattr(LazyAggregation, "SLOTS", slots)
+        assert [r["range_id"] for r in store._ranged(h, ranges).orderBy("hash").collect()] == [7, 7, 1, 1, 4, 4]
 
 
 def test_em_shapes(spark):
@@ -105,6 +119,27 @@ def test_em_shapes(spark):
         em.em_cost("heap", "get")
 
 
+def test_simulators_follow_their_closed_forms():
+    keys = np.random.default_rng(2).integers(0, em.DOMAIN, 1 << 17)
+    n, b, m = len(keys), 32, 1024
+    # a run is merged once for each doubling above the memory, and each merge reads and writes it
+    reads, writes, get = em.simulate("lsm", keys, b, m)
+    assert reads == n // b * 7 and writes == n // b * 8 and get == 1 + np.ceil(np.log(n / b) / np.log(b))
+    assert em.simulate("lookahead", keys, b, m)[:2] == (reads, writes)
+    assert 0.5 <= em.simulate("lookahead", keys, b, m)[2] / np.log2(n / b) <= 1.5
+    reads, writes, get = em.simulate("buffer_tree", keys, b, m)
+    levels = np.log(n / b) / np.log(m / b)
+    assert 0.5 <= (reads + writes) / n / (levels / b) <= 3 and get == (reads + writes) / n
+    # equal keys cannot be dealt apart: they stay in one buffer
+    assert em.simulate("buffer_tree", np.zeros(5000, np.int64), b, m)[0] > 0
+
+
+def test_trees_sized_for_a_cluster(spark, words):
+    s = spec.count_state("word")
+    fit = lazy.tuned(words, s, 1 << 20, 2)
+    assert fit["trees"] >= 2 and rows(lazy.lazy_aggregate(words, s, engine="tree", cluster=(1 << 20, 2))) == rows(lazy.lazy_aggregate(words, s))
+
+
 def test_price_fit_matches_least_squares(spark):
     r = np.random.default_rng(0)
     a = r.uniform(1, 30, (12, 3))
@@ -138,7 +173,7 @@ def test_generator_and_tuning(spark):
     mean = sum(generator.key_length(i, "binomial", 6, 60, 0.15, 1) for i in range(2000)) / 2000
     assert abs(mean - (6 + 54 * 0.15)) < 0.4
     big, small = tuning.suggest_parameters(10**9, 30, 1 << 34, 16), tuning.suggest_parameters(10**6, 30, 1 << 34, 16)
-    assert big["trees"] >= small["trees"] and big["hash_bits"] == 64 and math.log2(big["buffer_bytes"]) >= 20
+    assert big["trees"] >= small["trees"] and big["memory_bytes"] >= 2 * big["buffer_bytes"] and math.log2(big["buffer_bytes"]) >= 20
 
 
 def test_stream_of_generated_states(spark):
