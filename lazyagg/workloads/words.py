@@ -138,11 +138,28 @@ def kmers(docs: DataFrame, k: int, dna: bool, buffer: int = 1 << 20) -> DataFram
     Letters are cut from Arrow's byte buffers; a k-mer is a row of bytes packed in 64-bit numbers, five bits a letter."""
     per, words = 12, -(-k // 12)
 
+    def packed(letters: np.ndarray, size: int) -> np.ndarray:
+        """The number of the size letters from each place on (beyond the end: zeros), by doubling."""
+        whole, done, part, width = np.zeros(len(letters), np.uint64), 0, (letters - 96).astype(np.uint64), 1
+        while width <= size:
+            if size & width:
+                whole = whole << np.uint64(5 * width) | ahead(part, done)
+                done += width
+            part, width = part << np.uint64(5 * width) | ahead(part, width), 2 * width
+        return whole
+
+    def ahead(x: np.ndarray, by: int) -> np.ndarray:
+        return np.concatenate([x[by:], np.zeros(min(by, len(x)), np.uint64)])
+
     def fold(letters: np.ndarray, at: np.ndarray) -> pa.RecordBatch:
-        codes = np.zeros((words, len(at)), np.uint64)
-        for j in range(k):
-            codes[j // per] = codes[j // per] << np.uint64(5) | (letters[at + j] - 96)
-        order = np.lexsort(codes[::-1])
+        full, rest = packed(letters, min(per, k)), k - per * (words - 1)
+        tail = full if rest == min(per, k) else packed(letters, rest)
+        codes = np.stack([(full if j < words - 1 else tail)[at + per * j] for j in range(words)])
+        # one sort by a mix of the numbers; if two k-mers share a mix, their groups may part, and the next merge joins them
+        mix = codes[0].copy()
+        for c in codes[1:]:
+            mix = mix * np.uint64(0x9E3779B97F4A7C15) + c
+        order = np.argsort(mix)
         codes = codes[:, order]
         new = np.ones(len(at), bool)
         new[1:] = (codes[:, 1:] != codes[:, :-1]).any(0)

@@ -238,3 +238,19 @@ def test_sets_and_tops_stay_as_small_as_their_results(spark, engine):
         folded = lazy.fold_root_buffers(s.states(df.coalesce(1)), s, 1 << 30).collect()
         assert len(folded) == 3 and max(len(r[2]) for r in folded) <= 8 * 50
         assert spec.check_merge_laws(s, df) == 0
+
+
+@pytest.mark.parametrize("k", [1, 8, 12, 13, 24, 25])
+def test_kmers_of_any_length(spark, k):
+    from collections import Counter
+
+    from lazyagg.workloads.words import kmers
+
+    r = np.random.default_rng(k)
+    texts = ["".join(r.choice(list("abzAB -1é"), n)) for n in (0, 5, k, k + 1, 60, 400)] + [None, "ab" * 40, "ab" * 40]
+    want = Counter()
+    for t in texts:
+        x = "".join(c for c in (t or "").lower() if "a" <= c <= "z")
+        want.update(x[i : i + k] for i in range(len(x) - k + 1))
+    got = kmers(spark.createDataFrame([(t,) for t in texts], "text string"), k, False, buffer=64).groupBy("kmer").agg(F.sum("n").alias("n"))
+    assert {r["kmer"]: r["n"] for r in got.collect()} == want
