@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import os
+import struct
 from collections.abc import Callable
 from dataclasses import dataclass
 
@@ -128,13 +129,16 @@ class Fragment:
     def states(self) -> States:
         c, columns = self.codec, self.load()
         if c.rows:
-            buf = np.frombuffer(unsqueeze(columns["rows"], self.raw_bytes, c.payload), np.uint8)
-            hash_, size, at, body = np.empty(self.n, np.uint32), np.empty(self.n, np.int64), 0, np.ones(len(buf), bool)
+            raw = unsqueeze(columns["rows"], self.raw_bytes, c.payload)
+            # only the size of a row tells where the next begins; the rest is cut out by arrays
+            buf, starts, at, size_at = np.frombuffer(raw, np.uint8), np.empty(self.n, np.int64), 0, struct.Struct("<I").unpack_from
             for k in range(self.n):
-                hash_[k], size[k] = buf[at : at + 4].view("<u4")[0], buf[at + 4 : at + 8].view("<u4")[0]
-                body[at : at + 8] = False
-                at += 8 + int(size[k])
-            return decode(hash_, size, buf[body].tobytes(), self.shape)
+                starts[k] = at
+                at += 8 + size_at(raw, at + 4)[0]
+            place = (starts[:, None] + np.arange(8)).ravel()
+            head, body = buf[place].view("<u4").reshape(-1, 2), np.ones(len(buf), bool)
+            body[place] = False
+            return decode(head[:, 0].astype(np.uint32), head[:, 1].astype(np.int64), buf[body].tobytes(), self.shape)
         hash_ = delta_decode(columns["hash"], self.n) if c.hash == "delta" else np.frombuffer(columns["hash"], "<u4")
         size = rle_decode(columns["size"]) if c.size == "rle" else np.frombuffer(columns["size"], "<u4").astype(np.int64)
         return decode(hash_, size, unsqueeze(columns["payload"], self.raw["payload"], c.payload), self.shape)
