@@ -22,6 +22,10 @@ the pivots:
    farther than its own; regions are spaces of their own.  Members of pivots that such links connect are
    known to be one, so what is left to compare are those outside the largest known group; the next
    pivots come from them.  Once they fit a task, or after ``ROUNDS``, they meet blocks of all members.
+   Families of texts that drifted apart are connected by shared parts though few of them are within the bound, and
+   pivots part none of it.  So what is large after the first pivots is split by parity sketches: two sets'
+   sketches differ in at most as many bits as the sets in shingles, so every pair within the bound
+   stays together, and only sketches (at most half a byte a shingle, or one word) are copied to blocks.
 
 Documents of equal sets are one point; sets are told apart by 64-bit fingerprints, rows by a 64-bit hash
 of id and text (each candidate is checked on its shingles, so a collision of keys or rows links nothing wrong).
@@ -43,6 +47,8 @@ from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks,
 REGION_SHINGLES = 4_000_000
 MEMBERS, PIVOTS, ROUNDS, COPIES = 1000, 12, 4, 1.5
 LEAF = 8
+#: Sketches meet in blocks of this many times MEMBERS sets.
+SKETCHED = 4
 #: Sets that hold this share of all rows are told to every task; there are at most its inverse.
 HOT_SHARE = 1e-4
 
@@ -502,16 +508,116 @@ def dealt_blocks(big: DataFrame) -> DataFrame:
     return across.select(*keep).union(down.select(*keep)).select(F.xxhash64("root", "i", "j").alias("root"), "fp", "label", "items")
 
 
+def parity(items: np.ndarray) -> np.ndarray:
+    """Bits that an odd number of shingles falls on, twice as many as shingles at least; the halves' xor is the next narrower sketch."""
+    out = np.zeros(max(1, 1 << (2 * len(items) - 1).bit_length() >> 6), U64)
+    bit = items & U64(64 * len(out) - 1)
+    np.bitwise_xor.at(out, (bit >> U64(6)).astype(np.int64), U64(1) << (bit & U64(63)))
+    return out
+
+
+def narrowed(bits: list[np.ndarray], words: int) -> np.ndarray:
+    out = np.empty((len(bits), words), U64)
+    for k, x in enumerate(bits):
+        out[k] = np.bitwise_xor.reduce(x.reshape(-1, words), axis=0)
+    return out
+
+
+class Sketches:
+    """Sets of a task by size, label and sketch; what may be within the bound is connected."""
+
+    def __init__(self, size: np.ndarray, label: np.ndarray, bits: list[np.ndarray], bound: Bound):
+        self.size, self.label, self.bits, self.bound = size, label, bits, bound
+        self.words = np.array([len(x) for x in bits], np.int64)
+        self.root = np.arange(len(bits))
+
+    def meet(self, one: np.ndarray, other: np.ndarray) -> np.ndarray:
+        """The least place that each is connected to by pairs of one and other."""
+        for w in np.unique(self.words).tolist():
+            self._meet(one[self.words[one] == w], other[self.words[other] >= w], w)
+            self._meet(one[self.words[one] > w], other[self.words[other] == w], w)
+        return np.array([self._find(x) for x in range(len(self.root))], np.int64)
+
+    def _find(self, x: int) -> int:
+        while self.root[x] != x:
+            self.root[x] = self.root[self.root[x]]
+            x = self.root[x]
+        return int(x)
+
+    def _meet(self, one: np.ndarray, other: np.ndarray, words: int) -> None:
+        if not len(one) or not len(other):
+            return
+        num, den = self.bound.num, self.bound.den
+        other = other[np.argsort(self.size[other], kind="stable")]
+        size, label, there = self.size[other], self.label[other], narrowed([self.bits[k] for k in other.tolist()], words)
+        for x, here in zip(one.tolist(), narrowed([self.bits[k] for k in one.tolist()], words), strict=True):
+            n = int(self.size[x])
+            lo, hi = np.searchsorted(size, -(-n * num // den)), np.searchsorted(size, n * den // num, side="right")
+            apart = np.bitwise_count(there[lo:hi] ^ here).sum(1, dtype=np.int64)
+            near = (apart * (den + num) <= (size[lo:hi] + n) * (den - num)) & (label[lo:hi] != self.label[x])
+            for y in other[lo:hi][near].tolist():
+                a, b = self._find(x), self._find(y)
+                if a != b:
+                    self.root[max(a, b)] = min(a, b)
+
+
+def sketch_spaces(big: DataFrame, bound: Bound, n: int) -> DataFrame:
+    """(root, fp, label, items) of smaller spaces that hold every pair within the bound of sets not known to be connected."""
+    node = F.xxhash64("root", "fp")  # a collision joins two spaces, no more
+    per = SKETCHED * MEMBERS
+    rows = big.withColumn("blocks", F.ceil(F.col("m") / per).cast("int")).withColumn("others", F.greatest(F.lit(1), F.ceil((F.col("m") - F.col("c")) / per)).cast("int"))
+    rows = rows.select(node.alias("node"), "root", "fp", "label", ((F.col("label") != F.col("main")) | (F.col("c") == 1)).alias("open"), "blocks", "others", "items")
+
+    def sign(batches):
+        for b in batches:
+            sets = [np.frombuffer(x.as_buffer(), U64) for x in b.column("items")]
+            own = pa.array([len(x) for x in sets], pa.int64()), pa.array([parity(x).tobytes() for x in sets], pa.binary())
+            yield pa.RecordBatch.from_arrays([*b.drop_columns(["items"]).columns, *own], names=["node", "root", "fp", "label", "open", "blocks", "others", "size", "bits"])
+
+    def meet(batches):
+        held: dict[int, list] = {}
+        for b in batches:
+            for root, *row in zip(*(b.column(k).to_pylist() for k in ("root", "down", "node", "label", "size", "bits")), strict=True):
+                held.setdefault(root, []).append(row)
+        while held:
+            _, rows = held.popitem()
+            down, node, label, size, bits = zip(*rows, strict=True)
+            down, node = np.array(down, bool), np.array(node, np.int64)
+            found = Sketches(np.array(size, np.int64), np.array(label, np.int64), [np.frombuffer(x, U64) for x in bits], bound)
+            top = node[found.meet(np.flatnonzero(down), np.flatnonzero(~down))]
+            moved = top != node
+            yield pa.RecordBatch.from_arrays([pa.array(top[moved]), pa.array(node[moved])], names=["a", "b"])
+
+    signed = cut(rows.mapInArrow(sign, "node bigint, root bigint, fp bigint, label bigint, open boolean, blocks int, others int, size bigint, bits binary"))
+    signed = signed.withColumn("i", F.pmod(F.xxhash64("fp"), F.col("blocks")).cast("int")).withColumn("j", F.pmod(F.xxhash64("fp", F.lit(1)), F.col("others")).cast("int"))
+    across = signed.withColumn("j", F.explode(F.sequence(F.lit(0), F.col("others") - 1))).withColumn("down", F.lit(False))
+    down = signed.where("open").withColumn("i", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).withColumn("down", F.lit(True))
+    keep = ["down", "node", "label", "size", "bits"]
+    dealt = across.select("root", "i", "j", *keep).union(down.select("root", "i", "j", *keep)).select(F.xxhash64("root", "i", "j").alias("root"), *keep)
+    label = components(cut(dealt.repartition(n, "root").mapInArrow(meet, "a bigint, b bigint"))).select("id", F.col("root").alias("to"))
+    return big.select(node.alias("id"), "fp", "label", "items").join(hinted(label), "id").select(F.col("to").alias("root"), "fp", "label", "items")
+
+
+def _large(todo: DataFrame, members: int, shingles: int) -> DataFrame:
+    """Spaces beyond one task: their sets (more, where those are long), and the largest known group with its sets."""
+    group = todo.groupBy("root", "label").agg(F.count(F.lit(1)).alias("c"), (F.sum(F.octet_length("items")) / 8).alias("load"))
+    stat = group.groupBy("root").agg(F.sum("c").alias("m"), F.sum("load").alias("load"), F.max(F.struct("c", "label")).alias("top"))
+    large = stat.where((F.col("m") > members) | (F.col("load") > shingles))
+    return cut(large.select("root", F.greatest("m", F.ceil(F.col("load") * members / shingles)).cast("bigint").alias("m"), F.col("top.label").alias("main"), F.col("top.c").alias("c")))
+
+
 def join_spaces(sets: DataFrame, bound: Bound, n: int, members: int, shingles: int) -> tuple[DataFrame, list[dict]]:
     """All links of (root, fp, items), and what each round did: spaces split, sets in them, copies in open regions."""
     out, notes = [], []
     todo = sets.withColumn("label", F.col("fp"))
     for k in range(ROUNDS + 1):
-        group = todo.groupBy("root", "label").agg(F.count(F.lit(1)).alias("c"), (F.sum(F.octet_length("items")) / 8).alias("load"))
-        stat = group.groupBy("root").agg(F.sum("c").alias("m"), F.sum("load").alias("load"), F.max(F.struct("c", "label")).alias("top"))
-        large = stat.where((F.col("m") > members) | (F.col("load") > shingles))
-        large = cut(large.select("root", F.greatest("m", F.ceil(F.col("load") * members / shingles)).cast("bigint").alias("m"), F.col("top.label").alias("main"), F.col("top.c").alias("c")))
+        large = _large(todo, members, shingles)
         spaces = large.count()
+        if spaces and k == min(1, ROUNDS):
+            finer = sketch_spaces(todo.join(hinted(large), "root"), bound, n)
+            todo = cut(todo.join(hinted(large), "root", "left_anti").select("root", "fp", "label", "items").union(finer))
+            large = _large(todo, members, shingles)
+            spaces = large.count()
         if not spaces:
             out.append(solve(todo, bound, n))
             break

@@ -145,3 +145,38 @@ def test_empty_and_first(spark):
     kept = jaccard.keep_first(docs)
     assert kept.columns == docs.columns and kept.schema == spark.createDataFrame([], SCHEMA).schema
     assert {r["doc_id"] for r in kept.collect()} >= {1, 2, 3, 4, 5}
+
+
+def test_sketches_keep_every_pair_within_the_bound():
+    r, bound = random.Random(5), jaccard.Bound(8, 10)
+    sets = []
+    for n in (1, 4, 9, 30, 33, 64, 70, 260, 900):
+        base = {r.getrandbits(64) for _ in range(n)}
+        for _ in range(12):
+            s = set(base)
+            for x in r.sample(sorted(s), r.randint(0, n // 4)):
+                s.discard(x)
+            sets.append(np.array(sorted(s | {r.getrandbits(64) for _ in range(r.randint(0, n // 5))}), np.uint64))
+    size, every = np.array([len(s) for s in sets]), np.arange(len(sets))
+    top = jaccard.Sketches(size, every, [jaccard.parity(s) for s in sets], bound).meet(every, every)
+    py = [set(s.tolist()) for s in sets]
+    near = [(i, j) for i in range(len(py)) for j in range(i) if len(py[i] & py[j]) * 10 >= len(py[i] | py[j]) * 8]
+    assert len(near) > 50 and all(top[i] == top[j] for i, j in near)
+    assert len(set(top.tolist())) > 9
+
+
+def test_a_family_that_drifted_apart_is_split_by_sketches(spark, monkeypatch):
+    """Texts that share parts but are beyond the bound leave no large space after the first pivots, and no pair is lost."""
+    monkeypatch.setattr(jaccard, "MEMBERS", 50)
+    r = random.Random(3)
+    base, rows = [f"w{k}" for k in range(200)], []
+    for k in range(300):
+        t = [w if r.random() < 0.85 else f"v{r.randint(0, 9999)}" for w in base]
+        rows.append((2 * k, " ".join(t)))
+        if k % 10 == 0:
+            rows.append((2 * k + 1, " ".join([*t[:-9], "x"])))
+    docs, notes, blocks = spark.createDataFrame(rows, "doc_id bigint, text string"), [], []
+    dealt = jaccard.dealt_blocks
+    monkeypatch.setattr(jaccard, "dealt_blocks", lambda big: blocks.append(big.count()) or dealt(big))
+    assert rows_of(jaccard.cluster(docs, 1, 8, 10, 50, notes)) == plain(docs, 1, 8, 10)
+    assert notes[0]["sets"] > 200 and len(notes) == 1 and not any(blocks)
