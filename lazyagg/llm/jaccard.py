@@ -637,6 +637,19 @@ def join_spaces(sets: DataFrame, bound: Bound, n: int, members: int, shingles: i
     return links, notes
 
 
+def _load_sets(src: DataFrame, wanted: DataFrame, words: int) -> DataFrame:
+    """(root, fp, items) of the wanted (fp, root, rep), from the rows that rep names."""
+
+    def load(batches):
+        for c in chunks(batches):
+            val, off = shingle_sets(c, words)
+            same = fingerprints(val, off) == c.rows.column("fp").to_numpy()
+            sets = pa.array([val[a:b].tobytes() for a, b in zip(off[:-1], off[1:], strict=True)], pa.binary())
+            yield pa.RecordBatch.from_arrays([c.rows.column("root"), c.rows.column("fp"), sets], names=["root", "fp", "items"]).filter(pa.array(same))
+
+    return src.join(hinted(cut(wanted)), F.col("row") == F.col("rep")).select("text", "root", "fp").mapInArrow(load, "root bigint, fp bigint, items binary")
+
+
 def _linked(src: DataFrame, words: int, num: int, den: int, members: int | None = None, notes: list | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
     """doc_id, row, n_shingles and fp of every row; the distinct sets; (id, root) of the linked sets."""
     tune(src.sparkSession)
@@ -654,14 +667,7 @@ def _linked(src: DataFrame, words: int, num: int, den: int, members: int | None
     label = components(candidate_links(src, words, bound))
     wanted = label.join(point, label["id"] == point["fp"]).select("fp", "root", F.col("first.row").alias("rep"))
 
-    def load_sets(batches):
-        for c in chunks(batches):
-            val, off = shingle_sets(c, words)
-            same = fingerprints(val, off) == c.rows.column("fp").to_numpy()
-            sets = pa.array([val[a:b].tobytes() for a, b in zip(off[:-1], off[1:], strict=True)], pa.binary())
-            yield pa.RecordBatch.from_arrays([c.rows.column("root"), c.rows.column("fp"), sets], names=["root", "fp", "items"]).filter(pa.array(same))
-
-    sets = src.join(hinted(cut(wanted)), F.col("row") == F.col("rep")).select("text", "root", "fp").mapInArrow(load_sets, "root bigint, fp bigint, items binary")
+    sets = _load_sets(src, wanted, words)
     links, made = join_spaces(cut(sets.dropDuplicates(["fp"])), bound, parts(src.select("text"), 16), members, REGION_SHINGLES)
     if notes is not None:
         notes += made
@@ -692,13 +698,19 @@ def cluster(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10, member
 
 
 def row_clusters(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:
-    """(row, cluster) of rows that may have near copies: the hash of id and text, and a number that rows share whatever their ids.
-    Clusters are connected candidates: they hold every pair within the bound, unverified, and now and then a pair beyond it."""
+    """(row, cluster) of rows with words: the hash of id and text, and a number that rows share, whatever their ids, exactly where
+    links within the bound connect them; so the sample of common shingles has no say in it."""
     tune(docs.sparkSession)
-    found = cut(candidate_links(docs, words, Bound(num, den), with_rows=True))
-    label = hinted(components(found.where("kind = 1")).withColumnRenamed("id", "fp"))
+    bound, src = Bound(num, den), ids_and_text(docs).withColumn("row", F.xxhash64("doc_id", "text"))
+    found = cut(candidate_links(docs, words, bound, with_rows=True))
+    label = components(found.where("kind = 1"))
     rows = found.where("kind = 2").select(F.col("a").alias("row"), F.col("b").alias("fp")).distinct()
-    return rows.join(label, "fp", "left").select("row", F.coalesce("root", "fp").alias("cluster"))
+    point = rows.groupBy("fp").agg(F.min("row").alias("rep"))
+    wanted = label.join(point, label["id"] == point["fp"]).select("fp", "root", "rep")
+    sets = cut(_load_sets(src, wanted, words).dropDuplicates(["fp"]))
+    links, _ = join_spaces(sets, bound, parts(src.select("text"), 16), MEMBERS, REGION_SHINGLES)
+    final = hinted(components(cut(links)).withColumnRenamed("id", "fp"))
+    return rows.join(final, "fp", "left").select("row", F.coalesce("root", "fp").alias("cluster"))
 
 
 def keep_first(docs: DataFrame, words: int = 5, num: int = 8, den: int = 10) -> DataFrame:

@@ -1,9 +1,11 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from helpers import SCHEMA, WORD, empty_docs, lower, odd_docs, rows_of
 from lazyagg.llm import jaccard
+from pyspark.sql import functions as F
 
 
 def plain(docs, words, num, den):
@@ -180,3 +182,25 @@ def test_a_family_that_drifted_apart_is_split_by_sketches(spark, monkeypatch):
     monkeypatch.setattr(jaccard, "dealt_blocks", lambda big: blocks.append(big.count()) or dealt(big))
     assert rows_of(jaccard.cluster(docs, 1, 8, 10, 50, notes)) == plain(docs, 1, 8, 10)
     assert notes[0]["sets"] > 200 and len(notes) == 1 and not any(blocks)
+
+
+def shingles_of(words):
+    batch = pa.RecordBatch.from_arrays([pa.array([" ".join(words)])], names=["text"])
+    return jaccard.shingle_sets(jaccard.Chunk(batch), 1)[0].tolist()
+
+
+def test_row_clusters_are_linked_whatever_the_sample(spark, monkeypatch):
+    """Clusters are what links within the bound connect, however many shingles a sample calls common."""
+    r = random.Random(7)
+    base, rows = [f"w{k}" for k in range(120)], []
+    for k in range(40):
+        t = [w if r.random() < 0.85 else f"v{r.randint(0, 9999)}" for w in base]
+        rows += [(3 * k, " ".join(t)), (3 * k + 1, " ".join([*t[:-5], "x"]))]
+    docs = spark.createDataFrame([*rows, (None, None), (500, "")], "doc_id bigint, text string")
+    want = {d: c for d, n, c in plain(docs, 1, 8, 10) if n}
+    name = {x["row"]: x["doc_id"] for x in docs.select(F.xxhash64("doc_id", "text").alias("row"), "doc_id").collect()}
+    for common in ([], shingles_of(base[:100])):
+        monkeypatch.setattr(jaccard, "common_shingles", lambda *a, common=common: np.sort(np.array(common, np.uint64)))
+        got = {name[x["row"]]: x["cluster"] for x in jaccard.row_clusters(docs, 1, 8, 10).collect()}
+        assert set(got) == set(want)
+        assert all((got[a] == got[b]) == (want[a] == want[b]) for a in want for b in want)
