@@ -47,7 +47,7 @@ def op8_quotation_links(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_suffix_tree_score(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffixtree_lm.score_texts(read(spark, sf_dir, "documents"), F.coalesce(langid.held_out(7, 2), F.lit(False)))
+    return suffixtree_lm.score_texts(read(spark, sf_dir, "documents"), F.coalesce(langid.held_out(7, 2), F.lit(False)), whole=True)
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -20,12 +20,20 @@ The tree grows with the corpus, so most of it never reaches one machine:
 So no bucket holds a context of a share above ``HOT``.  Counts of words work alike: words of a share of
 ``HOT_WORD`` are broadcast, others are asked for.  Words are told apart by 64-bit hashes.
 
+With ``whole``, as the query asks, nothing is pooled and only the root is broadcast: every context seen ``LEAST``
+times keeps all its next symbols, whatever their share.  A position goes to the bucket of its nearest symbol,
+which so counts all contexts that begin there.  Contexts above a ``PIECES``-th of a bucket are split by their
+next earlier symbol (of three symbols: by blocks), and each piece gets the context's whole row, at most 65,535
+numbers.  Sizes are counted first, so pieces are dealt evenly.
+
 Defined results: a null text is one end token; with nothing to learn from, the base score is 0 and
 the tree uniform; a null id is not held out; repeated rows are learnt from and scored each.
 """
 
 from __future__ import annotations
 
+import heapq
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -35,6 +43,7 @@ from .common import IS_WORD, LOWER, U64, Chunk, Spans, bucket_of, chunks, cut, e
 
 DEPTH, LEAST, DIVERGENCE, PULL = 3, 2, 16.0, 4.0
 HOT, P_MIN, HOT_WORD = 1e-5, 2e-6, 2e-5
+PIECES = 8
 START, STOP = 0, 65535
 END = U64(hash_bytes(b"\n"))  # no word holds a newline
 BLOCK_WORDS, BLOCK_DOCS = 1_500_000, 32_000
@@ -44,6 +53,8 @@ PACKED = "kind int, bucket int, block bigint, payload binary"
 WORD, PAIR, AFTER_PAIR, AFTER_TRIPLE = range(4)
 #: Kinds of what a block sends: its own sums, words asked for, positions asked for; and the corpus's counts of words.
 OWN, ASK_WORDS, ASK_PLACES, KNOWN = range(4)
+#: Kinds of both: rows of split contexts of one, two and three symbols.
+ROWS = (4, 5, 6)
 
 
 def squeeze(*cols: np.ndarray) -> bytes:
@@ -223,6 +234,82 @@ class Upper:
         full = key if d == DEPTH else (key >> U64(16)) << U64(64 - 16 * d) | key & U64(0xFFFF)
         self.levels.append(Level(key, n, total, self.predict(full), self.divergence))
 
+    def bucket(self, key: np.ndarray, block: int, n: int) -> np.ndarray:
+        hot = find(self.hot_pairs, context(key, 2))[0]
+        return bucket_of(fmix(np.where(hot, context(key, 3), context(key, 2)) + hot.astype(U64)), n)
+
+    def deeper(self, key: np.ndarray, rows: list) -> list[tuple[int, Level]]:
+        return list(enumerate(deep_levels(key, self), 2))
+
+
+class Whole(Upper):
+    """The root, and the buckets that count each context whole; hot triples are answered there, too."""
+
+    def __init__(self, mass: np.ndarray, divergence: float):
+        super().__init__(mass, divergence)
+        self.split, self.triples = np.zeros(65536, bool), np.zeros(0, U64)
+
+    def settle(self, size: np.ndarray, pair_size: np.ndarray, triples: np.ndarray, triple_size: np.ndarray, unit: float, n: int) -> None:
+        """Pieces of at most about ``unit`` positions, their buckets, and the buckets that need each row."""
+        self.triples, pairs = triples, self.hot_pairs
+        rest = [size - np.bincount((pairs >> U64(16)).astype(np.int64), pair_size, 65536), pair_size - np.bincount(find(pairs, triples >> U64(16))[1], triple_size, len(pairs)), triple_size.astype(float)]
+        self.pieces = [np.maximum(1, np.ceil(r / unit)).astype(np.int64) for r in rest]
+        self.pieces[0][~self.split] = 1
+        k = np.concatenate(self.pieces)
+        first = np.cumsum(k) - k
+        self.first = np.split(first, np.cumsum([len(x) for x in self.pieces])[:-1])
+        self.home = deal_evenly(np.repeat(np.concatenate(rest) / k, k), n)
+        home = np.split(self.home, np.cumsum([x.sum() for x in self.pieces])[:-1])
+        own = [np.repeat(c, x) for c, x in zip((np.arange(65536, dtype=U64), pairs, triples), self.pieces, strict=True)]
+        self.to = []
+        for d in range(DEPTH):
+            ctx = np.concatenate([own[e] >> U64(16 * (e - d)) for e in range(d, DEPTH)])
+            to = np.concatenate(home[d:])
+            if d == 0:
+                ok = self.split[ctx.astype(np.int64)]
+                ctx, to = ctx[ok], to[ok]
+            order = np.lexsort((to, ctx))
+            ctx, to = ctx[order], to[order]
+            new = np.ones(len(ctx), bool)
+            new[1:] = (ctx[1:] != ctx[:-1]) | (to[1:] != to[:-1])
+            self.to.append((ctx[new], to[new]))
+
+    def bucket(self, key: np.ndarray, block: int, n: int) -> np.ndarray:
+        part = lambda d: fmix((key >> U64(64 - 16 * d)) & U64(0xFFFF)).view(np.int64) & 0x7FFFFFFF
+        one = context(key, 1).astype(np.int64)
+        at = self.first[0][one] + part(2) % self.pieces[0][one]
+        for d, table, by in ((2, self.hot_pairs, part(3)), (3, self.triples, np.full(len(key), int(fmix(np.array([block], U64))[0]) & 0x7FFFFFFF))):
+            has, i = find(table, context(key, d))
+            i = i[has]
+            at[has] = self.first[d - 1][i] + by[has] % self.pieces[d - 1][i]
+        return self.home[at]
+
+    def deeper(self, key: np.ndarray, rows: list) -> list[tuple[int, Level]]:
+        """All levels of a bucket's training positions; contexts that are split come as rows."""
+        key, n = np.unique(key, return_counts=True)
+        away = [self.split[context(key, 1).astype(np.int64)], find(self.hot_pairs, context(key, 2))[0], find(self.triples, context(key, 3))[0]]
+        levels: list[tuple[int, Level]] = []
+        for d in range(1, DEPTH + 1):
+            here = ~away[d - 1]
+            got = [(short_key(key[here], d), n[here]), *rows[d - 1]]
+            k, c, total = _seen(*add_up(*(np.concatenate(x) for x in zip(*got, strict=True))))
+            full = k if d == DEPTH else (k >> U64(16)) << U64(64 - 16 * d) | k & U64(0xFFFF)
+            before = self.predict(full)
+            for e, level in levels:
+                before = level.refine(short_key(full, e), before)
+            levels.append((d, Level(k, c, total, before, self.divergence)))
+        return levels
+
+
+def deal_evenly(weight: np.ndarray, n: int) -> np.ndarray:
+    """A bucket for each piece: the heaviest first, to the bucket that holds least."""
+    load = [(0.0, b) for b in range(n)]
+    out = np.zeros(len(weight), np.int64)
+    for i in np.argsort(-weight, kind="stable").tolist():
+        w, out[i] = load[0]
+        heapq.heapreplace(load, (w + max(1.0, weight[i]), int(out[i])))
+    return out
+
 
 def _learn_counts(docs: DataFrame, learn: Column, n: int) -> DataFrame:
     """Counts of words (all) and of pairs (from LEAST on), by bucket, in the shared folder."""
@@ -389,6 +476,96 @@ def _after_hot(docs: DataFrame, learn: Column, n: int, up: Upper, hot: float, le
     return cut(ids_and_text(docs).where(learn).select("text").mapInArrow(count, PACKED).repartitionById(n, F.col("bucket")).mapInArrow(total, PACKED))
 
 
+def learn_whole(docs: DataFrame, learn: Column, n: int, counts: DataFrame, total: int) -> tuple[Whole, DataFrame]:
+    """The root, the sizes that decide the pieces, and the rows of the contexts that are split."""
+    up = Whole(_class_mass(counts), DIVERGENCE)
+    unit = max(LEAST, total / (PIECES * n))
+    size = np.zeros(65536, np.int64)
+    found, where = _class_counts(counts)
+    size[up.rank[found]] = where
+    stop = up.rank[STOP]
+    size[START], size[stop] = size[stop], 0  # texts begin as often as they end, and nothing follows an end
+    up.split = size >= unit
+    key, m = _entries(counts, PAIR, unit)
+    a, b = up.rank[(key >> U64(16)).astype(np.int64)].astype(U64), up.rank[(key & U64(0xFFFF)).astype(np.int64)].astype(U64)
+    pair, m = np.append(b << U64(16) | a, U64(0)), np.append(m, size[START])  # nearest first; both before the start
+    ok = (m >= unit) & (pair >> U64(16) != U64(stop))
+    order = np.argsort(pair[ok])
+    up.hot_pairs, m = pair[ok][order], m[ok][order]
+    rows = _split_rows(docs, learn, n, up, unit)
+
+    def sizes(batches):
+        for b in batches:
+            for x in b.column("payload"):
+                k, c = unsqueeze(x.as_py(), "u8", "i8")
+                k, c = add_up(k >> U64(16), c)
+                yield pa.RecordBatch.from_arrays([pa.array(k.view(np.int64)), pa.array(c)], names=["k", "n"])
+
+    got = rows.where(F.col("kind") == ROWS[2]).mapInArrow(sizes, "k bigint, n bigint").toPandas().sort_values("k")
+    up.settle(size, m, got["k"].to_numpy(np.int64).view(U64), got["n"].to_numpy(np.int64), unit, n)
+    return up, rows
+
+
+def _split_rows(docs: DataFrame, learn: Column, n: int, up: Whole, unit: float) -> DataFrame:
+    """Every next symbol, with its count, of each split context: entries are added up apart, then gathered by context."""
+    shared = docs.sparkSession.sparkContext.broadcast(up)
+
+    def count(batches):
+        up, tallies = shared.value, [Tally(kind, n) for kind in ROWS]
+        for c in chunks(batches):
+            _, _, flow, _, inside = symbols(c)
+            key = full_keys(up.rank[flow], inside)
+            key = key[up.split[context(key, 1).astype(np.int64)]]
+            yield from tallies[0].add(short_key(key, 1))
+            key = key[find(up.hot_pairs, context(key, 2))[0]]
+            yield from tallies[1].add(short_key(key, 2))
+            yield from tallies[2].add(key)
+        for t in tallies:
+            yield from t.flush()
+
+    def summed(batches):
+        held: dict[int, list] = {}
+        for b in batches:
+            for kind, x in zip(b.column("kind").to_pylist(), b.column("payload"), strict=True):
+                held.setdefault(kind, []).append(unsqueeze(x.as_py(), "u8", "i8"))
+        for kind, got in held.items():
+            yield kind, *add_up(*(np.concatenate(x) for x in zip(*got, strict=True)))
+
+    def by_context(batches):
+        for kind, k, c in summed(batches):
+            for b, (key, m) in dealt(bucket_of(fmix(k >> U64(16)), n), k, c):
+                yield rows_out([(kind, b, 0, squeeze(key, m))])
+
+    def gathered(batches):
+        for kind, k, c in summed(batches):
+            if kind == ROWS[2]:
+                at = edges(k >> U64(16))
+                ok = np.repeat(np.add.reduceat(c, at[:-1]), np.diff(at)) >= unit
+                k, c = k[ok], c[ok]
+            if len(k):
+                yield rows_out([(kind, 0, 0, squeeze(k, c))])
+
+    packed = ids_and_text(docs).where(learn).select("text").mapInArrow(count, PACKED)
+    return cut(packed.repartitionById(n, F.col("bucket")).mapInArrow(by_context, PACKED).repartitionById(n, F.col("bucket")).mapInArrow(gathered, PACKED))
+
+
+def _sent_rows(rows: DataFrame, up) -> DataFrame:
+    """Each row of a split context, for every bucket that holds a piece of it."""
+
+    def run(batches):
+        for b in batches:
+            for kind, x in zip(b.column("kind").to_pylist(), b.column("payload"), strict=True):
+                k, c = unsqueeze(x.as_py(), "u8", "i8")
+                own, to = up.value.to[kind - ROWS[0]]
+                at = edges(k >> U64(16))
+                for lo, hi in zip(at[:-1].tolist(), at[1:].tolist(), strict=True):
+                    ctx, row = k[lo] >> U64(16), squeeze(k[lo:hi], c[lo:hi])
+                    for bucket in to[np.searchsorted(own, ctx) : np.searchsorted(own, ctx, side="right")].tolist():
+                        yield rows_out([(kind, bucket, 0, row)])
+
+    return rows.mapInArrow(run, PACKED)
+
+
 def deep_levels(key: np.ndarray, up: Upper) -> tuple[Level, Level]:
     """Levels two and three of a bucket's training positions, without those that the upper tree holds."""
     key, n = np.unique(key, return_counts=True)
@@ -412,15 +589,16 @@ def _seen(key: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.nd
 OWN_KINDS = ("i8", "u1", "u1", "i8", "f8", "i8", "f8")
 
 
-def score_texts(docs: DataFrame, held_out: Column) -> DataFrame:
-    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for every row."""
+def score_texts(docs: DataFrame, held_out: Column, whole: bool = False) -> DataFrame:
+    """doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score for every row; whole: nothing is pooled."""
     spark = docs.sparkSession
     tune(spark)
     n = parts(docs.select("text"), 8)
     counts = _learn_counts(docs, ~held_out, n)
     total, distinct = counts.where(F.col("kind") == WORD).agg(F.sum("total"), F.sum("distinct")).first()
     total, distinct = int(total or 0), int(distinct or 0)
-    up = spark.sparkContext.broadcast(learn_upper(docs, ~held_out, n, counts, total))
+    top, rows = learn_whole(docs, ~held_out, n, counts, total) if whole else (learn_upper(docs, ~held_out, n, counts, total), None)
+    up = spark.sparkContext.broadcast(top)
     frequent = spark.sparkContext.broadcast(_entries(counts, WORD, max(1, HOT_WORD * total)))
     norm = float(np.log10(total + distinct + 1))
 
@@ -458,9 +636,7 @@ def score_texts(docs: DataFrame, held_out: Column) -> DataFrame:
             # positions that a deeper context may know, each with its document and whether it is learnt from
             open_ = ~find(top.hot_triples, context(key, DEPTH))[0]
             key, ref = key[open_], (spot[open_] << 1 | (out[spot[open_]] == 0)).astype(np.uint16)
-            hot = find(top.hot_pairs, context(key, 2))[0]
-            b = bucket_of(fmix(np.where(hot, context(key, 3), context(key, 2)) + hot.astype(U64)), n)
-            for b, (x, r) in dealt(b, key, ref):
+            for b, (x, r) in dealt(top.bucket(key, block, n), key, ref):
                 sym = [((x >> U64(s)) & U64(0xFFFF)).astype(np.uint16) for s in (48, 32, 16, 0)]
                 rows.append((ASK_PLACES, b, block, squeeze(*sym, r)))
             for lo in range(0, len(rows), 256):
@@ -485,7 +661,7 @@ def score_texts(docs: DataFrame, held_out: Column) -> DataFrame:
         trim()
 
     def answer(batches):
-        table, words, places = [], [], []
+        table, words, places, rows = [], [], [], [[] for _ in ROWS]
         for b in batches:
             for kind, block, x in zip(b.column("kind").to_pylist(), b.column("block").to_pylist(), b.column("payload"), strict=True):
                 x = x.as_py()
@@ -493,6 +669,8 @@ def score_texts(docs: DataFrame, held_out: Column) -> DataFrame:
                     yield rows_out([(OWN, 0, block, x)])
                 elif kind == KNOWN:
                     table.append(unsqueeze(x, "u8", "i8"))
+                elif kind in ROWS:
+                    rows[ROWS.index(kind)].append(unsqueeze(x, "u8", "i8"))
                 else:
                     (words if kind == ASK_WORDS else places).append((block, x))
         key, count = (np.concatenate(x) for x in zip(*table, strict=True)) if table else (np.zeros(0, U64), np.zeros(0, np.int64))
@@ -518,21 +696,25 @@ def score_texts(docs: DataFrame, held_out: Column) -> DataFrame:
                 k |= part.astype(U64) << U64(s)
             keys.append(k)
             refs.append(r)
-        second, third = deep_levels(np.concatenate([k[(r & 1) == 1] for k, r in zip(keys, refs, strict=True)]), top)
+        levels = top.deeper(np.concatenate([k[(r & 1) == 1] for k, r in zip(keys, refs, strict=True)]), rows)
         for (block, _), k, r in zip(places, keys, refs, strict=True):
-            near = find(second.ctx, context(k, 2))[0] | find(third.ctx, context(k, 3))[0]
+            near = np.any([find(level.ctx, context(k, e))[0] for e, level in levels], 0)
             if near.any():
                 k, d = k[near], r[near] >> 1
-                p = top.predict(k)
-                gain = np.bincount(d, np.log10(third.refine(k, second.refine(short_key(k, 2), p))) - np.log10(p))
+                p = deep = top.predict(k)
+                for e, level in levels:
+                    deep = level.refine(short_key(k, e), deep)
+                gain = np.bincount(d, np.log10(deep) - np.log10(p))
                 who = np.flatnonzero(gain)
                 if len(who):
-                    yield rows_out([(ASK_PLACES, 0, block, squeeze(who.astype(np.uint16), gain[who].astype(np.float32)))])
+                    yield rows_out([(ASK_PLACES, 0, block, squeeze(who.astype(np.uint16), gain[who]))])
         del keys, refs
         trim()
 
     known_words = counts.where(F.col("kind") == WORD).select(F.lit(KNOWN).alias("kind"), "bucket", "block", "payload")
     asked = ids_and_text(docs, F.coalesce(held_out, F.lit(False)).alias("held_out")).mapInArrow(ask, PACKED)
+    if whole:
+        known_words = known_words.union(_sent_rows(rows, up))
     replies = known_words.union(asked).repartitionById(n, F.col("bucket")).mapInArrow(answer, PACKED)
 
     def finish(batches):
@@ -551,7 +733,7 @@ def score_texts(docs: DataFrame, held_out: Column) -> DataFrame:
                     base[who] += a
                     known[who] += k
                 else:
-                    who, a = unsqueeze(x, "u2", "f4")
+                    who, a = unsqueeze(x, "u2", "f8")
                     tree[who] += a
             cols = [pa.array(ids, mask=none == 1), pa.array(out == 1), pa.array(tokens), pa.array(known), pa.array(np.full(len(ids), total)), pa.array(base - tokens * norm), pa.array(base + tree)]
             yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "held_out", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
