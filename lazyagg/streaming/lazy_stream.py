@@ -57,10 +57,10 @@ def interval_join(left: DataFrame, right: DataFrame, key: str, within: str, late
     return a.join(b, (F.col(key) == F.col(f"r_{key}")) & (F.col("r_ts") >= F.col("ts")) & (F.col("r_ts") <= F.col("ts") + F.expr(f"INTERVAL {within}")))
 
 
-def run_all(stream: DataFrame, checkpoint: str, each: Callable[[DataFrame, int], None] | None = None, table: str | None = None, mode: str = "append") -> None:
-    """Everything available, then stop."""
+def run_all(stream: DataFrame, checkpoint: str, each: Callable[[DataFrame, int], None] | None = None, table: str | None = None, mode: str = "append", path: str | None = None) -> None:
+    """Everything available, then stop.  The result goes to a callback, to files under path, or to a table in the driver's memory."""
     w = stream.writeStream.option("checkpointLocation", checkpoint).trigger(availableNow=True).outputMode(mode)
-    q = (w.foreachBatch(each) if each else w.format("memory").queryName(table)).start()
+    q = (w.foreachBatch(each) if each else w.format("parquet").option("path", path) if path else w.format("memory").queryName(table)).start()
     q.awaitTermination()
 
 

@@ -106,6 +106,14 @@ def stream_lazy_topk(spark, sf_dir):
     return full.withColumn("rnk", F.row_number().over(w).cast("bigint")).where(F.col("rnk") <= TOP).select("tick", "rnk", "user_id", "n")
 
 
+def _run_files(spark, sf_dir, make):
+    """Rows that are final when given: each batch adds files to a shared folder, none passes the driver."""
+    path, schema = _files(spark, sf_dir)
+    out, stream = scratch(spark), make(ls.read_stream(spark, path, schema))
+    ls.run_all(stream, scratch(spark), path=out)
+    return spark.read.schema(stream.schema).parquet(out)
+
+
 def _run_memory(spark, sf_dir, make, mode):
     path, schema = _files(spark, sf_dir)
     name = "mem_" + tempfile.mktemp(prefix="", dir="").replace("/", "")
@@ -134,7 +142,7 @@ def stream_session(spark, sf_dir):
 
 def stream_dedup(spark, sf_dir):
     """The stream read twice over; repeats within the watermark are dropped."""
-    return _run_memory(spark, sf_dir, lambda s: ls.without_repeats(s.union(s), ["event_id"], "60 days").select("event_id", "user_id"), "append")
+    return _run_files(spark, sf_dir, lambda s: ls.without_repeats(s.union(s), ["event_id"], "60 days").select("event_id", "user_id"))
 
 
 def stream_static(spark, sf_dir):
