@@ -8,10 +8,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.fragment import FragmentCodec
+from ..operators.hashagg import table_for
 from ..operators.lazy import eager_aggregate, hash_aggregate, lazy_aggregate, mr_container_aggregate, mr_ordered_aggregate
 from ..operators.spec import Field, StateSpec, count_state
 from ..operators.store import LazyAggregation
+from ..operators.tree import LazyTree
 from ..sources.tables import table
+from .superkmers import count_kmers
 
 SPLIT = r"[^\p{L}\p{N}]+"
 def spec():
@@ -202,7 +205,7 @@ def kmer_state() -> StateSpec:
 
 
 def kmer25(spark, sf_dir):
-    return lazy_aggregate(kmers(table(spark, sf_dir, "documents"), 25, False), kmer_state())
+    return count_kmers(table(spark, sf_dir, "documents"), 25)
 
 
 def kmer8_dna(spark, sf_dir):
@@ -246,7 +249,29 @@ VARIANTS = {
     "shared_ptr": lambda df, state: hash_aggregate(df, state, table="shared", layout="pointer"),
 }
 QUERIES |= {f"ngram2_{v}": (lambda spark, sf, f=f: f(grams(table(spark, sf, "documents"), 2), count_state("gram"))) for v, f in VARIANTS.items() if v != "lazy"}
-QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: f(kmers(table(spark, sf, "documents"), 25, False), kmer_state())) for v, f in VARIANTS.items()}
+
+
+def _tree(compressed: bool = True):
+    def make(shape):
+        tree = LazyTree(shape, buffer_bytes=TREE["buffer_bytes"], fanout=TREE["fanout"], compressed=compressed)
+        return tree.append, lambda: tree.finalize() or tree.iterate(), tree.close
+
+    return make
+
+
+def _hashed(table: str, layout: str):
+    def make(shape):
+        t = table_for(table, layout, shape)
+        return t.add, t.results, lambda: None
+
+    return make
+
+
+#: The same variants, each completing buckets of k-mers that came as runs.
+PLACED = {
+}
+QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: count_kmers(table(spark, sf, "documents"), 25, f)) for v, f in PLACED.items()}
+QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: f(kmers(table(spark, sf, "documents"), 25, False), kmer_state())) for v, f in VARIANTS.items() if v not in PLACED}
 
 
 def _gram_sql(n: int, src: str = "documents", keep: str = "") -> str:
