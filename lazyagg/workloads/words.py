@@ -269,6 +269,7 @@ def _hashed(table: str, layout: str):
 
 #: The same variants, each completing buckets of k-mers that came as runs.
 PLACED = {
+    "sparse_ptr": _hashed("sparse", "pointer"),
     "shared_inline": _hashed("shared", "inline"),
 }
 QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: count_kmers(table(spark, sf, "documents"), 25, f)) for v, f in PLACED.items()}
