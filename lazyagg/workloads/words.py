@@ -270,6 +270,7 @@ def _hashed(table: str, layout: str):
 #: The same variants, each completing buckets of k-mers that came as runs.
 PLACED = {
     "lazy": _tree(),
+    "plain": _tree(compressed=False),
     "sparse_ptr": _hashed("sparse", "pointer"),
     "shared_inline": _hashed("shared", "inline"),
     "shared_ptr": _hashed("shared", "pointer"),
