@@ -271,12 +271,12 @@ def _hashed(table: str, layout: str):
 PLACED = {
     "lazy": _tree(),
     "plain": _tree(compressed=False),
+    "sparse_inline": _hashed("sparse", "inline"),
     "sparse_ptr": _hashed("sparse", "pointer"),
     "shared_inline": _hashed("shared", "inline"),
     "shared_ptr": _hashed("shared", "pointer"),
 }
 QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: count_kmers(table(spark, sf, "documents"), 25, f)) for v, f in PLACED.items()}
-QUERIES |= {f"kmer25_{v}": (lambda spark, sf, f=f: f(kmers(table(spark, sf, "documents"), 25, False), kmer_state())) for v, f in VARIANTS.items() if v not in PLACED}
 
 
 def _gram_sql(n: int, src: str = "documents", keep: str = "") -> str:
