@@ -5,6 +5,7 @@ Event times without a zone are read as UTC, since a watermark needs a zone.
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 import pandas as pd
@@ -91,34 +92,47 @@ def stream_lazy_aggregate(stream: DataFrame, spec: StateSpec, path: str, checkpo
 
 
 class TreeProcessor(StatefulProcessor):
-    """Per hash slice, a list of packed fragments: rows are appended without reading state.  A timer finalizes at each tick: fragments up to the tick
-    are merged into one, whose states are emitted.  Fragments carry the tick they belong to, since a timer fires after its batch was added."""
+    """Per hash slice, packed fragments by tick: a batch adds one a tick without reading state.  A timer finalizes at each tick: fragments up to the tick
+    are merged into one, whose states are emitted; later ones are neither read nor written.  Fragments carry the tick they belong to, since a timer fires after its batch was added."""
 
-    def __init__(self, shape: Shape, tick_ms: int):
-        self.shape, self.tick = shape, tick_ms
+    def __init__(self, shape: Shape, tick_ms: int, buffer_rows: int = 1 << 19):
+        self.shape, self.tick, self.most = shape, tick_ms, buffer_rows
 
     def init(self, handle) -> None:
         self.handle = handle
-        self.fragments = handle.getListState("fragments", "tick bigint, n bigint, size_raw bigint, hash binary, size binary, payload binary")
+        self.fragments = handle.getMapState("fragments", "tick bigint, part bigint", "n bigint, size_raw bigint, hash binary, size binary, payload binary")
 
-    def _put(self, s, tick: int) -> None:
+    def _put(self, s, tick: int, part: int) -> None:
         f = Fragment(s, self.shape, FragmentCodec())
-        self.fragments.appendValue((tick, f.n, f.raw["payload"], f.columns["hash"], f.columns["size"], f.columns["payload"]))
+        self.fragments.updateValue((tick, part), (f.n, f.raw["payload"], f.columns["hash"], f.columns["size"], f.columns["payload"]))
 
     def _get(self, row):
         f = Fragment.__new__(Fragment)
-        f.codec, f.shape, f.n, f.path = FragmentCodec(), self.shape, row[1], None
-        f.raw, f.columns = {"payload": row[2]}, {"hash": bytes(row[3]), "size": bytes(row[4]), "payload": bytes(row[5])}
+        f.codec, f.shape, f.n, f.path = FragmentCodec(), self.shape, row[0], None
+        f.raw, f.columns = {"payload": row[1]}, {"hash": bytes(row[2]), "size": bytes(row[3]), "payload": bytes(row[4])}
         return f.states()
 
     def handleInputRows(self, key, rows, timerValues):
         import pyarrow as pa
 
+        parts, held = {}, 0
+
+        def put():
+            for tick, some in parts.items():
+                self._put(fold(sort_by_hash(concat(some)), self.shape), tick, uuid.uuid4().int >> 66)  # no two batches share a part
+                self.handle.registerTimer(tick * self.tick)
+            parts.clear()
+
         for frame in rows:
             for tick, part in frame.groupby(frame["event_ms"] // self.tick + 1):
                 b = pa.RecordBatch.from_pandas(part[["hash", "key", *(n for n, _ in self.shape.columns)]], preserve_index=False)
-                self._put(fold(sort_by_hash(from_batch(b, self.shape)), self.shape), int(tick))
-                self.handle.registerTimer(int(tick) * self.tick)
+                s = fold(sort_by_hash(from_batch(b, self.shape)), self.shape)
+                parts.setdefault(int(tick), []).append(s)
+                held += len(s)
+            if held >= self.most:
+                put()
+                held = 0
+        put()
         yield self._none()
 
     def _none(self) -> pd.DataFrame:
@@ -127,17 +141,14 @@ class TreeProcessor(StatefulProcessor):
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo):
         tick = expiredTimerInfo.getExpiryTimeInMs() // self.tick
-        rows = list(self.fragments.get())
-        due = [self._get(r) for r in rows if r[0] <= tick]
-        later = [r for r in rows if r[0] > tick]
+        due = sorted(tuple(k) for k in self.fragments.keys() if k[0] <= tick)
         if not due:
             yield self._none()
             return
-        s = fold(sort_by_hash(concat(due)), self.shape)
-        self.fragments.clear()
-        self._put(s, 0)
-        for r in later:
-            self.fragments.appendValue(tuple(r))
+        s = fold(sort_by_hash(concat([self._get(self.fragments.getValue(k)) for k in due])), self.shape)
+        for k in due:
+            self.fragments.removeKey(k)
+        self._put(s, 0, 0)
         out = to_batch(s, self.shape, with_hash=False).to_pandas()
         out.insert(0, "tick", tick)
         yield out

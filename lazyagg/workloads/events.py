@@ -57,19 +57,29 @@ def finalize_interval_sweep(spark, sf_dir):
     return out
 
 
-def _files(spark: SparkSession, sf_dir: str, n: int = 6, closing: bool = False) -> tuple[str, object]:
-    """The events as a stream of files, one written after the other in the order of their ids: a file source reads by age.
-    closing: a last record of no user, long after the others, lets the watermark pass them all."""
+def _files(spark: SparkSession, sf_dir: str, n: int = 6) -> tuple[str, object]:
+    """The events as a stream of files, one written after the other in the order of their ids: a file source reads by age."""
     path = scratch(spark)
     ev = _events(spark, sf_dir)
     top = (ev.agg(F.max("event_id")).first()[0] or 0) + 1
     for k in range(n):
         ev.where((F.col("event_id") >= top * k // n) & (F.col("event_id") < top * (k + 1) // n)).coalesce(1).write.mode("append").parquet(path)
         ls.set_age(spark, path, k)
-    if closing:
-        late = ev.agg(F.max("ts").alias("ts")).select(*[(F.col("ts") + F.expr("INTERVAL 40 DAYS") if f.name == "ts" else F.lit(None)).cast(f.dataType).alias(f.name) for f in ev.schema.fields])
-        late.coalesce(1).write.mode("append").parquet(path)
-        ls.set_age(spark, path, n)
+    return path, ev.schema
+
+
+def _files_by_time(spark: SparkSession, sf_dir: str, n: int) -> tuple[str, object]:
+    """The events as a stream of files in the order of time, whatever their ids, and a closing record: no event is late, and each file's are all later than those before."""
+    path, ev = scratch(spark), _events(spark, sf_dir)
+    at = F.unix_micros(F.col("ts").cast("timestamp"))
+    edge = ev.agg(F.percentile_approx(at, [k / n for k in range(1, n)])).first()[0] or [0] * (n - 1)
+    for k in range(n):
+        part = ev.where((at >= edge[k - 1] if k else at.isNotNull()) & (at < edge[k] if k < n - 1 else at.isNotNull()))
+        part.coalesce(1).write.mode("append").parquet(path)
+        ls.set_age(spark, path, k)
+    late = ev.agg(F.max("ts").alias("ts")).select(*[(F.col("ts") + F.expr("INTERVAL 40 DAYS") if f.name == "ts" else F.lit(None)).cast(f.dataType).alias(f.name) for f in ev.schema.fields])
+    late.coalesce(1).write.mode("append").parquet(path)
+    ls.set_age(spark, path, n)
     return path, ev.schema
 
 
@@ -82,21 +92,23 @@ def stream_lazy_counts(spark, sf_dir):
 
 def stream_lazy_topk(spark, sf_dir):
     """Trees in the state store, a timer a day, the best of each tick, up to the tick of the last event."""
-    path, schema = _files(spark, sf_dir, 8, closing=True)
-    name = "lazy_" + tempfile.mktemp(prefix="", dir="").replace("/", "")
-    old = spark.conf.get("spark.sql.streaming.stateStore.providerClass", None)
-    spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    path, schema = _files_by_time(spark, sf_dir, 8)
+    state = "spark.sql.streaming.stateStore."
+    want = {f"{state}providerClass": "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider", f"{state}rocksdb.boundedMemoryUsage": "true"}
+    old, out = {k: spark.conf.get(k, None) for k in want}, scratch(spark)
+    trees = max(4, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    stream = ls.stream_tree(ls.read_stream(spark, path, schema), count_state("user_id"), 86_400_000, trees)
     try:
-        ls.run_all(ls.stream_tree(ls.read_stream(spark, path, schema), count_state("user_id"), 86_400_000), scratch(spark), table=name)
+        for k, v in want.items():
+            spark.conf.set(k, v)
+        ls.run_all(stream, scratch(spark), path=out)
     finally:
-        if old is None:
-            spark.conf.unset("spark.sql.streaming.stateStore.providerClass")
-        else:
-            spark.conf.set("spark.sql.streaming.stateStore.providerClass", old)
+        for k, v in old.items():
+            spark.conf.unset(k) if v is None else spark.conf.set(k, v)
     ev = _events(spark, sf_dir)
     day0 = _first_day(ev)
     last = ev.agg(F.max(_tick(86400, day0)).alias("last"))
-    c = spark.table(name).select((F.col("tick") - day0).cast("bigint").alias("tick"), F.get_json_object("key", "$.user_id").cast("bigint").alias("user_id"), F.col("n").cast("bigint").alias("n"))
+    c = spark.read.schema(stream.schema).parquet(out).select((F.col("tick") - day0).cast("bigint").alias("tick"), F.get_json_object("key", "$.user_id").cast("bigint").alias("user_id"), F.col("n").cast("bigint").alias("n"))
     # a slice speaks at the ticks of its own records; between them its states stay as they were
     span = c.where("user_id is not null").groupBy("user_id").agg(F.min("tick").alias("first")).join(F.broadcast(last))
     every = span.select("user_id", F.explode(F.sequence(F.col("first"), F.col("last"))).alias("tick"))
