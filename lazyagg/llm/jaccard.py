@@ -12,7 +12,10 @@ the pivots:
    below.  Parts that are empty, or hold nothing but common shingles, count only for documents with
    more than ``spare`` of them: any other partner shares a better part.  That holds for any fixed set of
    common shingles, so a sample of documents names them; it decides the speed, not the result.
-   Tasks send one record a key and keep the rest as links, so a hot group stays small.
+   One shared part is often chance, and such links connect more of a corpus the larger it is. So sets drop out
+   that share fewer parts with any others than partners must share (``spare`` + 1, less the parts not sent), and what is left
+   is counted by pair; only keys of more than ``GROUP`` sets that are left connect all of theirs at once.
+   Keys of more than ``HOT`` sets of a task are sent once and the rest kept as links, so a hot group stays small.
 2. Connected candidates are points of one space.  A space of up to ``MEMBERS`` sets is joined in one task:
    rarest-shingle prefixes split it further, exactly, then Voronoi regions around pivots with
    triangle-inequality windows are joined recursively, and small ones pairwise.
@@ -42,7 +45,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import IS_WORD, LOWER, MIX_B, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, fresh, grams, hinted, ids_and_text, parts, per_row, tune
+from .common import IS_WORD, LOWER, MIX_B, NO_ID, U64, Chunk, Spans, bucket_of, chunks, components, cut, edges, fmix, fresh, grams, hinted, ids_and_text, parts, per_row, tune
 
 REGION_SHINGLES = 4_000_000
 MEMBERS, PIVOTS, ROUNDS, COPIES = 1000, 12, 4, 1.5
@@ -123,6 +126,13 @@ class Bound:
 
 def signatures(val: np.ndarray, off: np.ndarray, bound: Bound, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
     """(key, row): two rows within the bound share a key."""
+    return counted_signatures(val, off, bound, common)[:2]
+
+
+def counted_signatures(val: np.ndarray, off: np.ndarray, bound: Bound, common: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(key, row), and for every row how many keys at least it shares with a partner, for even and odd classes:
+    partners share as many keys of one class, told by the key's last bit, as the larger of their numbers."""
+    need = np.ones((len(off) - 1, 2), np.int64)
     size = np.diff(off)
     rare = np.ones(len(val), bool)
     if common is not None and len(common):
@@ -143,13 +153,18 @@ def signatures(val: np.ndarray, off: np.ndarray, bound: Bound, common: np.ndarra
         row = np.repeat(np.arange(len(r)), n)
         place = np.arange(len(row)) - base[row]
         empty = n - np.bincount(row[filled], minlength=len(r))
-        send = filled | (empty > bound.spare[cls[r]])[row]
+        spare = bound.spare[cls[r]]
+        send = filled | (empty > spare)[row]
+        need[r, cls[r] & 1] = spare + 1 - np.minimum(empty, spare)
         code = (cls[r][row].astype(U64) << U64(32)) + place.astype(U64)
-        keys.append(fmix(total + fmix(code + U64(1)))[send])
+        key = fmix(total + fmix(code + U64(1))) & ~U64(1) | (code >> U64(32)) & U64(1)
+        keys.append(key[send])
         rows.append(r[row[send]])
-    return (np.concatenate(keys), np.concatenate(rows)) if keys else (np.zeros(0, U64), np.zeros(0, np.int64))
+    return (np.concatenate(keys), np.concatenate(rows), need) if keys else (np.zeros(0, U64), np.zeros(0, np.int64), need)
 
 
+#: Sets of a key in one task beyond which it is sent once, and sets of a key beyond which its pairs are not counted.
+HOT, GROUP = 64, 16
 REC = np.dtype([("key", "<u8"), ("fp", "<i8")])
 #: Documents of the sample for common shingles, and in how many of them a shingle is common.
 SAMPLE_DOCS, COMMON = 20_000, 6
@@ -187,47 +202,63 @@ def unpack_pairs(x: bytes) -> np.ndarray:
     return rec
 
 
-def _star(key: np.ndarray, fp: np.ndarray):
-    """Distinct (key, fp) as the least fp of each key, and links from it to the others."""
+def _distinct(key: np.ndarray, fp: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct (key, fp) in order, and where each key starts."""
     order = np.lexsort((fp, key))
     key, fp = key[order], fp[order]
+    if len(key):
+        new = np.ones(len(key), bool)
+        new[1:] = (key[1:] != key[:-1]) | (fp[1:] != fp[:-1])
+        key, fp = key[new], fp[new]
+    return key, fp, edges(key)
+
+
+def _star(key: np.ndarray, fp: np.ndarray) -> np.ndarray:
+    """Links from the least fp of each key to the others, of distinct (key, fp) in order."""
     at = edges(key)
     head = np.repeat(fp[at[:-1]], np.diff(at))
     other = head != fp
-    link = np.unique(np.stack([head[other], fp[other]]), axis=1) if other.any() else np.zeros((2, 0), np.int64)
-    return key[at[:-1]], fp[at[:-1]], link
+    return np.unique(np.stack([head[other], fp[other]]), axis=1) if other.any() else np.zeros((2, 0), np.int64)
 
 
-def candidate_links(docs: DataFrame, words: int, bound: Bound, with_rows: bool = False) -> DataFrame:
-    """(kind, a, b): fingerprints whose components hold every pair within the bound (kind 1); with_rows: besides, the row (hash of id and text) and fingerprint of every row with words (kind 2)."""
+def shared_keys(docs: DataFrame, words: int, bound: Bound, with_rows: bool) -> DataFrame:
+    """(kind, a, b): a key of several fingerprints and one of them (kind 0), links of hot keys (1), and for every row with words the row
+    (hash of id and text) and its fingerprint (2, where asked for), the fingerprint and the keys that a partner shares at least (3)."""
     n = parts(docs.select("text"), 8)
     common = docs.sparkSession.sparkContext.broadcast(common_shingles(docs, words))
 
+    def bytes_of(kind: int, pair: np.ndarray):
+        for lo in range(0, pair.shape[1], 65536):
+            part = np.ascontiguousarray(pair[:, lo : lo + 65536])
+            yield pa.RecordBatch.from_arrays([pa.array([kind], pa.int32()), pa.array([int(part[0, 0]) % n], pa.int32()), pa.array([part.tobytes()], pa.binary())], names=["kind", "bucket", "payload"])
+
     def emit(batches):
         held, size = [], 0
 
         def give():
-            key, fp, link = _star(*(np.concatenate(x) for x in zip(*held, strict=True)))
-            b = bucket_of(key, n)
-            rec = np.empty(len(key), REC)
-            rec["key"], rec["fp"] = key, fp
+            key, fp, at = _distinct(*(np.concatenate(x) for x in zip(*held, strict=True)))
+            hot = np.repeat(np.diff(at) > HOT, np.diff(at))
+            yield from bytes_of(1, _star(key[hot], fp[hot]))
+            mark = at[:-1][np.diff(at) > HOT]
+            rec = np.empty(len(key) - int(hot.sum()) + 2 * len(mark), REC)
+            rec["key"] = np.concatenate([key[~hot], key[mark], key[mark]])
+            rec["fp"] = np.concatenate([fp[~hot], fp[mark], np.full(len(mark), NO_ID)])  # no fingerprint: the key is hot
+            b = bucket_of(rec["key"], n)
             order = np.argsort(b, kind="stable")
             b, rec, at = b[order], rec[order], edges(b[order])
             for lo in range(0, len(at) - 1, 512):
                 p = at[lo : lo + 513]
                 yield pa.RecordBatch.from_arrays([pa.array(np.zeros(len(p) - 1, np.int32)), pa.array(b[p[:-1]].astype(np.int32)), pa.array([pack(rec[x:y]) for x, y in zip(p[:-1], p[1:], strict=True)], pa.binary())], names=["kind", "bucket", "payload"])
-            for lo in range(0, link.shape[1], 65536):
-                part = np.ascontiguousarray(link[:, lo : lo + 65536])
-                yield pa.RecordBatch.from_arrays([pa.array([1], pa.int32()), pa.array([int(part[0, 0]) % n], pa.int32()), pa.array([part.tobytes()], pa.binary())], names=["kind", "bucket", "payload"])
 
         for c in chunks(batches):
             val, off = shingle_sets(c, words)
-            key, row = signatures(val, off, bound, common.value)
+            key, row, need = counted_signatures(val, off, bound, common.value)
             name = fingerprints(val, off)
             held.append((key, name[row]))
-            if with_rows and len(full := np.flatnonzero(np.diff(off) > 0)):
-                pair = np.stack([c.rows.column("row").to_numpy()[full], name[full]])
-                yield pa.RecordBatch.from_arrays([pa.array([2], pa.int32()), pa.array([int(pair[0, 0]) % n], pa.int32()), pa.array([pair.tobytes()], pa.binary())], names=["kind", "bucket", "payload"])
+            full = np.flatnonzero(np.diff(off) > 0)
+            yield from bytes_of(3, np.stack([name[full], need[full, 0] | need[full, 1] << 32]))
+            if with_rows:
+                yield from bytes_of(2, np.stack([c.rows.column("row").to_numpy()[full], name[full]]))
             size += len(key)
             if size >= 500_000:
                 yield from give()
@@ -235,27 +266,91 @@ def candidate_links(docs: DataFrame, words: int, bound: Bound, with_rows: bool =
         if size:
             yield from give()
 
+    def rows_of(kind: int, a: np.ndarray, b: np.ndarray):
+        for lo in range(0, len(a), 1 << 20):
+            x, y = a[lo : lo + (1 << 20)], b[lo : lo + (1 << 20)]
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(x), kind, np.int32)), pa.array(x), pa.array(y)], names=["kind", "a", "b"])
+
     def meet(batches):
         recs, links = [], []
         for b in batches:
             for kind, x in zip(b.column("kind").to_pylist(), b.column("payload"), strict=True):
-                if kind == 2:
-                    pair = np.frombuffer(x.as_buffer(), np.int64).reshape(2, -1)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(pair.shape[1], 2, np.int32)), pa.array(pair[0]), pa.array(pair[1])], names=["kind", "a", "b"])
+                if kind == 0:
+                    recs.append(unpack_pairs(x.as_py()))
                     continue
-                (links if kind else recs).append(np.frombuffer(x.as_buffer(), np.int64) if kind else unpack_pairs(x.as_py()))
-        links = [x.reshape(2, -1) for x in links]
+                pair = np.frombuffer(x.as_buffer(), np.int64).reshape(2, -1)
+                if kind == 1:
+                    links.append(pair)
+                else:
+                    yield from rows_of(kind, *pair)
         if recs:
             r = np.concatenate(recs)
-            links.append(_star(r["key"], r["fp"])[2])
+            recs.clear()
+            key, fp, at = _distinct(r["key"], r["fp"])
+            hot = np.repeat(fp[at[:-1]] == NO_ID, np.diff(at))
+            several = np.repeat(np.diff(at) > 1, np.diff(at)) & ~hot
+            yield from rows_of(0, key[several].view(np.int64), fp[several])
+            real = hot & (fp != NO_ID)
+            links.append(_star(key[real], fp[real]))
         if links:
-            link = np.unique(np.concatenate(links, axis=1), axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(link.shape[1], 1, np.int32)), pa.array(link[0]), pa.array(link[1])], names=["kind", "a", "b"])
+            yield from rows_of(1, *np.unique(np.concatenate(links, axis=1), axis=1))
 
     src = ids_and_text(docs).select("text", *([F.xxhash64("doc_id", "text").alias("row")] if with_rows else []))
     return src.mapInArrow(emit, "kind int, bucket int, payload binary").repartitionById(n, F.col("bucket")).mapInArrow(meet, "kind int, a bigint, b bigint")
 
 
+def paired(kept: DataFrame, n: int) -> DataFrame:
+    """(a, b) of (key, fp, need): pairs that share as many keys of their class as partners must, and links within keys of more than GROUP sets."""
+
+    def run(batches):
+        got = [[b.column(k).to_numpy() for k in ("key", "fp", "need")] for b in batches if b.num_rows]
+        if not got:
+            return
+        key, fp, need = (np.concatenate(x) for x in zip(*got, strict=True))
+        order = np.lexsort((fp, key))
+        key, fp, need = key[order], fp[order], need[order]
+        at = edges(key)
+        size = np.diff(at)
+
+        def give(a, b, odd, count, least):
+            return pa.RecordBatch.from_arrays([pa.array(x) for x in (a, b, odd, count, least)], names=["a", "b", "odd", "n", "need"])
+
+        large = np.repeat(size > GROUP, size)
+        link = _star(key[large], fp[large])
+        for lo in range(0, link.shape[1], 65536):
+            a, b = link[:, lo : lo + 65536]
+            yield give(a, b, np.zeros(len(a), np.int64), np.full(len(a), 1 << 40), np.ones(len(a), np.int64))
+        for g in range(2, GROUP + 1):
+            first = at[:-1][size == g]
+            i, j = np.triu_indices(g, 1)
+            step = max(1, (1 << 20) // len(i))
+            for lo in range(0, len(first), step):
+                x, y = ((first[lo : lo + step, None] + k).ravel() for k in (i, j))
+                a, b, odd, least = fp[x], fp[y], key[x] & 1, np.maximum(need[x], need[y])
+                order = np.lexsort((odd, b, a))
+                a, b, odd, least = a[order], b[order], odd[order], least[order]
+                new = np.ones(len(a), bool)
+                new[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1]) | (odd[1:] != odd[:-1])
+                new = np.flatnonzero(new)
+                yield give(a[new], b[new], odd[new], np.diff(np.append(new, len(a))), least[new])
+
+    pairs = kept.select("key", "fp", "need").repartition(n, "key").mapInArrow(run, "a bigint, b bigint, odd bigint, n bigint, need bigint")
+    return pairs.groupBy("a", "b", "odd").agg(F.sum("n").alias("n"), F.max("need").alias("need")).where("n >= need").select("a", "b")
+
+
+def candidate_links(docs: DataFrame, words: int, bound: Bound, with_rows: bool = False) -> DataFrame:
+    """(kind, a, b): fingerprints whose components hold every pair within the bound (kind 1); with_rows: besides, the row (hash of id and text) and fingerprint of every row with words (kind 2)."""
+    found = cut(shared_keys(docs, words, bound, with_rows))
+    odd = F.col("key").bitwiseAND(F.lit(1)).alias("odd")
+    shared = found.where("kind = 0").select(F.col("a").alias("key"), F.col("b").alias("fp")).select("key", "fp", odd)
+    need = found.where("kind = 3").select(F.col("a").alias("fp"), F.col("b").alias("needs")).distinct()
+    least = F.when(F.col("odd") == 0, F.col("needs").bitwiseAND(F.lit((1 << 32) - 1))).otherwise(F.shiftright("needs", 32))
+    enough = shared.groupBy("fp", "odd").agg(F.count(F.lit(1)).alias("n")).join(need, "fp").withColumn("need", least)
+    enough = cut(enough.where(F.col("n") >= F.col("need")).select("fp", "odd", "need"))
+    links = paired(shared.join(hinted(enough), ["fp", "odd"]), parts(found, 16))
+    return found.where("kind = 2" if with_rows else "false").union(found.where("kind = 1")).union(links.select(F.lit(1).alias("kind"), "a", "b"))
+
+
 class Region:
     """Sets that meet in one task, linked exactly; only what connects them is kept."""
 
@@ -664,7 +759,7 @@ def _linked(src: DataFrame, words: int, num: int, den: int, members: int | None
     base = cut(src.mapInArrow(points, "doc_id bigint, row bigint, n_shingles bigint, fp bigint"))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "row"))
     point = base.where("n_shingles > 0").groupBy("fp").agg(first.alias("first"), F.count(F.lit(1)).alias("rows"))
-    label = components(candidate_links(src, words, bound))
+    label = components(candidate_links(src, words, bound).select("a", "b"))
     wanted = label.join(point, label["id"] == point["fp"]).select("fp", "root", F.col("first.row").alias("rep"))
 
     sets = _load_sets(src, wanted, words)

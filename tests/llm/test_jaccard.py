@@ -204,3 +204,41 @@ def test_row_clusters_are_linked_whatever_the_sample(spark, monkeypatch):
         got = {name[x["row"]]: x["cluster"] for x in jaccard.row_clusters(docs, 1, 8, 10).collect()}
         assert set(got) == set(want)
         assert all((got[a] == got[b]) == (want[a] == want[b]) for a in want for b in want)
+
+
+def test_parts_shared_by_chance_make_no_candidates(spark, monkeypatch):
+    """A chain of texts that share a tenth of their words with the next is no space of candidates; near copies in it are."""
+    monkeypatch.setattr(jaccard, "common_shingles", lambda *a: np.zeros(0, np.uint64))
+    rows = [(k, " ".join(f"w{x}" for x in range(270 * k, 270 * k + 300))) for k in range(120)]
+    rows += [(1000 + k, rows[k][1] + f" z{k}") for k in range(0, 120, 20)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    links = jaccard.candidate_links(docs, 1, jaccard.Bound(8, 10)).where("kind = 1").select("a", "b").distinct().collect()
+    assert len(links) == 6 and len({x for r in links for x in r}) == 12
+    assert rows_of(jaccard.cluster(docs, 1, 8, 10)) == plain(docs, 1, 8, 10)
+
+
+@pytest.mark.parametrize("hot,group", [(2, 2), (64, 2), (2, 16), (1000, 1000)])
+def test_hot_keys_and_large_groups_lose_no_pair(spark, monkeypatch, hot, group):
+    monkeypatch.setattr(jaccard, "HOT", hot)
+    monkeypatch.setattr(jaccard, "GROUP", group)
+    docs = odd_docs(spark, extra=near_copies(random.Random(group))).repartition(3)
+    assert rows_of(jaccard.cluster(docs, 2, 8, 10)) == plain(docs, 2, 8, 10)
+
+
+def test_partners_share_as_many_keys_as_counted():
+    r = random.Random(9)
+    for num, den in ((9, 10), (8, 10)):
+        bound, pairs = jaccard.Bound(num, den), 0
+        while pairs < 200:
+            a = [r.getrandbits(63) for _ in range(r.randint(5, 300))]
+            cut = r.randint(0, max(1, len(a) * (den - num) // num))
+            b = set(a[cut // 2 :]) | {r.getrandbits(63) for _ in range(cut - cut // 2)}
+            a = set(a)
+            if len(a & b) * den < len(a | b) * num or a == b:
+                continue
+            pairs += 1
+            val = np.array(sorted(a) + sorted(b), np.uint64)
+            common = np.array(sorted(r.sample(sorted(a), r.randint(0, len(a)))), np.uint64)
+            key, row, need = jaccard.counted_signatures(val, np.array([0, len(a), len(a) + len(b)]), bound, common)
+            both = set(key[row == 0].tolist()) & set(key[row == 1].tolist())
+            assert any(sum(x % 2 == odd for x in both) >= need[:, odd].max() for odd in (0, 1))
